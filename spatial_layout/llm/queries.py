@@ -10,3 +10,9 @@ from .ngram_join import similarity_components
 
 def op1_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return similarity_components(table_of(spark, sf_dir, "documents"), k=4, percent=85)
+
+
+QUERIES = {
+    "op1_ngram_join": op1_ngram_join,
+}
+ORACLE_SQL: dict[str, str] = {}
