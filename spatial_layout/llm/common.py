@@ -59,16 +59,6 @@ def connected_components(edges: DataFrame) -> DataFrame:
     )
 
 
-class WordHashes(dict):
-    """word (bytes) -> 64-bit hash, kept while the vocabulary is below a bound."""
-
-    def __missing__(self, word):
-        if len(self) > 1_000_000:
-            self.clear()
-        value = self[word] = xxhash.xxh3_64_intdigest(word)
-        return value
-
-
 MIX = np.uint64(0x9E3779B97F4A7C15)  # fixed value: odd multiplier near 2^64 / golden ratio
 
 
@@ -78,22 +68,92 @@ def mixed(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(32))
 
 
-def words_of(text: str | None) -> list[bytes]:
-    """Words between white space, A-Z lower-cased."""
-    return text.encode("utf-8", "surrogatepass").lower().split() if text else []
-
-
-def shingle_set(words: list[bytes], k: int, known: WordHashes) -> np.ndarray:
-    """Sorted distinct 64-bit hashes of the k-word shingles; fewer words count as one shingle."""
-    if not words:
-        return np.zeros(0, np.uint64)
-    if len(words) < k:
-        return np.array([xxhash.xxh3_64_intdigest(b" ".join(words), seed=len(words))], np.uint64)
-    h = np.fromiter(map(known.__getitem__, words), np.uint64, len(words))
-    s = h[: len(h) - k + 1].copy()
+LOWER = np.arange(256, dtype=np.uint8)
+LOWER[65:91] += 32
+SPACE = np.zeros(256, bool)
+SPACE[[9, 10, 11, 12, 13, 32]] = True
+BASE = 0x5851F42D4C957F2D  # fixed value: odd multiplier of the polynomial hash
+#: Bytes hashed together; a longer word is hashed in one piece.
+PIECE = 1 << 20
+
+
+class Powers:
+    """Powers of BASE and of its inverse modulo 2^64, as many as were asked for."""
+
+    up = down = np.ones(1, np.uint64)
+
+    @classmethod
+    def upto(cls, n: int) -> tuple[np.ndarray, np.ndarray]:
+        if len(cls.up) < n:
+            for name, base in (("up", BASE), ("down", pow(BASE, -1, 1 << 64))):
+                table = np.full(n, base, np.uint64)
+                table[0] = 1
+                setattr(cls, name, np.cumprod(table))
+        return cls.up[:n], cls.down[:n]
+
+
+def words_hashed(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Start and 64-bit hash of each word between white space, A-Z lower-cased."""
+    starts, hashes, at = [np.zeros(0, np.int64)], [np.zeros(0, np.uint64)], 0
+    whole = np.frombuffer(raw, np.uint8)
+    while at < len(raw):
+        end = min(at + PIECE, len(raw))
+        if end < len(raw):
+            gaps = np.flatnonzero(SPACE[whole[at:end]])
+            if len(gaps):
+                end = at + int(gaps[-1]) + 1
+            else:
+                while end < len(raw) and not SPACE[whole[end]]:
+                    end += 1
+        b = LOWER[whole[at:end]]
+        word = ~SPACE[b]
+        turn = np.flatnonzero(np.diff(np.concatenate(([False], word, [False])).astype(np.int8)))
+        lo, hi = turn[::2], turn[1::2]
+        up, down = Powers.upto(max(len(b), min(PIECE, len(raw))))
+        total = np.zeros(len(b) + 1, np.uint64)
+        np.cumsum(b * up[: len(b)], out=total[1:])
+        hashes.append(mixed((total[hi] - total[lo]) * down[lo] + (hi - lo).astype(np.uint64) * MIX))
+        starts.append(lo + at)
+        at = end
+    return np.concatenate(starts), np.concatenate(hashes)
+
+
+def distinct_sorted(x: np.ndarray) -> np.ndarray:
+    """Sorts x in place."""
+    x.sort()
+    return x[np.concatenate(([True], x[1:] != x[:-1]))] if len(x) else x
+
+
+def shingle_lists(texts: list[str | None], k: int) -> list[np.ndarray]:
+    """For each text the 64-bit hashes of its k-word shingles in order; fewer words count as one shingle."""
+    parts = [t.encode("utf-8", "surrogatepass") if t else b"" for t in texts]
+    starts, h = words_hashed(b" ".join(parts))
+    bound = np.searchsorted(starts, np.cumsum([0] + [len(p) + 1 for p in parts]))
+    n = max(len(h) - k + 1, 0)
+    s = h[:n].copy()
     for j in range(1, k):
-        s = s * MIX + h[j : len(h) - k + 1 + j]
-    return np.unique(mixed(s))
+        s = s * MIX + h[j : n + j]
+    s, out = mixed(s), []
+    for lo, hi in zip(bound[:-1].tolist(), bound[1:].tolist(), strict=True):
+        if hi - lo >= k:
+            out.append(s[lo : hi - k + 1])
+        elif hi > lo:
+            out.append(np.array([xxhash.xxh3_64_intdigest(h[lo:hi].tobytes())], np.uint64))
+        else:
+            out.append(np.zeros(0, np.uint64))
+    return out
+
+
+def shingle_sets(texts: list[str | None], k: int) -> list[np.ndarray]:
+    """For each text the sorted distinct hashes of its k-word shingles."""
+    return [distinct_sorted(s.copy()) for s in shingle_lists(texts, k)]
+
+
+def sliced(batches, rows: int = 256):
+    """The same batches in smaller pieces, so that a worker never holds many texts as Python objects."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
 
 
 def table_of(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

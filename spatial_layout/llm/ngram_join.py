@@ -30,12 +30,12 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WordHashes, connected_components, cut, mixed, shingle_set, words_of
+from .common import connected_components, cut, mixed, shingle_sets, sliced
 
 #: Shares of all documents from which on a token is of class 2, 3, ...
 FREQUENT = (1 / 1000, 1 / 50)
 #: Tokens counted together in a task.
-BLOCK = 2_000_000
+BLOCK = 1_000_000
 
 
 def set_id(tokens: np.ndarray) -> int:
@@ -102,7 +102,7 @@ def sets_and_counts(docs: DataFrame, k: int) -> DataFrame:
     """A row for each document (doc_id, n, sid) and rows (token, df) for what is frequent in a block of documents."""
 
     def run(batches):
-        known, held, size, documents = WordHashes(), [], 0, 0
+        held, size, documents = [], 0, 0
 
         def counted():
             token, df = np.unique(np.concatenate(held), return_counts=True)
@@ -110,10 +110,9 @@ def sets_and_counts(docs: DataFrame, k: int) -> DataFrame:
             z = pa.nulls(int(keep.sum()), pa.int64())
             return pa.RecordBatch.from_arrays([z, z, z, pa.array(token[keep].view(np.int64)), pa.array(df[keep])], ["doc_id", "n", "sid", "token", "df"])
 
-        for batch in batches:
+        for batch in sliced(batches):
             n, sid = [], []
-            for text in batch.column(1).to_pylist():
-                s = shingle_set(words_of(text), k, known)
+            for s in shingle_sets(batch.column(1).to_pylist(), k):
                 n.append(len(s))
                 sid.append(set_id(s) if len(s) else None)
                 if len(s):
@@ -154,14 +153,12 @@ def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> Dat
     frequent = spark.sparkContext.broadcast(frequent_tokens(first.where("token is not null"), count))
 
     def indexed(batches):
-        known, seen = WordHashes(), set()
-        token, level = frequent.value
-        for batch in batches:
+        seen, (token, level) = set(), frequent.value
+        for batch in sliced(batches):
             out = []
-            for text in batch.column(0).to_pylist():
-                s = shingle_set(words_of(text), k, known)
+            for s in shingle_sets(batch.column(0).to_pylist(), k):
                 if len(s) and (sid := set_id(s)) not in seen:
-                    if len(seen) > 1_000_000:
+                    if len(seen) > 200_000:
                         seen.clear()
                     seen.add(sid)
                     out.append((sid, len(s), bitmap(s), signatures(s, token, level, percent).view(np.int64)))
@@ -182,13 +179,12 @@ def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> Dat
             yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     def compressed(batches):
-        known, seen = WordHashes(), set()
-        for batch in batches:
-            out = []
-            for text in batch.column(0).to_pylist():
-                s = shingle_set(words_of(text), k, known)
+        seen = set()
+        for batch in sliced(batches):
+            out, texts = [], batch.column(0).to_pylist()
+            for text, s in zip(texts, shingle_sets(texts, k), strict=True):
                 if len(s) and (sid := set_id(s)) not in seen:
-                    if len(seen) > 1_000_000:
+                    if len(seen) > 200_000:
                         seen.clear()
                     seen.add(sid)
                     out.append((sid, zlib.compress(text.encode("utf-8", "surrogatepass"), 3)))
@@ -196,14 +192,12 @@ def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> Dat
             yield pa.RecordBatch.from_arrays([pa.array(sid, pa.int64()), pa.array(body, pa.binary())], ["sid", "body"])
 
     def verified(batches):
-        known, at, x = WordHashes(), None, None
-        read = lambda body: shingle_set(words_of(zlib.decompress(body).decode("utf-8", "surrogatepass")), k, known)
-        for batch in batches:
-            keep = []
-            for b, body_a, body_b in zip(batch.column("b").to_pylist(), batch.column("body_a").to_pylist(), batch.column("body_b").to_pylist(), strict=True):
-                if b != at:
-                    at, x = b, read(body_b)
-                keep.append(linked(read(body_a), x, percent))
+        read = lambda bodies: shingle_sets([zlib.decompress(z).decode("utf-8", "surrogatepass") for z in bodies], k)
+        for batch in sliced(batches, 64):
+            ids, bodies = batch.column("b").to_pylist(), batch.column("body_b").to_pylist()
+            one = dict(zip(ids, bodies, strict=True))
+            one = dict(zip(one, read(one.values()), strict=True))
+            keep = [linked(x, one[b], percent) for x, b in zip(read(batch.column("body_a").to_pylist()), ids, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     def links(pairs: DataFrame) -> DataFrame:
