@@ -11,8 +11,9 @@ a prefix link only with equal sets.
 
 Equal sets are one node. Buckets are not expanded into pairs: each member is compared with its
 bucket's smallest and largest member, and only members that are then in different components
-meet. A parity bitmap bounds the symmetric difference from below and drops pairs before any text
-moves; what remains is verified on whole shingle sets.
+meet, in large buckets block by block without rows for pairs. A parity bitmap bounds the symmetric
+difference from below and drops pairs before any text moves; what remains is verified on whole
+shingle sets.
 
 Defined cases: null or empty texts have no shingles and link with nothing; a null doc_id gets a
 null component and gives its set no representative; repeated rows return as often as they come;
@@ -33,7 +34,9 @@ from pyspark.sql import functions as F
 from .common import connected_components, cut, mixed, shingle_sets, sliced
 
 #: Shares of all documents from which on a token is of class 2, 3, ...
-FREQUENT = (1 / 1000, 1 / 50)
+FREQUENT = (1 / 1000,)
+#: Buckets of more members are compared in blocks of BLOCKED members.
+FEW, BLOCKED = 8, 2048
 #: Tokens counted together in a task.
 BLOCK = 1_000_000
 
@@ -93,6 +96,34 @@ def may_link(n: int, a: bytes, m: int, b: bytes, percent: int) -> bool:
     return (x ^ y).bit_count() <= n + m - 2 * -(-percent * (n + m) // (100 + percent))
 
 
+def near_pairs(sid: np.ndarray, part: np.ndarray, n: np.ndarray, bits: list[bytes], side: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of different components that the bound leaves; side 0 meets side 0 and 1 if both are there, else itself."""
+    width, left, right = np.array([len(b) for b in bits]), [], []
+    two = bool(side.any() and not side.all())
+    for w in np.unique(width):
+        own = np.flatnonzero(width == w)
+        x = np.frombuffer(b"".join(bits[i] for i in own), np.uint64).reshape(len(own), w // 8)
+        more = np.flatnonzero(width == 2 * w)
+        y = np.frombuffer(b"".join(bits[i] for i in more), np.uint64).reshape(len(more), 2, w // 8)
+        at, z = np.concatenate([own, more]), np.concatenate([x, y[:, 0] ^ y[:, 1]]) if len(more) else x
+        for i in range(len(own)):
+            to = slice(i + 1, len(at))
+            j = at[to]
+            both = n[j] + n[own[i]]
+            ok = (part[j] != part[own[i]]) & (100 * np.minimum(n[j], n[own[i]]) >= percent * np.maximum(n[j], n[own[i]]))
+            if two:
+                ok &= side[j] != side[own[i]]
+            k = np.flatnonzero(ok)
+            if len(k):
+                apart = np.bitwise_count(z[to][k] ^ x[i]).sum(1, dtype=np.int64)
+                k = k[apart <= both[k] - 2 * -(-percent * both[k] // (100 + percent))]
+                left.append(np.full(len(k), sid[own[i]]))
+                right.append(sid[j[k]])
+    none = np.zeros(0, np.int64)
+    a, b = np.concatenate([none, *left]), np.concatenate([none, *right])
+    return np.minimum(a, b), np.maximum(a, b)
+
+
 def linked(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
     both = len(np.intersect1d(x, y, assume_unique=True))
     return 100 * both >= percent * (len(x) + len(y) - both)
@@ -223,9 +254,23 @@ def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> Dat
     mixed_up = of.groupBy("sig").agg(F.min("part").alias("p"), F.max("part").alias("q")).where("p < q").select("sig")
     of = of.join(mixed_up, "sig", "left_semi").where("sid <> low and sid <> high").join(sets.select("sid", "n"), "sid")
     of = cut(of.select("sig", "sid", "part", "n"), "open")
-    x, y = of.alias("x"), of.alias("y")
+    many = of.groupBy("sig").agg(F.count("*").alias("members"))
+    few = of.join(many.where(F.col("members") <= FEW), "sig")
+    x, y = few.alias("x"), few.alias("y")
     rest = x.join(y, F.expr(f"x.sig = y.sig and x.sid < y.sid and x.part <> y.part and 100 * x.n >= {percent} * y.n and 100 * y.n >= {percent} * x.n"))
-    rest = cut(rest.select(F.col("x.sid").alias("a"), F.col("y.sid").alias("b")).distinct(), "rest")
+    rest = rest.select(F.col("x.sid").alias("a"), F.col("y.sid").alias("b"))
+    big = of.join(many.where(F.col("members") > FEW), "sig").withColumn("nb", F.ceil(F.col("members") / BLOCKED)).withColumn("own", F.pmod(F.xxhash64("sid"), F.col("nb")))
+    big = big.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
+    big = big.select("sig", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).alias("side"), "sid", "part", "n")
+    big = big.join(sets.select("sid", "bits"), "sid")
+
+    def blocked(block: pa.Table) -> pa.Table:
+        c = {name: block.column(name).to_numpy() for name in ("sid", "part", "n", "side")}
+        a, b = near_pairs(c["sid"], c["part"], c["n"], block.column("bits").to_pylist(), c["side"], percent)
+        return pa.table({"a": a, "b": b})
+
+    rest = rest.union(big.groupBy("sig", "i", "j").applyInArrow(blocked, "a long, b long"))
+    rest = cut(rest.distinct(), "rest")
     if rest.limit(1).count():
         part = cut(connected_components(found.union(links(rest))), "parts")
     node = rows.groupBy("sid").agg(F.min("doc_id").alias("first_id")).where("sid is not null")
