@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import pickle
 import tempfile
 import uuid
+from collections.abc import Callable
 
 import numpy as np
 import xxhash
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -34,6 +37,12 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def handed_out(spark: SparkSession, value) -> Callable:
+    """Broadcast a value of bounded size, its classes with it; tasks call the result to get it."""
+    held = spark.sparkContext.broadcast(cloudpickle.dumps(value))
+    return lambda: pickle.loads(held.value)
+
+
 def connected_components(edges: DataFrame) -> DataFrame:
     """(a, b) links -> (node, component), component the smallest node; nodes without links are absent.
 
