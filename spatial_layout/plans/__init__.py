@@ -1,4 +1,6 @@
 """Registered queries of the layout engine and their SQL twins."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from . import writing  # noqa: F401
+from .registry import ORACLES, QUERIES
+
+__all__ = ["ORACLES", "QUERIES"]
