@@ -253,15 +253,18 @@ def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> Dat
     of = entry.join(part.withColumnRenamed("node", "sid"), "sid", "left").select("sig", "sid", F.coalesce("component", "sid").alias("part"), "low", "high")
     mixed_up = of.groupBy("sig").agg(F.min("part").alias("p"), F.max("part").alias("q")).where("p < q").select("sig")
     of = of.join(mixed_up, "sig", "left_semi").where("sid <> low and sid <> high").join(sets.select("sid", "n"), "sid")
-    of = cut(of.select("sig", "sid", "part", "n"), "open")
+    of = cut(of.select("sig", "low", "sid", "part", "n"), "open")
     many = of.groupBy("sig").agg(F.count("*").alias("members"))
     few = of.join(many.where(F.col("members") <= FEW), "sig")
     x, y = few.alias("x"), few.alias("y")
     rest = x.join(y, F.expr(f"x.sig = y.sig and x.sid < y.sid and x.part <> y.part and 100 * x.n >= {percent} * y.n and 100 * y.n >= {percent} * x.n"))
     rest = rest.select(F.col("x.sid").alias("a"), F.col("y.sid").alias("b"))
-    big = of.join(many.where(F.col("members") > FEW), "sig").withColumn("nb", F.ceil(F.col("members") / BLOCKED)).withColumn("own", F.pmod(F.xxhash64("sid"), F.col("nb")))
+    # large buckets with one smallest member hold mostly the same sets: they are compared together, once
+    big = of.join(many.where(F.col("members") > FEW), "sig").select("low", "sid", "part", "n").distinct()
+    blocks = big.groupBy("low").agg(F.ceil(F.count("*") / BLOCKED).alias("nb"))
+    big = big.join(blocks, "low").withColumn("own", F.pmod(F.xxhash64("sid"), F.col("nb")))
     big = big.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
-    big = big.select("sig", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).alias("side"), "sid", "part", "n")
+    big = big.select("low", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).alias("side"), "sid", "part", "n")
     big = big.join(sets.select("sid", "bits"), "sid")
 
     def blocked(block: pa.Table) -> pa.Table:
@@ -269,7 +272,7 @@ def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> Dat
         a, b = near_pairs(c["sid"], c["part"], c["n"], block.column("bits").to_pylist(), c["side"], percent)
         return pa.table({"a": a, "b": b})
 
-    rest = rest.union(big.groupBy("sig", "i", "j").applyInArrow(blocked, "a long, b long"))
+    rest = rest.union(big.groupBy("low", "i", "j").applyInArrow(blocked, "a long, b long"))
     rest = cut(rest.distinct(), "rest")
     if rest.limit(1).count():
         part = cut(connected_components(found.union(links(rest))), "parts")
