@@ -3,7 +3,8 @@
 Every W-byte window (W = 50) belongs to its minimizer, the least hash of the GRAM-byte strings in
 it, so that equal windows share it wherever they stand. Consecutive windows with one minimizer form
 a run. A run is resolved by its hash where an equal run stands in a smaller document; runs whose
-minimizer occurs with differing contents go to the shard of the minimizer as text. A shard builds
+minimizer occurs with differing contents go to the shard of the minimizer as text. A shard puts
+aside texts none of whose windows has the hash of a window of another document, builds
 its suffix array (suffixes are classed as larger or smaller than their successor, the leftmost
 smaller substrings are sorted and, where names repeat, the string of names recursively; all others
 are induced in linear time, a bucket at a time), then the permuted common prefixes, and groups the
@@ -215,7 +216,9 @@ def packed(**arrays: np.ndarray) -> bytes:
     return zlib.compress(b"".join(np.ascontiguousarray(a).tobytes() for a in arrays.values()), 1)
 
 
-KINDS = {"m": np.uint32, "f": np.uint64, "doc": np.int64, "start": np.uint32, "many": np.uint32}
+#: row is a checksum of the text, which tells rows with one doc_id apart.
+KINDS = {"m": np.uint32, "f": np.uint64, "doc": np.int64, "row": np.uint32, "start": np.uint32, "many": np.uint32}
+ANSWER = {"doc": np.int64, "row": np.uint32, "start": np.uint32, "many": np.uint32, "open": np.uint32, "m": np.uint32}
 
 
 def unpacked(blobs: list[bytes], kinds: dict = KINDS) -> dict[str, np.ndarray]:
@@ -230,6 +233,18 @@ def unpacked(blobs: list[bytes], kinds: dict = KINDS) -> dict[str, np.ndarray]:
     return {k: np.concatenate(v) if v else np.zeros(0, kinds[k]) for k, v in out.items()}
 
 
+def checksum(text) -> int:
+    return xxhash.xxh32_intdigest(text or b"")
+
+
+def own_rows(doc: np.ndarray, row: np.ndarray, d: int | None, r: int) -> tuple[int, int]:
+    """Range of the entries of a row in arrays sorted by doc and row."""
+    if d is None:
+        return 0, 0
+    lo, hi = np.searchsorted(doc, d), np.searchsorted(doc, d, side="right")
+    return lo + np.searchsorted(row[lo:hi], r), lo + np.searchsorted(row[lo:hi], r, side="right")
+
+
 def starts_of_groups(*keys: np.ndarray) -> np.ndarray:
     change = np.zeros(len(keys[0]), bool)
     change[:1] = True
@@ -238,6 +253,28 @@ def starts_of_groups(*keys: np.ndarray) -> np.ndarray:
     return change
 
 
+def sharing(texts: list[bytes], docs: np.ndarray, window: int) -> np.ndarray:
+    """True for texts with a window whose hash also stands in another document: only those need sorting."""
+    lengths = np.array([len(x) for x in texts])
+    raw = np.frombuffer(b"".join(texts), np.uint8)
+    up, down = Powers.upto(len(raw) + 1)
+    total = np.zeros(len(raw) + 1, np.uint64)
+    np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * up[: len(raw)], out=total[1:])
+    many = np.maximum(lengths - window + 1, 0)
+    owner = np.repeat(np.arange(len(texts)), many)
+    at = np.arange(len(owner)) - np.repeat(np.cumsum(many) - many, many) + np.repeat(np.cumsum(lengths) - lengths, many)
+    h = (total[at + window] - total[at]) * down[at]
+    order = np.argsort(h)
+    group = np.cumsum(starts_of_groups(h[order])) - 1
+    doc, n = docs[owner[order]], int(group[-1]) + 1 if len(group) else 0
+    least, most = np.full(n, np.iinfo(np.int64).max), np.full(n, np.iinfo(np.int64).min)
+    np.minimum.at(least, group, doc)
+    np.maximum.at(most, group, doc)
+    out = np.zeros(len(texts), bool)
+    out[owner[order][(least < most)[group]]] = True
+    return out
+
+
 def repeats_in_shard(texts: list[bytes], docs: np.ndarray, window: int) -> list[np.ndarray]:
     """For each text True at windows that also start in a text of a smaller document, by suffix array."""
     lengths = np.array([len(x) for x in texts])
@@ -264,15 +301,16 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     total = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     shards, groups = max(1, total // 18 // SHARD), max(1, total // GROUP)
+    parts = 8 * shards
     of = lambda doc: xxhash.xxh3_64_intdigest(str(doc)) % groups
 
     def runs(batches):
         """Runs by shard (kind 0), and runs that a smaller document of the task has too, by group (kind 1)."""
 
         def sent(held):
-            m, f, first, many, doc = (np.concatenate(x) for x in zip(*held, strict=True))
+            m, f, first, many, doc, row = (np.concatenate(x) for x in zip(*held, strict=True))
             order = np.lexsort((doc, f, m))
-            m, f, first, many, doc = m[order], f[order], first[order], many[order], doc[order]
+            m, f, first, many, doc, row = m[order], f[order], first[order], many[order], doc[order], row[order]
             new = starts_of_groups(m, f)
             low = doc[np.maximum.accumulate(np.where(new, np.arange(len(new)), 0))]
             again, keep = doc > low, doc == low
@@ -285,7 +323,7 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
                 for lo, hi in zip(at, [*at[1:], len(key)], strict=True):
                     p = pick[lo:hi]
                     p = p[np.argsort(doc[p], kind="stable")]
-                    yield kind, int(key[lo]), packed(m=(m[p] >> np.uint64(32)).astype(np.uint32), f=f[p], doc=doc[p], start=first[p].astype(np.uint32), many=many[p].astype(np.uint32))
+                    yield kind, int(key[lo]), packed(m=(m[p] >> np.uint64(32)).astype(np.uint32), f=f[p], doc=doc[p], row=row[p], start=first[p].astype(np.uint32), many=many[p].astype(np.uint32))
 
         def table(found):
             kind, key, blob = zip(*found, strict=True) if found else ((), (), ())
@@ -298,9 +336,9 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
                     continue
                 m, f, first, many = minimizer_runs(np.frombuffer(text.as_buffer() or b"", np.uint8), window)
                 if len(m):
-                    held.append((m, f, first, many, np.full(len(m), doc, np.int64)))
+                    held.append((m, f, first, many, np.full(len(m), doc, np.int64), np.full(len(m), checksum(text.as_buffer()), np.uint32)))
                     size += len(m)
-                if size > 2 * SHARD:
+                if size > SHARD:
                     yield table(list(sent(held)))
                     held, size = [], 0
         if held:
@@ -321,7 +359,7 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
         """Of the runs of a shard: resolved repeats (open 0), those to compare as text (1) or by window (2)."""
         x = unpacked(shard.column("blob").to_pylist())
         order = np.lexsort((x["doc"], x["f"], x["m"]))
-        m, f, doc, start, many = (x[k][order] for k in KINDS)
+        m, f, doc, row, start, many = (x[k][order] for k in KINDS)
         new, new_m = starts_of_groups(m, f), starts_of_groups(m)
         low = doc[np.maximum.accumulate(np.where(new, np.arange(len(new)), 0))]
         group = np.cumsum(new_m) - 1
@@ -332,11 +370,10 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
         state[(doc == low) & (contents > 1) & (documents > 1)] = 1
         state[(doc == low) & (contents > HOT) & (documents > 1)] = 2
         keep = state < 9
-        out = grouped(doc[keep], start=start[keep], many=many[keep], open=state[keep], m=m[keep])
+        out = grouped(doc[keep], row=row[keep], start=start[keep], many=many[keep], open=state[keep], m=m[keep])
         key, blob = zip(*out, strict=True) if out else ((), ())
         return pa.table({"key": pa.array(key, pa.int64()), "blob": pa.array(blob, pa.binary())})
 
-    ANSWER = {"doc": np.int64, "start": np.uint32, "many": np.uint32, "open": np.uint32, "m": np.uint32}
     answers = found.where("kind = 0").groupBy("key").applyInArrow(resolve, "key long, blob binary")
     answers = cut(answers, "answers")
 
@@ -373,33 +410,35 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
         """Texts of the runs to compare, by shard."""
         x = unpacked(right.column("blob").to_pylist(), ANSWER)
         pick = x["open"] > 0
-        doc, start, many, kind, m = (x[k][pick] for k in ANSWER)
-        order = np.argsort(doc, kind="stable")
-        doc, start, many, kind, m = doc[order], start[order], many[order], kind[order], m[order]
-        shard, owner, at, body = [], [], [], []
+        doc, row, start, many, kind, m = (x[k][pick] for k in ANSWER)
+        order = np.lexsort((row, doc))
+        doc, row, start, many, kind, m = doc[order], row[order], start[order], many[order], kind[order], m[order]
+        shard, owner, rows_, at, body = [], [], [], [], []
         for d, text in read_texts(left.column("blob").to_pylist()):
-            lo, hi = (np.searchsorted(doc, d), np.searchsorted(doc, d, side="right")) if d is not None else (0, 0)
+            r = checksum(text)
+            lo, hi = own_rows(doc, row, d, r)
             for i in range(lo, hi):
                 b, n = int(start[i]), int(many[i])
-                if b + n + window - 1 > len(text):  # of another row with this id
-                    continue
                 for o in [b] if kind[i] == 1 else range(b, b + n):
                     piece = text[o : o + (n if kind[i] == 1 else 1) + window - 1]
-                    shard.append(int(m[i]) % (4 * shards) if kind[i] == 1 else 4 * shards + xxhash.xxh3_64_intdigest(piece) % (4 * shards))
+                    shard.append(int(m[i]) % parts if kind[i] == 1 else parts + xxhash.xxh3_64_intdigest(piece) % parts)
                     owner.append(d)
+                    rows_.append(r)
                     at.append(o)
                     body.append(piece)
-        return pa.table({"shard": pa.array(shard, pa.int64()), "doc": pa.array(owner, pa.int64()), "at": pa.array(at, pa.int64()), "body": pa.array(body, pa.binary())})
+        return pa.table({"shard": pa.array(shard, pa.int64()), "doc": pa.array(owner, pa.int64()), "row": pa.array(rows_, pa.int64()), "at": pa.array(at, pa.int64()), "body": pa.array(body, pa.binary())})
 
-    pieces = texts.groupBy("key").cogroup(answers.groupBy("key")).applyInArrow(fragments, "shard long, doc long, at long, body binary")
+    pieces = texts.groupBy("key").cogroup(answers.groupBy("key")).applyInArrow(fragments, "shard long, doc long, row long, at long, body binary")
 
     def shard_repeats(shard: pa.Table) -> pa.Table:
-        body, doc, at = shard.column("body").to_pylist(), shard.column("doc").to_numpy(), shard.column("at").to_numpy()
-        found = repeats_in_shard(body, doc, window)
+        body, (doc, row, at) = shard.column("body").to_pylist(), (shard.column(c).to_numpy() for c in ("doc", "row", "at"))
+        pick = np.flatnonzero(sharing(body, doc, window))
+        body, doc, row, at = [body[i] for i in pick], doc[pick], row[pick], at[pick]
+        found = repeats_in_shard(body, doc, window) if len(body) else []
         where = [np.flatnonzero(x) for x in found]
-        n = np.array([len(w) for w in where])
+        n = np.array([len(w) for w in where], np.int64)
         start = np.concatenate(where) + np.repeat(at, n) if len(where) else np.zeros(0, np.int64)
-        out = grouped(np.repeat(doc, n), start=start.astype(np.uint32), many=np.ones(len(start), np.uint32), open=np.zeros(len(start), np.uint32), m=np.zeros(len(start), np.uint32))
+        out = grouped(np.repeat(doc, n), row=np.repeat(row, n).astype(np.uint32), start=start.astype(np.uint32), many=np.ones(len(start), np.uint32), open=np.zeros(len(start), np.uint32), m=np.zeros(len(start), np.uint32))
         key, blob = zip(*out, strict=True) if out else ((), ())
         return pa.table({"key": pa.array(key, pa.int64()), "blob": pa.array(blob, pa.binary())})
 
@@ -411,18 +450,17 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
         other = right.filter(pa.array(~right.column("local").to_numpy()))
         a, b = unpacked(plain.column("blob").to_pylist()), unpacked(other.column("blob").to_pylist(), ANSWER)
         pick = b["open"] == 0
-        doc, start, many = (np.concatenate([a[k], b[k][pick]]).astype(np.int64) for k in ("doc", "start", "many"))
-        order = np.argsort(doc, kind="stable")
-        doc, start, many = doc[order], start[order], many[order]
+        doc, row, start, many = (np.concatenate([a[k], b[k][pick]]).astype(np.int64) for k in ("doc", "row", "start", "many"))
+        order = np.lexsort((row, doc))
+        doc, row, start, many = doc[order], row[order], start[order], many[order]
         out = []
         for d, text in read_texts(left.column("blob").to_pylist()):
-            lo, hi = (np.searchsorted(doc, d), np.searchsorted(doc, d, side="right")) if d is not None else (0, 0)
+            lo, hi = own_rows(doc, row, d, checksum(text))
             mark = np.zeros(len(text) + 1, np.int32)
             if hi > lo:
                 end = start[lo:hi] + many[lo:hi] + window - 1
-                fits = end <= len(text)
-                np.add.at(mark, start[lo:hi][fits], 1)
-                np.add.at(mark, end[fits], -1)
+                np.add.at(mark, start[lo:hi], 1)
+                np.add.at(mark, end, -1)
             gone = np.cumsum(mark[:-1]) > 0
             kept = np.frombuffer(text, np.uint8)[~gone].tobytes() if hi > lo else text
             spans = int((gone[1:] & ~gone[:-1]).sum() + gone[:1].sum())
