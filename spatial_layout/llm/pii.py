@@ -4,7 +4,7 @@ Base: patterns of four kinds. The field adds mentions that the patterns miss: it
 spans (their labels are given) and candidates, numbers and handles of a text. Neighbouring nodes
 form a chain; nodes whose digits or handle repeat, or end alike, share skip potentials however far
 apart they stand. Weights of the node potentials are fitted on at most SAMPLE documents in hash
-order (base spans as labels, candidates as others); the couplings are log odds of equal labels.
+order (base spans as labels, candidates that repeat none as others); the couplings are log odds of equal labels.
 Loopy message passing gives beliefs; a candidate whose belief in a kind is SURE and that a skip
 edge ties to a base span of the kind is added. Texts are processed whole.
 
@@ -185,7 +185,10 @@ def fit(docs: DataFrame, sample: int = SAMPLE) -> Field:
             out = []
             for text in batch.column(1).to_pylist():
                 base = base_spans(text or "")
-                label = [(a, b, 1 + KINDS.index(k)) for k, a, b in base] + [(a, b, 0) for a, b in candidates(text or "", base)]
+                label = [(a, b, 1 + KINDS.index(k)) for k, a, b in base]
+                # candidates that repeat a base span have no label to learn from
+                known = {k for _, a, b in base for k in keys(text[a:b])}
+                label += [(a, b, 0) for a, b in candidates(text or "", base) if known.isdisjoint(keys(text[a:b]))]
                 out += [(y, node_features(text, a, b).tobytes()) for a, b, y in label]
             y, x = zip(*out, strict=True) if out else ((), ())
             yield pa.RecordBatch.from_arrays([pa.array(y, pa.int32()), pa.array(x, pa.binary())], ["y", "x"])
