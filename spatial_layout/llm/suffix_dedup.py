@@ -233,6 +233,12 @@ def unpacked(blobs: list[bytes], kinds: dict = KINDS) -> dict[str, np.ndarray]:
     return {k: np.concatenate(v) if v else np.zeros(0, kinds[k]) for k, v in out.items()}
 
 
+def slices(key: np.ndarray) -> list[tuple[int, int]]:
+    """Ranges of equal values in a sorted array."""
+    at = np.flatnonzero(starts_of_groups(key)).tolist()
+    return list(zip(at, [*at[1:], len(key)], strict=True)) if at else []
+
+
 def checksum(text) -> int:
     return xxhash.xxh32_intdigest(text or b"")
 
@@ -319,8 +325,7 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
             for kind, pick, key in ((0, np.flatnonzero(keep), shard[keep]), (1, np.flatnonzero(again), group)):
                 pick = pick[np.argsort(key, kind="stable")]
                 key = np.sort(key, kind="stable")
-                at = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else []
-                for lo, hi in zip(at, [*at[1:], len(key)], strict=True):
+                for lo, hi in slices(key):
                     p = pick[lo:hi]
                     p = p[np.argsort(doc[p], kind="stable")]
                     yield kind, int(key[lo]), packed(m=(m[p] >> np.uint64(32)).astype(np.uint32), f=f[p], doc=doc[p], row=row[p], start=first[p].astype(np.uint32), many=many[p].astype(np.uint32))
@@ -352,8 +357,7 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
         key = np.array([of(d) for d in doc.tolist()], np.int64)
         order = np.argsort(key, kind="stable")
         key = key[order]
-        at = np.flatnonzero(starts_of_groups(key)) if len(key) else []
-        return [(int(key[lo]), packed(doc=doc[order[lo:hi]], **{k: v[order[lo:hi]] for k, v in values.items()})) for lo, hi in zip(at, [*at[1:], len(key)], strict=True)]
+        return [(int(key[lo]), packed(doc=doc[order[lo:hi]], **{k: v[order[lo:hi]] for k, v in values.items()})) for lo, hi in slices(key)]
 
     def resolve(shard: pa.Table) -> pa.Table:
         """Of the runs of a shard: resolved repeats (open 0), those to compare as text (1) or by window (2)."""
