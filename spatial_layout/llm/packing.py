@@ -19,6 +19,7 @@ as any other; repeated rows are packed each; other columns are ignored.
 from __future__ import annotations
 
 import base64
+import math
 import zlib
 
 import numpy as np
@@ -29,7 +30,8 @@ from pyspark.sql import functions as F
 from .common import cut, sliced
 
 END = 0
-SALT = 64
+#: Pieces for each salt of the ranking, on average over all lengths.
+SALTED = 200_000
 
 
 class Tokenizer:
@@ -133,24 +135,26 @@ def plan(count: dict[int, int], capacity: int, documents: int | None = None, cos
 def packed_pieces(pieces: DataFrame, capacity: int, documents: int | None = None, cost: int | None = None, score: str = "dot") -> DataFrame:
     """pieces (a stage table) with sequence_id and offset."""
     spark = pieces.sparkSession
-    salt = F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(SALT)).cast("int")
+    salts = max(1, math.ceil(pieces.count() / SALTED))
+    salt = F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(salts))
     rows = pieces.withColumn("salt", salt)
-    count = rows.groupBy("length", "salt").agg(F.count("*").alias("n")).toPandas().sort_values(["length", "salt"])  # at most capacity * SALT rows
-    placed = plan({int(k): int(v) for k, v in count.groupby("length").n.sum().items()}, capacity, documents, cost, score)
+    count = rows.groupBy("length", "salt").agg(F.count("*").alias("n"))
+    total = count.groupBy("length").agg(F.sum("n").alias("n")).collect()  # at most capacity rows
+    placed = plan({r["length"]: r["n"] for r in total}, capacity, documents, cost, score)
     placed = placed[np.lexsort((placed[:, 1], placed[:, 0]))]
-    before = count.groupby("length").n.cumsum() - count.n
-    base = {(int(a), int(b)): int(c) for a, b, c in zip(count.length, count.salt, before, strict=True)}
-    held = spark.sparkContext.broadcast((placed, base))
+    before = Window.partitionBy("length").orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)
+    base = count.select("length", "salt", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
+    held = spark.sparkContext.broadcast(placed)
     own = Window.partitionBy("length", "salt").orderBy("doc_id", "piece", "start", "ids_crc32")
-    ranked = rows.withColumn("rank", F.row_number().over(own) - 1)
+    ranked = rows.withColumn("rank", F.row_number().over(own) - 1).join(base, ["length", "salt"]).withColumn("rank", F.col("rank") + F.col("base"))
+    ranked = ranked.select("doc_id", "piece", "start", "length", "ids_crc32", "rank")
 
     def look_up(batches):
-        placed, base = held.value
+        placed = held.value
         key = placed[:, 0] * (1 << 44) + placed[:, 1]
         for batch in batches:
             c = {n: batch.column(n) for n in batch.schema.names}
-            length, salt = c["length"].to_numpy(), c["salt"].to_numpy()
-            rank = c["rank"].to_numpy() + np.array([base[k] for k in zip(length.tolist(), salt.tolist(), strict=True)], np.int64)
+            length, rank = c["length"].to_numpy(), c["rank"].to_numpy()
             at = np.searchsorted(key, length * (1 << 44) + rank, side="right") - 1
             sequence, place = placed[at, 3] + rank - placed[at, 1], placed[at, 4]
             names = ["doc_id", "piece", "start", "length", "ids_crc32"]
