@@ -2,8 +2,8 @@
 
 Equal vectors are one weighted vector. Centroids are fitted on a bounded sample (SAMPLE rows by
 hash order); every vector is then indexed in its nearest cell, and asks its own cell and every
-cell whose boundary it is near: with i its own cell, cell j if
-(x c_i - x c_j) / |c_i - c_j| <= margin. A partner of cosine t or more is at most
+later cell whose boundary it is near (a pair over two cells is seen once, in the later one): with i
+its own cell, cell j > i if (x c_i - x c_j) / |c_i - c_j| <= margin. A partner of cosine t or more is at most
 2 sin(acos(t) / 2) away, so a margin of sin(acos(t)) loses nothing; in d dimensions a displacement
 in a random direction has a standard deviation of 1 / sqrt(d) of its length, and the default takes
 REACH of them (recall is measured in the tests; margin=None asks for it, margin=1.0 is exact).
@@ -101,6 +101,7 @@ def near_duplicate_vectors(vectors: DataFrame, threshold: float = 0.9, margin: f
                     dots = unit_rows(b"".join(flat[i] for i in part), int(dim)) @ c.T
                     own = dots.argmax(1)
                     near = (dots.max(1)[:, None] - dots) <= (wide + 1e-9) * apart[own]
+                    near &= np.arange(len(c)) > own[:, None]
                     near[np.arange(len(part)), own] = True
                     r, cell = np.nonzero(near)
                     i = part[r]
@@ -113,17 +114,18 @@ def near_duplicate_vectors(vectors: DataFrame, threshold: float = 0.9, margin: f
     size = asked.groupBy("dim", "cell").agg(F.ceil(F.count_if("home") / BLOCK).alias("nb"), F.ceil(F.count("*") / BLOCK).alias("nq"))
     asked = asked.join(F.broadcast(size), ["dim", "cell"]).where("nb > 0")  # at most MAX_CELLS rows for each length
     mine = F.pmod(F.xxhash64("sid"), F.col("nb")), F.pmod(F.xxhash64("sid"), F.col("nq"))
-    queries = asked.select("dim", "cell", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)).alias("b"), mine[1].alias("q"), F.lit(False).alias("base"), "sid", "w", "flat")
-    bases = asked.where("home").select("dim", "cell", mine[0].alias("b"), F.explode(F.sequence(F.lit(0), F.col("nq") - 1)).alias("q"), F.lit(True).alias("base"), "sid", "w", "flat")
+    queries = asked.select("dim", "cell", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)).alias("b"), mine[1].alias("q"), F.lit(False).alias("base"), "home", "sid", "w", "flat")
+    bases = asked.where("home").select("dim", "cell", mine[0].alias("b"), F.explode(F.sequence(F.lit(0), F.col("nq") - 1)).alias("q"), F.lit(True).alias("base"), "home", "sid", "w", "flat")
 
     def compared(block: pa.Table) -> pa.Table:
         dim, base = block.column("dim")[0].as_py(), block.column("base").to_numpy()
         x = unit_rows(b"".join(block.column("flat").to_pylist()), dim) if len(base) else np.zeros((0, dim))
         sid, w = block.column("sid").to_numpy(), block.column("w").to_numpy()
-        y, ys, yw, x, xs = x[base], sid[base], w[base], x[~base], sid[~base]
+        guest = ~block.column("home").to_numpy()[~base]
+        y, ys, yw, x, xs, xw = x[base], sid[base], w[base], x[~base], sid[~base], w[~base]
         near = x @ y.T >= threshold if len(x) and len(y) else np.zeros((len(x), len(y)), bool)
         near |= xs[:, None] == ys[None, :]
-        count = near @ yw
+        count, back = near @ yw, xw[guest] @ near[guest]  # a guest's links count for both sides here
         own_x, own_y, none = xs.copy(), ys.copy(), np.iinfo(np.int64).max
         r, c = np.flatnonzero(near.sum(1) > (xs[:, None] == ys[None, :]).sum(1)), None
         if len(r):
@@ -135,7 +137,7 @@ def near_duplicate_vectors(vectors: DataFrame, threshold: float = 0.9, margin: f
                 if (a == own_x[r]).all() and (b == own_y[c]).all():
                     break
                 own_x[r], own_y[c] = a, b
-        return pa.table({"sid": np.concatenate([xs, ys]), "n": np.concatenate([count, np.zeros(len(ys), np.int64)]).astype(np.int64), "low": np.concatenate([own_x, own_y])})
+        return pa.table({"sid": np.concatenate([xs, ys]), "n": np.concatenate([count, back]).astype(np.int64), "low": np.concatenate([own_x, own_y])})
 
     seen = cut(queries.unionByName(bases).groupBy("dim", "cell", "b", "q").applyInArrow(compared, "sid long, n long, low long"), "compared")
     part = connected_components(seen.where("sid <> low").select(F.col("sid").alias("a"), F.col("low").alias("b")))
