@@ -270,14 +270,14 @@ def q_base_read_fpp_index(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(
     "WITH " + f"p AS ({twins.P1}), d AS ({twins.DOMAIN}) " + " UNION ALL ".join(
-        f"SELECT {k} AS level, CAST({twins.cell('x', b)} + {b} * {twins.cell('y', b)} + {b * b} * {twins.cell('z', b)} AS INTEGER) AS voxel, round(avg(x), 6) AS x, round(avg(y), 4) AS y, round(avg(z), 6) AS z, count(*) AS stands_for FROM p, d GROUP BY 2"
+        f"SELECT {k} AS level, CAST({twins.cell('x', b)} + {b} * {twins.cell('y', b)} + {b * b} * {twins.cell('z', b)} AS INTEGER) AS voxel, round(avg(x), 6) AS x, round(avg(y) + 1e-9, 4) AS y, round(avg(z), 6) AS z, count(*) AS stands_for FROM p, d GROUP BY 2"
         for k, b in enumerate((2, 4, 8))
     )
 )
 def q_base_lod_representatives(spark: SparkSession, sf_dir: str) -> DataFrame:
     df = particles.particles_lineitem(spark, sf_dir)
     out = baselines.representative_levels(df, grid.domain_of(df), [2, 4, 8])
-    return out.select("level", "voxel", F.round("x", 6).alias("x"), F.round("y", 4).alias("y"), F.round("z", 6).alias("z"), "stands_for")
+    return out.select("level", "voxel", F.round("x", 6).alias("x"), F.round(F.col("y") + 1e-9, 4).alias("y"), F.round("z", 6).alias("z"), "stands_for")
 
 
 OPENED = f"SELECT reader_id, count(*) AS files, CAST(sum(n) AS BIGINT) AS rows FROM i, q WHERE {QMEETS} GROUP BY reader_id"
