@@ -78,8 +78,8 @@ def signatures(tokens: np.ndarray, frequent: np.ndarray, level: np.ndarray, perc
 
 
 def bitmap(tokens: np.ndarray) -> bytes:
-    """Parity of the tokens at each of 2^b bits, 2^b the least power of two not below their number, 64 at least."""
-    bits = max(64, 1 << int(len(tokens) - 1).bit_length())
+    """Parity of the tokens at each of 2^b bits, four times the least power of two not below their number."""
+    bits = max(64, 4 << int(len(tokens) - 1).bit_length())
     odd = np.bincount((tokens & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1
     return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
 
