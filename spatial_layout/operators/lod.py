@@ -47,9 +47,36 @@ def read_proportional(layout: DataFrame, index: DataFrame, total: int, spec: Lod
     return layout.join(q.join(p, "agg_id"), "agg_id").where("lod_pos < quota and lod_pos >= had").drop("quota", "had")
 
 
-def read_global(layout: DataFrame, total: int, spec: LodSpec, level: int) -> DataFrame:
-    """The particles with the least order keys over all files, exactly the cumulative size: a union of prefixes."""
-    return layout.orderBy("lod_key", "particle_key").limit(cumulative(total, spec, level))
+#: Up to so many rows the least keys are taken by a top-k; beyond by a bound on the key.
+TOP = 100_000
+
+
+def read_global(layout: DataFrame, total: int, spec: LodSpec, level: int, top: int = TOP) -> DataFrame:
+    """The particles with the least order keys over all files, exactly the cumulative size: a union of prefixes.
+
+    A large prefix is a range of keys, which scans push down, plus a top-k of the one key bin where
+    it ends; bins are counted first (65 536 of them at most).
+    """
+    c = cumulative(total, spec, level)
+    if c <= top:
+        return layout.orderBy("lod_key", "particle_key").limit(c)
+    bins = layout.groupBy(F.substring("lod_key", 1, 4).alias("bin")).count().orderBy("bin").collect()
+    before = 0
+    for r in bins:
+        if before + r["count"] >= c:
+            last = layout.where(F.col("lod_key").startswith(r["bin"])).orderBy("lod_key", "particle_key").limit(c - before)
+            return layout.where(F.col("lod_key") < r["bin"]).unionByName(last)
+        before += r["count"]
+    return layout
+
+
+def places(data: DataFrame) -> DataFrame:
+    """Adds place, the rank in the order over all files: ranks within ranges of the key, and their offsets."""
+    df = data.withColumn("span", F.conv(F.substring("lod_key", 1, 3), 16, 10).cast("int"))
+    size = df.groupBy("span").agg(F.count("*").alias("rows_"))
+    base = size.withColumn("base", F.coalesce(F.sum("rows_").over(Window.orderBy("span").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("rows_")
+    own = Window.partitionBy("span").orderBy("lod_key", "particle_key")
+    return df.withColumn("rank_", F.row_number().over(own) - 1).join(base, "span").withColumn("place", F.col("rank_") + F.col("base")).drop("span", "rank_", "base")
 
 
 def read_per_reader(layout: DataFrame, readers: DataFrame, spec: LodSpec, level: int) -> DataFrame:

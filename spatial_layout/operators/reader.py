@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 import math
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -16,9 +17,10 @@ NAMED = 100_000
 
 
 class Layout:
-    """A published layout: its files and their index."""
+    """A published layout: its files and their index. Without its marker a layout can't be opened."""
 
     def __init__(self, spark: SparkSession, path: str):
+        self.marker = json.loads(spark.read.text(f"{path}/published").first()[0])
         self.data = spark.read.parquet(f"{path}/data")
         self.index = spark.read.parquet(f"{path}/index")
 

@@ -101,21 +101,10 @@ def q_lod_level_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
 def q_lod_level_of(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Level of every particle in the order over all files."""
     layout = held.layout(spark, sf_dir)
-    df = global_places(layout.data)
+    df = lod.places(layout.data)
     return lod.with_level(df, layout.total(), SPEC, "place").select("particle_key", "level")
 
 
-def global_places(data: DataFrame) -> DataFrame:
-    """Adds place, the rank in the order over all files: ranks within ranges of the key, and their offsets."""
-    from pyspark.sql import Window
-
-    df = data.withColumn("span", F.conv(F.substring("lod_key", 1, 3), 16, 10).cast("int"))
-    size = df.groupBy("span").agg(F.count("*").alias("rows_"))
-    base = size.withColumn("base", F.coalesce(F.sum("rows_").over(Window.orderBy("span").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("rows_")
-    own = Window.partitionBy("span").orderBy("lod_key", "particle_key")
-    return df.withColumn("rank_", F.row_number().over(own) - 1).join(base, "span").withColumn("place", F.col("rank_") + F.col("base")).drop("span", "rank_", "base")
-
-
 @query(f"SELECT 1 AS n_readers, count(*) AS levels FROM {twins.levels(TOTAL, 1, 32, 2)} UNION ALL SELECT 4, count(*) FROM {LEVELS} UNION ALL SELECT 64, count(*) FROM {twins.levels('2147483648', 64, 32, 2)}")
 def q_lod_level_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Levels that hold all: of the table for 1 and 4 readers, of 2^31 particles for 64."""
@@ -143,6 +132,13 @@ def q_lod_read_global(spark: SparkSession, sf_dir: str) -> DataFrame:
     return reader.read_lod(held.layout(spark, sf_dir), SPEC, 3, "global").select("particle_key", "agg_id", "lod_pos")
 
 
+@query(f"WITH {G} SELECT particle_key, agg_id, lod_pos FROM l ORDER BY lod_key, particle_key LIMIT {sum(128 * 2**i for i in range(6))}")
+def q_lod_read_global_bound(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same read by a bound on the key, as large prefixes take it."""
+    layout = held.layout(spark, sf_dir)
+    return lod.read_global(layout.data, layout.total(), SPEC, 5, top=100).select("particle_key", "agg_id", "lod_pos")
+
+
 @query(f"SELECT CAST(b AS BIGINT) AS budget, CAST((SELECT count(*) FROM {LEVELS} v WHERE cumulative * 124 <= b) - 1 AS INTEGER) AS level FROM (VALUES (10000), (100000), (1000000), (10000000)) t(b)")
 def q_lod_budget_level(spark: SparkSession, sf_dir: str) -> DataFrame:
     total = particles.table(spark, sf_dir, "lineitem").count()
@@ -170,7 +166,7 @@ HASHED, ARRIVED = "row_number() OVER (ORDER BY lod_key, particle_key) - 1", "row
 def quality(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     df = held.ordered(spark, sf_dir, source=particles.particles_events)
     total = particles.table(spark, sf_dir, "events").count()
-    df = global_places(df) if name == "hash" else baselines.prefix_unshuffled(df.drop("lod_pos"), "event_id").withColumnRenamed("lod_pos", "place")
+    df = lod.places(df) if name == "hash" else baselines.prefix_unshuffled(df.drop("lod_pos"), "event_id").withColumnRenamed("lod_pos", "place")
     got = reader.rmse_by_level(lod.with_level(df, total, SPEC, "place"), "patch_id", total, 512)
     return got.select(F.lit(name).alias("order_name"), "level", F.col("rows").cast("long").alias("rows"), "cells_seen", F.round("rmse", 6).alias("rmse"), F.round("l1", 6).alias("l1"))
 

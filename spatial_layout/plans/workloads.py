@@ -11,7 +11,7 @@ from ..functions.model import Decomposition, LodSpec, PartitionFactor, file_coun
 from ..operators import aggregators, analysis, baselines, cost, exchange, grid, lod, reader, writer
 from ..sources import particles
 from ..sources.stage import fresh_path
-from . import held, reading, twins, writing
+from . import held, twins, writing
 from .held import D8, F2, SPEC
 from .registry import query
 
@@ -105,7 +105,7 @@ def q_e6_pictures(spark: SparkSession, sf_dir: str) -> DataFrame:
     domain, total = held.domain(spark, sf_dir, particles.particles_events), particles.table(spark, sf_dir, "events").count()
     full, out = analysis.render(df, domain), []
     for name in ("hash", "arrival"):
-        placed = reading.global_places(df) if name == "hash" else baselines.prefix_unshuffled(df.drop("lod_pos"), "event_id").withColumnRenamed("lod_pos", "place")
+        placed = lod.places(df) if name == "hash" else baselines.prefix_unshuffled(df.drop("lod_pos"), "event_id").withColumnRenamed("lod_pos", "place")
         for s in (25, 50, 75, 100):
             image = analysis.render(placed.where(F.col("place") < total * s // 100), domain, weight=100.0 / s).withColumnRenamed("n", "shown")
             gap = full.join(image, ["px", "py"], "left").agg(
@@ -183,3 +183,33 @@ def q_reorder_time(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Time to reorder 32K particles, a size that is part of the measure."""
     df = particles.particles_lineitem(spark, sf_dir).limit(32768).withColumn("agg_id", F.lit(0))
     return cost.timed(spark, "reorder", "32768", df.count(), lambda: cost.to_nowhere(lod.reorder(df)))
+
+
+@query()
+def q_breakdown_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Time of exchange and order against the whole write, by factor."""
+    return e2_breakdown(spark, sf_dir, factors=[(1, 1, 1), (2, 2, 2), (4, 4, 4)])
+
+
+@query()
+def q_read_scaling_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Timed reads by 1, 4 and 16 boxes: indexed, a file per patch, no index."""
+    return e4_read_scaling(spark, sf_dir, readers=(1, 4, 16))
+
+
+@query()
+def q_level_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return e5_level_reads(spark, sf_dir)
+
+
+@query()
+def q_occupancy_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return e7_occupancy(spark, sf_dir)
+
+
+@query()
+def q_index_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of the index and the time to read it."""
+    layout = held.layout(spark, sf_dir)
+    rows = layout.index.count()
+    return cost.timed(spark, "index", "factor_2_2_2", rows, lambda: cost.to_nowhere(layout.index), row_bytes=120)

@@ -124,3 +124,24 @@ def test_connector_reads_only_what_it_must(spark, sf, tmp_path):
     assert got.select("particle_key").exceptAll(want).count() == 0 and got.count() == want.count()
     level = spark.read.format("spatial_layout").option("path", path).option("level", "3").load()
     assert 400 < level.count() <= 480
+
+
+def test_results_in_other_formats(spark, laid, tmp_path):
+    from spatial_layout.sources import sinks
+
+    df = reader.read_box(laid, held.BOX).select("particle_key", "x", "agg_id")
+    for fmt in sinks.FORMATS:
+        sinks.write_results(df, str(tmp_path / fmt), fmt)
+        back = sinks.read_results(spark, str(tmp_path / fmt), df.schema, fmt)
+        assert back.exceptAll(df).count() == 0 and back.count() == df.count()
+    with pytest.raises(ValueError):
+        sinks.write_results(df, str(tmp_path / "x"), "xml")
+
+
+def test_unpublished_layout_is_refused(spark, sf, tmp_path):
+    from pyspark.errors import AnalysisException
+
+    path = str(tmp_path / "half")
+    particles.particles_orders(spark, sf).write.parquet(f"{path}/data")
+    with pytest.raises(AnalysisException):
+        reader.Layout(spark, path)

@@ -49,3 +49,14 @@ def test_replays_are_dropped(spark, sf, tmp_path):
     twice = stream(spark, sf, tmp_path)
     df = timesteps.without_replays(timesteps.with_time(twice.union(twice), late="60 days"))
     assert drained(df.select("particle_key"), spark, "replays", "append").count() == 1000
+
+
+def test_levels_as_a_stream_add_up(spark, sf, tmp_path):
+    layout, path = held.layout(spark, sf), str(tmp_path / "levels")
+    from spatial_layout.operators import reader
+
+    for level in range(6):
+        reader.refine(layout, held.SPEC, level).select("particle_key", "lod_pos").coalesce(1).write.mode("append").parquet(path)
+    live = timesteps.levels_as_stream(spark, path, spark.read.parquet(path).schema)
+    got = drained(live.select("particle_key"), spark, "levels", "append")
+    assert got.count() == got.distinct().count() == reader.read_lod(layout, held.SPEC, 5).count()
