@@ -216,8 +216,8 @@ def packed(**arrays: np.ndarray) -> bytes:
     return zlib.compress(b"".join(np.ascontiguousarray(a).tobytes() for a in arrays.values()), 1)
 
 
-#: row is a checksum of the text, which tells rows with one doc_id apart.
-KINDS = {"m": np.uint32, "f": np.uint64, "doc": np.int64, "row": np.uint32, "start": np.uint32, "many": np.uint32}
+#: row is a checksum of the text, which tells rows with one doc_id apart; f and g are 48 bits of a run's hash.
+KINDS = {"m": np.uint32, "f": np.uint32, "g": np.uint16, "doc": np.int64, "row": np.uint32, "start": np.uint32, "many": np.uint32}
 ANSWER = {"doc": np.int64, "row": np.uint32, "start": np.uint32, "many": np.uint32, "open": np.uint32, "m": np.uint32}
 
 
@@ -328,7 +328,7 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
                 for lo, hi in slices(key):
                     p = pick[lo:hi]
                     p = p[np.argsort(doc[p], kind="stable")]
-                    yield kind, int(key[lo]), packed(m=(m[p] >> np.uint64(32)).astype(np.uint32), f=f[p], doc=doc[p], row=row[p], start=first[p].astype(np.uint32), many=many[p].astype(np.uint32))
+                    yield kind, int(key[lo]), packed(m=(m[p] >> np.uint64(32)).astype(np.uint32), f=f[p].astype(np.uint32), g=(f[p] >> np.uint64(32)).astype(np.uint16), doc=doc[p], row=row[p], start=first[p].astype(np.uint32), many=many[p].astype(np.uint32))
 
         def table(found):
             kind, key, blob = zip(*found, strict=True) if found else ((), (), ())
@@ -362,8 +362,9 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
     def resolve(shard: pa.Table) -> pa.Table:
         """Of the runs of a shard: resolved repeats (open 0), those to compare as text (1) or by window (2)."""
         x = unpacked(shard.column("blob").to_pylist())
+        x["f"] = x["f"].astype(np.uint64) | x.pop("g").astype(np.uint64) << np.uint64(32)
         order = np.lexsort((x["doc"], x["f"], x["m"]))
-        m, f, doc, row, start, many = (x[k][order] for k in KINDS)
+        m, f, doc, row, start, many = (v[order] for v in x.values())
         new, new_m = starts_of_groups(m, f), starts_of_groups(m)
         low = doc[np.maximum.accumulate(np.where(new, np.arange(len(new)), 0))]
         group = np.cumsum(new_m) - 1
