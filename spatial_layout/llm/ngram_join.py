@@ -35,6 +35,8 @@ from .common import connected_components, cut, mixed, shingle_sets, sliced
 
 #: Shares of all documents from which on a token is of class 2, 3, ...
 FREQUENT = (1 / 1000,)
+#: Bits from which on a bitmap has one bit a token at least, not four.
+WIDE = 4096
 #: Buckets of more members are compared in blocks of BLOCKED members.
 FEW, BLOCKED = 8, 2048
 #: Tokens counted together in a task.
@@ -78,8 +80,9 @@ def signatures(tokens: np.ndarray, frequent: np.ndarray, level: np.ndarray, perc
 
 
 def bitmap(tokens: np.ndarray) -> bytes:
-    """Parity of the tokens at each of 2^b bits, four times the least power of two not below their number."""
-    bits = max(64, 4 << int(len(tokens) - 1).bit_length())
+    """Parity of the tokens at each of 2^b bits: four times the least power of two not below their number, or WIDE, or that power."""
+    least = 1 << int(len(tokens) - 1).bit_length()
+    bits = max(64, min(4 * least, max(least, WIDE)))
     odd = np.bincount((tokens & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1
     return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
 
@@ -204,7 +207,7 @@ def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> Dat
     size = sets.select("sid", "n", "bits")
 
     def bounded(batches):
-        for batch in batches:
+        for batch in sliced(batches):
             c = {name: batch.column(name).to_pylist() for name in ("a", "b", "n", "bits", "m", "bits_b")}
             keep = [may_link(*x, percent) for x in zip(c["n"], c["bits"], c["m"], c["bits_b"], strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
