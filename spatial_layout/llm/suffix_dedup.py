@@ -1,15 +1,15 @@
 """Removal of repeated byte strings with suffix arrays by induced sorting, sharded by minimizers.
 
 Every W-byte window (W = 50) belongs to its minimizer, the least hash of the GRAM-byte strings in
-it, so that equal windows share it wherever they stand. Consecutive windows with one minimizer form
-a run. A run is resolved by its hash where an equal run stands in a smaller document; runs whose
-minimizer occurs with differing contents go to the shard of the minimizer as text. A shard puts
-aside texts none of whose windows has the hash of a window of another document, builds
-its suffix array (suffixes are classed as larger or smaller than their successor, the leftmost
-smaller substrings are sorted and, where names repeat, the string of names recursively; all others
-are induced in linear time, a bucket at a time), then the permuted common prefixes, and groups the
-windows by common prefixes of W or more. Windows of a group are repeats in all but its smallest
-document.
+it (strings of mostly letters first), so that equal windows share it wherever they stand.
+Consecutive windows with one minimizer form a run. A run is resolved by its hash where an equal run
+stands in a smaller document; runs whose minimizer occurs with differing contents go to the shard
+of the minimizer as text. A shard puts aside texts none of whose windows has the hash of a window
+of another document, builds its suffix array (suffixes are classed as larger or smaller than their
+successor, the leftmost smaller substrings are sorted and, where names repeat, the string of names
+recursively; all others are induced in linear time, a bucket at a time), then the permuted common
+prefixes, and groups the windows by common prefixes of W or more. Windows of a group are repeats in
+all but its smallest document.
 
 Texts and runs travel in packed, compressed arrays. Runs of one task with equal content are
 resolved there, so that a hot passage sends one entry a task. Minimizers with more than HOT
@@ -34,6 +34,8 @@ from pyspark.sql import functions as F
 from .common import BASE, Powers, cut, mixed
 
 GRAM = 16
+LETTER = np.zeros(256, bool)
+LETTER[65:91] = LETTER[97:123] = LETTER[128:] = True
 #: Entries a shard should hold, bytes of text a group of documents should hold.
 SHARD, GROUP = 600_000, 12_000_000
 HOT = 4096
@@ -198,6 +200,9 @@ def minimizer_runs(raw: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray
     np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * up[: len(raw)], out=total[1:])
     grams = len(raw) - GRAM + 1
     h = mixed((total[GRAM:] - total[:-GRAM]) * down[:grams])
+    # blanks, rules and number columns repeat everywhere: they are minimizers only where nothing else is
+    letters = np.concatenate(([0], np.cumsum(LETTER[raw], dtype=np.int32)))
+    h = h >> np.uint64(1) | (letters[GRAM:] - letters[:-GRAM] < GRAM // 2).astype(np.uint64) << np.uint64(63)
     wide, low = 1, h
     span = window - GRAM + 1
     while 2 * wide <= span:
@@ -328,7 +333,7 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
                 for lo, hi in slices(key):
                     p = pick[lo:hi]
                     p = p[np.argsort(doc[p], kind="stable")]
-                    yield kind, int(key[lo]), packed(m=(m[p] >> np.uint64(32)).astype(np.uint32), f=f[p].astype(np.uint32), g=(f[p] >> np.uint64(32)).astype(np.uint16), doc=doc[p], row=row[p], start=first[p].astype(np.uint32), many=many[p].astype(np.uint32))
+                    yield kind, int(key[lo]), packed(m=(m[p] // np.uint64(shards)).astype(np.uint32), f=f[p].astype(np.uint32), g=(f[p] >> np.uint64(32)).astype(np.uint16), doc=doc[p], row=row[p], start=first[p].astype(np.uint32), many=many[p].astype(np.uint32))
 
         def table(found):
             kind, key, blob = zip(*found, strict=True) if found else ((), (), ())
