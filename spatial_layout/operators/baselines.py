@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.expressions import AXES, cell_index, flat_index
-from ..functions.model import Decomposition, Domain, PartitionFactor, file_count
+from ..functions.expressions import AXES, cell_index, flat_index, in_box
+from ..functions.model import Box, Decomposition, Domain, PartitionFactor, file_count
 from . import grid, reader
 from .aggregators import uniform_rank
 from .writer import LayoutConfig, write_layout
@@ -82,7 +82,6 @@ def prefix_unshuffled(df: DataFrame, arrival: str) -> DataFrame:
     return ranged.withColumn("rank_", F.row_number().over(own) - 1).join(base, "block_").withColumn("lod_pos", F.col("rank_") + F.col("base_")).drop("block_", "rank_", "base_")
 
 
-def brute_box(df: DataFrame, box) -> DataFrame:
-    from ..functions.expressions import in_box
-
+def brute_box(df: DataFrame, box: Box) -> DataFrame:
+    """The truth that box reads are held against: a plain filter."""
     return df.where(in_box(box))

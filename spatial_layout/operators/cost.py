@@ -4,13 +4,15 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
+from functools import reduce
+from operator import mul
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.expressions import AXES
-from ..functions.model import Decomposition, PartitionFactor, file_count
-from . import reader
+from ..functions.model import Decomposition, Domain, PartitionFactor, file_count
+from . import metadata, reader
 from .aggregators import uniform_rank
 
 ROW_BYTES = 124  # fixed value: 15 doubles and a float
@@ -58,13 +60,16 @@ def read_amplification(index: DataFrame, boxes: DataFrame, df: DataFrame) -> Dat
     return opened.join(wanted)  # one row each
 
 
-def locality(index: DataFrame) -> DataFrame:
-    """Sum of the files' box volumes and of their pairwise overlaps."""
-    volume = None
-    for a in AXES[:2]:
-        side = F.col(f"hi_{a}") - F.col(f"lo_{a}")
-        volume = side if volume is None else volume * side
-    return index.agg(F.sum(volume).alias("area"))
+def locality(index: DataFrame, domain: Domain) -> DataFrame:
+    """volume, overlap: the files' boxes and their pairwise overlaps as shares of the domain (axes without width left out)."""
+    axes = [(a, hi - lo) for a, lo, hi in zip(AXES, domain.lo, domain.hi, strict=True) if hi > lo]
+    volume = reduce(mul, ((F.col(f"hi_{a}") - F.col(f"lo_{a}")) / F.lit(w) for a, w in axes))
+    pairs = metadata.overlaps(index)
+    for side in ("a", "b"):
+        own = index.select(F.col("agg_id").alias(side), *(F.col(f"{e}_{x}").alias(f"{side}{e}_{x}") for x, _ in axes for e in ("lo", "hi")))
+        pairs = pairs.join(own, side)
+    shared = reduce(mul, ((F.least(f"ahi_{x}", f"bhi_{x}") - F.greatest(f"alo_{x}", f"blo_{x}")) / F.lit(w) for x, w in axes))
+    return index.agg(F.sum(volume).alias("volume")).join(pairs.agg(F.coalesce(F.sum(shared), F.lit(0.0)).alias("overlap")))
 
 
 def lod_overhead(sizes: list[int], rows: int) -> int:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.expressions import AXES, bounds
+from ..functions.expressions import AXES, bounds, cell_index
 from .aggregators import uniform_rank
 
 
@@ -25,8 +25,6 @@ def overlaps(index: DataFrame) -> DataFrame:
     """Pairs of files whose boxes overlap; no rows for a right layout. Meets by x slabs, so it isn't a cross join."""
     lo, hi = (index.agg(f(c)).first()[0] for f, c in ((F.min, "lo_x"), (F.max, "hi_x")))
     n = max(1, int(index.count() ** 0.5))
-    from ..functions.expressions import cell_index
-
     ends = [cell_index(F.col(c), lo or 0.0, hi or 0.0, n) for c in ("lo_x", "hi_x")]
     slab = index.withColumn("slab", F.explode(F.sequence(*ends))).select("slab", "agg_id", *(f"{e}_{a}" for a in AXES for e in ("lo", "hi")))
     a, b = slab.alias("a"), slab.alias("b")

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.expressions import in_box
-from ..functions.model import LodSpec, level_for_budget, split_domain
+from ..functions.model import Decomposition, LodSpec, PartitionFactor, level_for_budget, split_domain
 from ..operators import baselines, cost, grid, lod, reader
 from ..sources import particles
 from . import held, twins
@@ -349,8 +349,6 @@ def _locality_sql() -> str:
 @query(_locality_sql())
 def q_locality_compare(spark: SparkSession, sf_dir: str) -> DataFrame:
     """36 writers, 4 groups, a quadrant for each of 4 render boxes: files that hold a box's particles."""
-    from ..functions.model import Decomposition, PartitionFactor
-
     df = particles.flat(particles.particles_lineitem(spark, sf_dir))
     d = Decomposition(6, 6, 1)
     df = grid.assign_aligned(grid.assign_patch(df, grid.domain_of(df), d), d, PartitionFactor(3, 3, 1))
@@ -361,3 +359,31 @@ def q_locality_compare(spark: SparkSession, sf_dir: str) -> DataFrame:
         part = part.groupBy(quadrant).agg(F.countDistinct("agg_id").alias("files")).select(F.lit(name).alias("grouping_name"), "*")
         out = part if out is None else out.unionByName(part)
     return out
+
+
+GROUPED = {"aware": "ix // 2 + 4 * (iy // 2) + 16 * (iz // 2)", "contiguous": "patch_id * 64 // 512", "strided": "patch_id % 64"}
+
+
+def _volumes_sql() -> str:
+    side = lambda lo, hi: " * ".join(f"(({hi.format(a=a)}) - ({lo.format(a=a)})) / (dh{a} - dl{a})" for a in "xyz")
+    parts = []
+    for name, group in GROUPED.items():
+        e = f"(SELECT {group} AS k, {twins.BOUNDS} FROM c GROUP BY 1)"
+        met = " AND ".join(f"s.lo_{a} <= t.hi_{a} AND t.lo_{a} <= s.hi_{a}" for a in "xyz")
+        parts.append(
+            f"SELECT '{name}' AS grouping_name, (SELECT round(sum({side('lo_{a}', 'hi_{a}')}), 6) FROM {e}, d) AS volume,"
+            f" (SELECT round(coalesce(sum({side('greatest(s.lo_{a}, t.lo_{a})', 'least(s.hi_{a}, t.hi_{a})')}), 0), 6) FROM {e} s JOIN {e} t ON s.k < t.k AND {met}, d) AS overlap"
+        )
+    return f"WITH {G} " + " UNION ALL ".join(parts)
+
+
+@query(_volumes_sql())
+def q_locality_volumes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Volume of the files' boxes and of their overlaps, grouped with and without regard to space."""
+    df, domain, out = held.routed(spark, sf_dir), held.domain(spark, sf_dir), None
+    for name in GROUPED:
+        part = df if name == "aware" else baselines.rank_groups(df, 512, 64, name)
+        index = grid.patch_extents(part.withColumn("patch_id", F.col("agg_id"))).withColumnRenamed("patch_id", "agg_id")
+        part = cost.locality(index, domain).select(F.lit(name).alias("grouping_name"), F.round("volume", 6).alias("volume"), F.round("overlap", 6).alias("overlap"))
+        out = part if out is None else out.unionByName(part)
+    return out

@@ -7,7 +7,8 @@ from pyspark.sql import functions as F
 
 from ..functions import udtf
 from ..functions.expressions import in_box, lod_key, morton
-from ..operators import adaptive, analysis, grid, metadata, reader
+from ..operators import analysis, grid, metadata, reader
+from ..operators.aggregators import place_uniform
 from ..sources import particles
 from . import held, twins
 from .held import BOX, BOX2, D8
@@ -274,8 +275,6 @@ def q_morton_code(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("SELECT CAST(range AS INTEGER) AS agg_id, 'part-' || lpad(CAST(range * 8 AS VARCHAR), 6, '0') || '.parquet' AS file_name FROM range(64)")
 def q_file_names(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from ..operators.aggregators import place_uniform
-
     return place_uniform(spark, 512, 64).select("agg_id", metadata.file_name(F.col("aggregator_rank")).alias("file_name"))
 
 

@@ -7,8 +7,8 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.model import Decomposition, LodSpec, PartitionFactor, file_count
-from ..operators import aggregators, analysis, baselines, cost, exchange, grid, lod, reader, writer
+from ..functions.model import UNIT, Decomposition, LodSpec, PartitionFactor, file_count
+from ..operators import adaptive, aggregators, analysis, baselines, cost, exchange, grid, lod, reader, writer
 from ..sources import particles
 from ..sources.stage import fresh_path
 from . import held, twins, writing
@@ -117,9 +117,6 @@ def q_e6_pictures(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def e7_occupancy(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Timed exchanges, static and adaptive, as the occupied share falls."""
-    from ..functions.model import UNIT
-    from ..operators import adaptive
-
     out = []
     for h in range(4):
         df = writing.squeezed_routed(spark, sf_dir, h)

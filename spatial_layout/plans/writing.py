@@ -5,9 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.model import Decomposition, PartitionFactor, cells_for, file_count
+from ..functions.expressions import bounds, lod_key
+from ..functions.model import UNIT, Decomposition, PartitionFactor, cells_for, file_count
 from ..operators import adaptive, aggregators, baselines, cost, exchange, grid, lod, metadata, writer
 from ..sources import particles
+from ..sources.particles import SHRINK
 from ..sources.stage import fresh_path
 from . import held, twins
 from .held import D8, F2
@@ -20,8 +22,6 @@ COLS = "lo_x, hi_x, lo_y, hi_y, lo_z, hi_z"
 
 @query(f"WITH p AS ({twins.P1}) SELECT {twins.BOUNDS}, count(*) AS n FROM p")
 def q_domain_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from ..functions.expressions import bounds
-
     return particles.particles_lineitem(spark, sf_dir).agg(*bounds(), F.count("*").alias("n"))
 
 
@@ -146,8 +146,6 @@ def q_lod_positions(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(f"WITH {G} SELECT particle_key, agg_id, lod_pos FROM l")
 def q_lod_positions_split(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The same places where partitions of over 300 rows are dealt to several tasks."""
-    from ..functions.expressions import lod_key
-
     df = held.routed(spark, sf_dir).withColumn("lod_key", lod_key())
     parts = exchange.split_oversize(df, exchange.count_messages(df), 300)
     return exchange.position_in_parts(parts).select("particle_key", "agg_id", "lod_pos")
@@ -218,16 +216,12 @@ def q_patch_summary(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def squeezed_routed(spark: SparkSession, sf_dir: str, halvings: int) -> DataFrame:
-    from ..functions.model import UNIT
-
     df = particles.particles_lineitem(spark, sf_dir)
     return grid.assign_patch(particles.squeezed(df, grid.domain_of(df), halvings), UNIT, D8)
 
 
 def squeezed_sql(halvings: int) -> str:
     """CTEs p, d, u, c, g of lineitem squeezed into 1 / 2^halvings of the unit box."""
-    from ..sources.particles import SHRINK
-
     unit = ", ".join(f"({a} - dl{a}) / (dh{a} - dl{a}) * CAST({SHRINK ** ((halvings + 2 - i) // 3)!r} AS DOUBLE) AS {a}" for i, a in enumerate("xyz"))
     cell = ", ".join(f"CAST(least(floor({a} * 8), 7) AS INTEGER) AS i{a}" for a in "xyz")
     return f"""p AS ({twins.P1}), d AS ({twins.DOMAIN}), u AS (SELECT particle_key, {unit} FROM p, d),
@@ -258,8 +252,6 @@ def _resized(a: str) -> str:
 
 @query(f"WITH {squeezed_sql(2)} SELECT CAST({_resized('x')} + 4 * {_resized('y')} + 16 * {_resized('z')} AS INTEGER) AS agg_id, count(*) AS n FROM c, o GROUP BY 1")
 def q_adaptive_count(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from ..functions.model import UNIT
-
     df = squeezed_routed(spark, sf_dir, 2)
     lo, hi = adaptive.occupied(adaptive.patch_summary(df))
     edges = adaptive.region_edges(UNIT, D8, lo, hi, cells_for(D8, F2))
@@ -365,8 +357,6 @@ def q_load_balance(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def occupancy(spark: SparkSession, sf_dir: str, decomp: Decomposition = D8, factor: PartitionFactor = F2) -> DataFrame:
     """share, scheme and balance of static and both adaptive grids as the occupied share falls."""
-    from ..functions.model import UNIT
-
     out = None
     for h in range(4):
         df = squeezed_routed(spark, sf_dir, h)
