@@ -83,7 +83,7 @@ SPACE = np.zeros(256, bool)
 SPACE[[9, 10, 11, 12, 13, 32]] = True
 BASE = 0x5851F42D4C957F2D  # fixed value: odd multiplier of the polynomial hash
 #: Bytes hashed together; a longer word is hashed in one piece.
-PIECE = 1 << 20
+PIECE = 1 << 18
 
 
 class Powers:
