@@ -39,6 +39,8 @@ LETTER[65:91] = LETTER[97:123] = LETTER[128:] = True
 #: Entries a shard should hold, bytes of text a group of documents should hold.
 SHARD, GROUP = 600_000, 12_000_000
 HOT = 4096
+#: Windows of a text that are hashed at a time.
+SEGMENT = 1 << 18
 
 
 def classes(t: np.ndarray) -> np.ndarray:
@@ -217,6 +219,15 @@ def minimizer_runs(raw: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray
     return low[first], mixed(value + many.astype(np.uint64) * np.uint64(BASE)), first, many
 
 
+def runs_of(raw: np.ndarray, window: int) -> tuple[np.ndarray, ...]:
+    """minimizer_runs of a text, SEGMENT windows at a time; a run over a border counts as two."""
+    parts = []
+    for lo in range(0, max(len(raw) - window + 1, 1), SEGMENT):
+        m, f, first, many = minimizer_runs(raw[lo : lo + SEGMENT + window - 1], window)
+        parts.append((m, f, first + lo, many))
+    return tuple(np.concatenate(x) for x in zip(*parts, strict=True))
+
+
 def packed(**arrays: np.ndarray) -> bytes:
     return zlib.compress(b"".join(np.ascontiguousarray(a).tobytes() for a in arrays.values()), 1)
 
@@ -344,7 +355,7 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 if doc is None:
                     continue
-                m, f, first, many = minimizer_runs(np.frombuffer(text.as_buffer() or b"", np.uint8), window)
+                m, f, first, many = runs_of(np.frombuffer(text.as_buffer() or b"", np.uint8), window)
                 if len(m):
                     held.append((m, f, first, many, np.full(len(m), doc, np.int64), np.full(len(m), checksum(text.as_buffer()), np.uint32)))
                     size += len(m)

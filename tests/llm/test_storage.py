@@ -79,6 +79,7 @@ def test_repeats_equal_plain_search(documents, monkeypatch, hot):
     monkeypatch.setattr(suffix_dedup, "HOT", hot)
     monkeypatch.setattr(suffix_dedup, "SHARD", 400)
     monkeypatch.setattr(suffix_dedup, "GROUP", 2000)
+    monkeypatch.setattr(suffix_dedup, "SEGMENT", 4096 if hot > 3 else 70)
     pairs = repeated(hot)
     got = suffix_dedup.remove_repeats(documents(pairs)).drop("kept")
     assert rows(got) == plain_repeats(pairs, 50)
