@@ -33,7 +33,7 @@ class Tokens(dict):
     """token -> its hash and its shape (case, digits, punctuation, length up to 3)."""
 
     def __missing__(self, token):
-        if len(self) > 500_000:
+        if len(self) > 200_000:
             self.clear()
         kind = "d" if token.isdigit() else "U" if token.isupper() else "l" if token.islower() else "T" if token.istitle() else "p" if not token[0].isalnum() else "m"
         value = self[token] = xxhash.xxh3_64_intdigest(token), xxhash.xxh3_64_intdigest(kind + (token[0] if kind == "p" else "") + str(min(len(token), 3)))
