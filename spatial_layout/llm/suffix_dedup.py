@@ -366,8 +366,6 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
             yield table(list(sent(held)))
 
     found = rows.mapInArrow(runs, "kind int, key long, blob binary")
-    found = cut(found, "runs")
-
     def grouped(doc: np.ndarray, **values: np.ndarray):
         """Packed rows by group of documents."""
         key = np.array([of(d) for d in doc.tolist()], np.int64)
@@ -376,7 +374,12 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
         return [(int(key[lo]), packed(doc=doc[order[lo:hi]], **{k: v[order[lo:hi]] for k, v in values.items()})) for lo, hi in slices(key)]
 
     def resolve(shard: pa.Table) -> pa.Table:
-        """Of the runs of a shard: resolved repeats (open 0), those to compare as text (1) or by window (2)."""
+        """Of the runs of a shard: resolved repeats (open 0), those to compare as text (1) or by window (2).
+
+        What was resolved in its task (kind 1) passes as it is, so that all runs are made and moved once.
+        """
+        if shard.column("kind")[0].as_py() == 1:
+            return pa.table({"key": shard.column("key"), "blob": shard.column("blob"), "local": pa.array([True] * len(shard), pa.bool_())})
         x = unpacked(shard.column("blob").to_pylist())
         x["f"] = x["f"].astype(np.uint64) | x.pop("g").astype(np.uint64) << np.uint64(32)
         order = np.lexsort((x["doc"], x["f"], x["m"]))
@@ -393,10 +396,10 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
         keep = state < 9
         out = grouped(doc[keep], row=row[keep], start=start[keep], many=many[keep], open=state[keep], m=m[keep])
         key, blob = zip(*out, strict=True) if out else ((), ())
-        return pa.table({"key": pa.array(key, pa.int64()), "blob": pa.array(blob, pa.binary())})
+        return pa.table({"key": pa.array(key, pa.int64()), "blob": pa.array(blob, pa.binary()), "local": pa.array([False] * len(key), pa.bool_())})
 
-    answers = found.where("kind = 0").groupBy("key").applyInArrow(resolve, "key long, blob binary")
-    answers = cut(answers, "answers")
+    answers = cut(found.groupBy("kind", "key").applyInArrow(resolve, "key long, blob binary, local boolean"), "answers")
+    resolved = answers.where("not local").select("key", "blob")
 
     def pack_texts(batches):
         """Documents by group, compressed together."""
@@ -449,7 +452,7 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
                     body.append(piece)
         return pa.table({"shard": pa.array(shard, pa.int64()), "doc": pa.array(owner, pa.int64()), "row": pa.array(rows_, pa.int64()), "at": pa.array(at, pa.int64()), "body": pa.array(body, pa.binary())})
 
-    pieces = texts.groupBy("key").cogroup(answers.groupBy("key")).applyInArrow(fragments, "shard long, doc long, row long, at long, body binary")
+    pieces = texts.groupBy("key").cogroup(resolved.groupBy("key")).applyInArrow(fragments, "shard long, doc long, row long, at long, body binary")
 
     def shard_repeats(shard: pa.Table) -> pa.Table:
         body, (doc, row, at) = shard.column("body").to_pylist(), (shard.column(c).to_numpy() for c in ("doc", "row", "at"))
@@ -464,7 +467,6 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
         return pa.table({"key": pa.array(key, pa.int64()), "blob": pa.array(blob, pa.binary())})
 
     late = pieces.groupBy("shard").applyInArrow(shard_repeats, "key long, blob binary")
-    early = found.where("kind = 1").select("key", "blob")
 
     def cleared(key, left: pa.Table, right: pa.Table) -> pa.Table:
         plain = right.filter(pa.array(right.column("local").to_numpy()))
@@ -489,5 +491,5 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
         kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary())
         return pa.table([pa.array(c, k) for c, k in zip(zip(*out, strict=True) if out else [()] * 6, kinds, strict=True)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
-    spans = answers.withColumn("local", F.lit(False)).union(late.withColumn("local", F.lit(False))).union(early.withColumn("local", F.lit(True)))
+    spans = answers.union(late.withColumn("local", F.lit(False)))
     return texts.groupBy("key").cogroup(spans.groupBy("key")).applyInArrow(cleared, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
