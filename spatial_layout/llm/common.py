@@ -6,6 +6,7 @@ import pickle
 import tempfile
 import uuid
 from collections.abc import Callable
+from contextlib import contextmanager
 
 import numpy as np
 import xxhash
@@ -26,6 +27,22 @@ def shared_dir(spark: SparkSession) -> str:
     return at.rstrip("/")
 
 
+#: Rows that a stage hands to Python at a time: whole texts, so fewer than Spark's default.
+BATCH = 1024
+
+
+@contextmanager
+def small_batches(spark: SparkSession):
+    """Arrow batches of BATCH rows while an action runs; the session's own setting comes back after it."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, BATCH)
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 def cut(df: DataFrame, name: str) -> DataFrame:
     """Write df as a stage table in the shared folder and read it back, so that lineage ends there.
 
@@ -33,7 +50,8 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     cleaned, as checkpoints do.
     """
     path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    with small_batches(df.sparkSession):
+        df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

@@ -278,7 +278,8 @@ def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> Dat
     rest = rest.union(big.groupBy("low", "i", "j").applyInArrow(blocked, "a long, b long"))
     rest = cut(rest.distinct(), "rest")
     if rest.limit(1).count():
-        part = cut(connected_components(found.union(links(rest))), "parts")
+        done = part.select(F.col("node").alias("a"), F.col("component").alias("b"))
+        part = cut(connected_components(done.union(links(rest))), "parts")
     node = rows.groupBy("sid").agg(F.min("doc_id").alias("first_id")).where("sid is not null")
     node = node.join(part.withColumnRenamed("node", "sid"), "sid", "left").withColumn("part", F.coalesce("component", "sid"))
     lowest = node.groupBy("part").agg(F.min("first_id").alias("component_id"))
