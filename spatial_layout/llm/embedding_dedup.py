@@ -1,14 +1,16 @@
 """Near-duplicate vectors: spherical k-means cells, blocked cosine products, one representative per group.
 
 Equal vectors are one weighted vector. Centroids are fitted on a bounded sample (SAMPLE rows by
-hash order); every vector is then indexed in its nearest cell, and asks its own cell and every
-later cell whose boundary it is near (a pair over two cells is seen once, in the later one): with i
-its own cell, cell j > i if (x c_i - x c_j) / |c_i - c_j| <= margin. A partner of cosine t or more is at most
-2 sin(acos(t) / 2) away, so a margin of sin(acos(t)) loses nothing; in d dimensions a displacement
-in a random direction has a standard deviation of 1 / sqrt(d) of its length, and the default takes
-REACH of them (recall is measured in the tests; margin=None asks for it, margin=1.0 is exact).
-Cells are cut into blocks of at most BLOCK vectors a side. A block returns a count for each asking
-vector and a spanning set of its links, never the pairs.
+hash order); every vector is then indexed in its nearest cell. Cells that lie together form groups
+of at most BLOCK vectors (a larger cell has several), and a pair of groups is one task. With i its
+own cell, a vector goes to the pairs of its group with every group that has a cell j with
+(x c_i - x c_j) / |c_i - c_j| <= sin(acos(t)): a partner of cosine t or more over the border to j is
+at an angle of acos(t) at most, so no link is lost, however the vectors are spread. A smaller margin
+(a share of that width) visits less and may lose links. Vectors without cluster structure visit
+nearly all groups, so copies and comparisons then grow with the square of their number.
+In a pair, products in single precision, with room for their rounding, choose rows and columns, and
+double precision decides. It returns a count for each vector and a spanning set of its links, never
+the pairs.
 
 Defined cases: vectors that are null, empty, zero or hold null or non-finite parts link with
 nothing; vectors of different length don't link; a null vec_id gets a null component and isn't kept; repeated
@@ -30,8 +32,11 @@ from .common import connected_components, cut
 SAMPLE = 20_000
 CELL = 512
 MAX_CELLS = 4096
-BLOCK = 2048
-REACH = 3.0
+BLOCK = 8192
+#: Groups that a table has at least, of 512 vectors or more, so that pairs of groups are many tasks.
+GROUPS = 8
+#: Rows of a pair that are compared at a time.
+ROWS = 1024
 
 
 def unit_rows(flat: bytes, length: int) -> np.ndarray:
@@ -59,7 +64,23 @@ def spherical_kmeans(x: np.ndarray, k: int, rounds: int = 8, seed: int = 42) ->
     return c
 
 
-def near_duplicate_vectors(vectors: DataFrame, threshold: float = 0.9, margin: float | None = None) -> DataFrame:
+def grouped(c: np.ndarray, n: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
+    """First group and number of groups of each cell; cells join the group of the nearest cell before them up to `most` vectors."""
+    first, parts = np.zeros(len(c), np.int64), np.maximum(1, -(-n // most))
+    left, cell, at, filled = np.ones(len(c), bool), 0, 0, 0
+    for _ in range(len(c)):
+        left[cell] = False
+        if filled and filled + n[cell] > most:
+            at, filled = at + 1, 0
+        first[cell] = at
+        filled += int(n[cell])
+        if parts[cell] > 1:
+            at, filled = at + int(parts[cell]), 0
+        cell = int(np.where(left, c @ c[cell], -np.inf).argmax())
+    return first, parts
+
+
+def near_duplicate_vectors(vectors: DataFrame, threshold: float = 0.9, margin: float = 1.0) -> DataFrame:
     """vec_id, n_links, component_id, kept: links between vectors with cosine of threshold or more."""
     spark = vectors.sparkSession
     rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding"))
@@ -89,57 +110,94 @@ def near_duplicate_vectors(vectors: DataFrame, threshold: float = 0.9, margin: f
     def assigned(batches):
         centres = held.value
         for batch in batches:
-            dims, flat = batch.column(2).to_numpy(), batch.column(1).to_pylist()
-            sid, weight = batch.column(0).to_numpy(), batch.column(3).to_numpy()
+            dims, flat, cell = batch.column(2).to_numpy(), batch.column(1).to_pylist(), np.zeros(batch.num_rows, np.int32)
+            for dim in np.unique(dims):
+                at = np.flatnonzero(dims == dim)
+                if int(dim) in centres:
+                    cell[at] = (unit_rows(b"".join(flat[i] for i in at), int(dim)) @ centres[int(dim)].T).argmax(1)
+            yield pa.RecordBatch.from_arrays([batch.column(2), pa.array(cell), batch.column(0), batch.column(3), batch.column(1)], ["dim", "cell", "sid", "w", "flat"])
+
+    homes = cut(distinct.select("sid", "flat", "dim", "w").mapInArrow(assigned, "dim int, cell int, sid long, w long, flat binary"), "cells")
+    groups = {}
+    size = homes.groupBy("dim", "cell").agg(F.count("*").alias("n")).toPandas()  # at most MAX_CELLS rows for each length
+    for dim, own in size.groupby("dim"):
+        c = centres.get(int(dim), np.eye(1, int(dim)))
+        n = np.zeros(len(c), np.int64)
+        n[own.cell.to_numpy()] = own.n.to_numpy()
+        groups[int(dim)] = grouped(c, n, min(BLOCK, max(512, -(-int(n.sum()) // GROUPS))))
+    dealt = spark.sparkContext.broadcast(groups)
+
+    def visiting(batches):
+        centres, groups = held.value, dealt.value
+        for batch in batches:
+            dims, cells, sid, w = (batch.column(i).to_numpy() for i in range(4))
+            flat = batch.column(4).to_pylist()
             for dim in np.unique(dims):
                 at = np.flatnonzero(dims == dim)
                 c = centres.get(int(dim), np.eye(1, int(dim)))
                 apart = np.sqrt(np.maximum(2 - 2 * c @ c.T, 1e-18))
-                wide = min(sine, REACH * 2 * math.sin(math.acos(threshold) / 2) / math.sqrt(dim)) if margin is None else margin * sine
-                for lo in range(0, len(at), 1024):
-                    part = at[lo : lo + 1024]
+                first, parts = groups[int(dim)]
+                order = np.argsort(first, kind="stable")
+                _, start = np.unique(first[order], return_index=True)
+                times = parts[order][start]
+                step = max(16, min(1024, 16384 // int(times.sum())))
+                for lo in range(0, len(at), step):
+                    part = at[lo : lo + step]
+                    own, row = cells[part], np.arange(len(part))
                     dots = unit_rows(b"".join(flat[i] for i in part), int(dim)) @ c.T
-                    own = dots.argmax(1)
-                    near = (dots.max(1)[:, None] - dots) <= (wide + 1e-9) * apart[own]
-                    near &= np.arange(len(c)) > own[:, None]
-                    near[np.arange(len(part)), own] = True
-                    r, cell = np.nonzero(near)
+                    near = (dots[row, own][:, None] - dots) <= (margin * sine + 1e-9) * apart[own]
+                    near[row, own] = True
+                    r, other = np.nonzero(np.repeat(np.logical_or.reduceat(near[:, order], start, axis=1), times, axis=1))
+                    mine = (first[own] + sid[part] % parts[own])[r]
                     i = part[r]
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array(np.full(len(i), dim, np.int32)), pa.array(cell.astype(np.int32)), pa.array(cell == own[r]), pa.array(sid[i]), pa.array(weight[i]), pa.array([flat[j] for j in i], pa.binary())],
-                        ["dim", "cell", "home", "sid", "w", "flat"],
-                    )
+                        [
+                            pa.array(np.full(len(i), dim, np.int32)), pa.array(np.minimum(mine, other).astype(np.int32)), pa.array(np.maximum(mine, other).astype(np.int32)),
+                            pa.array(other < mine), pa.array(sid[i]), pa.array(w[i]), pa.array([flat[j] for j in i], pa.binary()),
+                        ],
+                        ["dim", "a", "b", "base", "sid", "w", "flat"],
+                    )
 
-    asked = cut(distinct.select("sid", "flat", "dim", "w").mapInArrow(assigned, "dim int, cell int, home boolean, sid long, w long, flat binary"), "cells")
-    size = asked.groupBy("dim", "cell").agg(F.ceil(F.count_if("home") / BLOCK).alias("nb"), F.ceil(F.count("*") / BLOCK).alias("nq"))
-    asked = asked.join(F.broadcast(size), ["dim", "cell"]).where("nb > 0")  # at most MAX_CELLS rows for each length
-    mine = F.pmod(F.xxhash64("sid"), F.col("nb")), F.pmod(F.xxhash64("sid"), F.col("nq"))
-    queries = asked.select("dim", "cell", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)).alias("b"), mine[1].alias("q"), F.lit(False).alias("base"), "home", "sid", "w", "flat")
-    bases = asked.where("home").select("dim", "cell", mine[0].alias("b"), F.explode(F.sequence(F.lit(0), F.col("nq") - 1)).alias("q"), F.lit(True).alias("base"), "home", "sid", "w", "flat")
+    pairs = homes.mapInArrow(visiting, "dim int, a int, b int, base boolean, sid long, w long, flat binary")
 
     def compared(block: pa.Table) -> pa.Table:
-        dim, base = block.column("dim")[0].as_py(), block.column("base").to_numpy()
-        x = unit_rows(b"".join(block.column("flat").to_pylist()), dim) if len(base) else np.zeros((0, dim))
+        dim, base, same = block.column("dim")[0].as_py(), block.column("base").to_numpy(), block.column("a")[0] == block.column("b")[0]
+        x = unit_rows(b"".join(block.column("flat").to_pylist()), dim)
         sid, w = block.column("sid").to_numpy(), block.column("w").to_numpy()
-        guest = ~block.column("home").to_numpy()[~base]
-        y, ys, yw, x, xs, xw = x[base], sid[base], w[base], x[~base], sid[~base], w[~base]
-        near = x @ y.T >= threshold if len(x) and len(y) else np.zeros((len(x), len(y)), bool)
-        near |= xs[:, None] == ys[None, :]
-        count, back = near @ yw, xw[guest] @ near[guest]  # a guest's links count for both sides here
-        own_x, own_y, none = xs.copy(), ys.copy(), np.iinfo(np.int64).max
-        r, c = np.flatnonzero(near.sum(1) > (xs[:, None] == ys[None, :]).sum(1)), None
-        if len(r):
-            c = np.flatnonzero(near[r].any(0))
-            some = near[np.ix_(r, c)]
+        y, ys, yw, x, xs, xw = (x, sid, w, x, sid, w) if same else (x[base], sid[base], w[base], x[~base], sid[~base], w[~base])
+        count, back, out = np.zeros(len(xs), np.int64), np.zeros(len(ys), np.int64), []
+        x4, y4, least = x.astype(np.float32), y.astype(np.float32), np.float32(threshold - (dim + 8) * 2.0**-23 - 1e-6)
+        none = np.iinfo(np.int64).max
+        for lo in range(0, len(xs) if len(ys) else 0, ROWS):
+            maybe = x4[lo : lo + ROWS] @ y4.T >= least
+            own = np.arange(len(maybe))
+            if same:
+                maybe[own, lo + own] = True
+            r, c = np.flatnonzero(maybe.any(1)), np.flatnonzero(maybe.any(0))
+            near = x[lo + r] @ y[c].T >= threshold
+            if same:
+                near[own, np.searchsorted(c, lo + own)] = True
+            count[lo + r] += near @ yw[c]
+            if not same:
+                back[c] += xw[lo + r] @ near
+            linked = near.sum(1) > int(same)
+            r, near = lo + r[linked], near[linked]
+            used = near.any(0)
+            c, near = c[used], near[:, used]
+            if not len(r):
+                continue
+            own_x, own_y = xs[r], ys[c]
             while True:
-                a = np.minimum(own_x[r], np.where(some, own_y[c][None, :], none).min(1))
-                b = np.minimum(own_y[c], np.where(some, a[:, None], none).min(0))
-                if (a == own_x[r]).all() and (b == own_y[c]).all():
+                a = np.minimum(own_x, np.where(near, own_y[None, :], none).min(1))
+                b = np.minimum(own_y, np.where(near, a[:, None], none).min(0))
+                if (a == own_x).all() and (b == own_y).all():
                     break
-                own_x[r], own_y[c] = a, b
-        return pa.table({"sid": np.concatenate([xs, ys]), "n": np.concatenate([count, back]).astype(np.int64), "low": np.concatenate([own_x, own_y])})
+                own_x, own_y = a, b
+            out += [(xs[r], own_x), (ys[c], own_y)]
+        nodes = [(xs, count, xs)] + ([] if same else [(ys, back, ys)]) + [(s, np.zeros(len(s), np.int64), low) for s, low in out]
+        return pa.table({k: np.concatenate([part[i] for part in nodes]) for i, k in enumerate(("sid", "n", "low"))})
 
-    seen = cut(queries.unionByName(bases).groupBy("dim", "cell", "b", "q").applyInArrow(compared, "sid long, n long, low long"), "compared")
+    seen = cut(pairs.groupBy("dim", "a", "b").applyInArrow(compared, "sid long, n long, low long"), "compared")
     part = connected_components(seen.where("sid <> low").select(F.col("sid").alias("a"), F.col("low").alias("b")))
     count = seen.groupBy("sid").agg(F.sum("n").alias("n"))
     node = distinct.select("sid", "first_id").join(part.withColumnRenamed("node", "sid"), "sid", "left").withColumn("part", F.coalesce("component", "sid"))

@@ -83,3 +83,14 @@ def test_large_group_of_copies(spark, monkeypatch):
     v = [(i, (base + r.normal(size=24) * 0.02).tolist()) for i in range(150)] + [(1000 + i, base.tolist()) for i in range(50)]
     got = rows(dedup.near_duplicate_vectors(table(spark, v)))
     assert {x[1] for x in got} == {199} and {x[2] for x in got} == {0}
+
+
+def test_every_link_of_vectors_of_low_rank(spark, monkeypatch):
+    monkeypatch.setattr(dedup, "CELL", 20)
+    monkeypatch.setattr(dedup, "BLOCK", 100)
+    r = np.random.default_rng(5)
+    for spread in (np.r_[np.ones(4), np.zeros(60)], 1 / np.arange(1.0, 65)):
+        x = r.normal(size=(300, 64)) * spread
+        v = [(i, a.tolist()) for i, a in enumerate(np.concatenate([x, x + r.normal(size=x.shape) * spread * 0.3]))]
+        want = plain(v, 0.9)
+        assert rows(dedup.near_duplicate_vectors(table(spark, v))) == want and sum(w[1] for w in want) > 600
