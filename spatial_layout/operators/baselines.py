@@ -22,9 +22,9 @@ def raw_per_writer(df: DataFrame, path: str, n: int) -> None:
     df.repartition(n).write.parquet(path)
 
 
-def raw_shared(df: DataFrame, path: str, most: int = 5_000_000) -> None:
-    """One plain file; refused above a number of rows, as one task has to hold the stream."""
-    if df.count() > most:
+def raw_shared(df: DataFrame, path: str, most: int | None = None) -> None:
+    """One plain file of any number of rows, which one task streams; a given `most` refuses larger tables."""
+    if most is not None and df.count() > most:
         raise ValueError(f"a single shared file is limited to {most} rows")
     df.coalesce(1).write.parquet(path)
 

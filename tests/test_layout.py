@@ -112,6 +112,12 @@ def test_shared_file_is_refused_when_large(spark, sf, tmp_path):
         baselines.raw_shared(particles.particles_lineitem(spark, sf), str(tmp_path / "one"), most=10)
 
 
+def test_shared_file_has_no_limit_of_its_own(spark, tmp_path):
+    path = str(tmp_path / "one")
+    baselines.raw_shared(spark.range(5_000_001), path)
+    assert spark.read.parquet(path).count() == 5_000_001 and len(list((tmp_path / "one").glob("part-*"))) == 1
+
+
 def test_connector_reads_only_what_it_must(spark, sf, tmp_path):
     path = str(tmp_path / "layout")
     cfg = writer.LayoutConfig(Decomposition(4, 4, 4), PartitionFactor(2, 2, 2))
