@@ -6,9 +6,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.expressions import in_box
-from ..functions.model import Decomposition, LodSpec, PartitionFactor, level_for_budget, split_domain
+from ..functions.model import Decomposition, LodSpec, PartitionFactor, level_bounds, level_for_budget, split_domain
 from ..operators import baselines, cost, grid, lod, reader
 from ..sources import particles
+from ..sources.stage import fresh_path
 from . import held, twins
 from .held import BOX, SPEC
 from .registry import query
@@ -215,10 +216,10 @@ def q_lod_increment(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(f"SELECT {TOTAL} AS rows, CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra")
 def q_lod_union_complete(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All increments together against the table."""
-    layout, out = held.layout(spark, sf_dir), None
-    for level in range(9):
-        part = reader.refine(layout, SPEC, level).select("particle_key")
-        out = part if out is None else out.unionAll(part)
+    layout, path = held.layout(spark, sf_dir), fresh_path(spark, "increments")
+    for level in range(max(1, len(level_bounds(layout.total(), SPEC)))):
+        reader.refine(layout, SPEC, level).select("particle_key").write.mode("append").parquet(path)
+    out = spark.read.parquet(path)
     whole = particles.particles_lineitem(spark, sf_dir).select("particle_key")
     missing, extra = whole.exceptAll(out).agg(F.count("*").alias("missing")), out.exceptAll(whole).agg(F.count("*").alias("extra"))
     return out.agg(F.count("*").alias("rows")).join(missing).join(extra)

@@ -2,7 +2,7 @@ import pytest
 from pyspark.sql import functions as F
 from spatial_layout.functions.model import Box, Decomposition, LodSpec, PartitionFactor
 from spatial_layout.operators import adaptive, baselines, exchange, grid, metadata, reader, writer
-from spatial_layout.plans import held, writing
+from spatial_layout.plans import QUERIES, held, writing
 from spatial_layout.sources import particles
 from spatial_layout.sources.layout_source import register
 
@@ -118,6 +118,11 @@ def test_shared_file_has_no_limit_of_its_own(spark, tmp_path):
     assert spark.read.parquet(path).count() == 5_000_001 and len(list((tmp_path / "one").glob("part-*"))) == 1
 
 
+def test_increments_are_complete_on_more_levels(spark, tmp_path):
+    spark.read.parquet("/root/testdata/sf0.1/lineitem.parquet").limit(70_000).write.parquet(str(tmp_path / "lineitem.parquet"))
+    assert tuple(QUERIES["q_lod_union_complete"](spark, str(tmp_path)).first()) == (70_000, 0, 0)
+
+
 def test_connector_reads_only_what_it_must(spark, sf, tmp_path):
     path = str(tmp_path / "layout")
     cfg = writer.LayoutConfig(Decomposition(4, 4, 4), PartitionFactor(2, 2, 2))
