@@ -16,6 +16,8 @@ from .held import D8, F2, SPEC
 from .registry import query
 
 FACTORS = [(1, 1, 1), (1, 1, 2), (1, 2, 2), (2, 2, 2), (2, 2, 4), (2, 4, 4), (4, 4, 4)]
+#: Decompositions of the weak-scaling series.
+SERIES = [Decomposition(4, 4, 4), D8, Decomposition(16, 16, 16)]
 
 
 def together(parts: list[DataFrame]) -> DataFrame:
@@ -171,8 +173,8 @@ def q_e12_placement(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query()
 def q_run_metrics(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Timed writes of three factors beside the plain baselines (throughput, rows only)."""
-    return e1_weak_scaling(spark, sf_dir, factors=[(1, 2, 2), (2, 2, 2), (4, 4, 4)], loads=(1,))
+    """Timed writes of all factors and both loads beside the plain baselines (throughput, rows only), by decomposition."""
+    return together([e1_weak_scaling(spark, sf_dir, d).withColumn("config", F.concat("config", F.lit(f" ranks {d.ranks}"))) for d in SERIES])
 
 
 @query()
@@ -185,13 +187,13 @@ def q_reorder_time(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query()
 def q_breakdown_time(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Time of exchange and order against the whole write, by factor."""
-    return e2_breakdown(spark, sf_dir, factors=[(1, 1, 1), (2, 2, 2), (4, 4, 4)])
+    return e2_breakdown(spark, sf_dir)
 
 
 @query()
 def q_read_scaling_time(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Timed reads by 1, 4 and 16 boxes: indexed, a file per patch, no index."""
-    return e4_read_scaling(spark, sf_dir, readers=(1, 4, 16))
+    """Timed reads by 1 to 64 boxes: indexed, a file per patch, no index."""
+    return e4_read_scaling(spark, sf_dir)
 
 
 @query()

@@ -2,7 +2,7 @@ import pytest
 from pyspark.sql import functions as F
 from spatial_layout.functions.model import Box, Decomposition, LodSpec, PartitionFactor
 from spatial_layout.operators import adaptive, baselines, exchange, grid, metadata, reader, writer
-from spatial_layout.plans import QUERIES, held, writing
+from spatial_layout.plans import QUERIES, held, workloads, writing
 from spatial_layout.sources import particles
 from spatial_layout.sources.layout_source import register
 
@@ -156,3 +156,10 @@ def test_unpublished_layout_is_refused(spark, sf, tmp_path):
     particles.particles_orders(spark, sf).write.parquet(f"{path}/data")
     with pytest.raises(AnalysisException):
         reader.Layout(spark, path)
+
+
+def test_timed_workloads_leave_nothing_out(spark, sf, monkeypatch):
+    monkeypatch.setattr(workloads.cost, "timed", lambda spark, name, config, *_: spark.createDataFrame([(name, config)], "workload string, config string"))
+    assert {c for w, c in map(tuple, QUERIES["q_run_metrics"](spark, sf).collect()) if w == "layout"} == {f"{p} load {k} ranks {n}" for p in workloads.FACTORS for k in (1, 2) for n in (64, 512, 4096)}
+    assert {r.config for r in QUERIES["q_breakdown_time"](spark, sf).collect()} == {str(p) for p in workloads.FACTORS}
+    assert {r.config for r in QUERIES["q_read_scaling_time"](spark, sf).collect()} == {"1", "2", "4", "8", "16", "64"}
