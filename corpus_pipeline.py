@@ -20,12 +20,14 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, that with the smallest id, of each group linked by 5-word shingles at 0.8."""
-    part = similarity_components(docs, k=5, percent=80)
-    keep = part.where("component_id = doc_id").select("doc_id").distinct()
-    kept = docs.join(keep, "doc_id", "left_semi").select(docs.columns)
-    # rows that repeat an id are one document; rows without an id have no group and stay
-    return kept.dropDuplicates(["doc_id"]).union(docs.where(F.col("doc_id").isNull()))
+    """One row, that with the smallest id, of each group linked by 5-word shingles at 0.8."""
+    # an id can stand for several texts, so groups are decided by row; rows equal in id and text are one
+    rows = docs.withColumn("row_", F.when(F.col("doc_id").isNotNull(), F.xxhash64("doc_id", "text")))
+    part = similarity_components(rows.select(F.col("row_").alias("doc_id"), "text"), k=5, percent=80)
+    part = part.where("doc_id is not null").select(F.col("doc_id").alias("row_"), F.col("component_id").alias("part_")).distinct()
+    best = part.join(rows.select("row_", "doc_id"), "row_").groupBy("part_").agg(F.min(F.struct("doc_id", "row_")).alias("best"))
+    kept = rows.join(best.select("best.row_"), "row_", "left_semi").dropDuplicates(["row_"]).select(docs.columns)
+    return kept.union(docs.where(F.col("doc_id").isNull()))  # rows without an id have no group and stay
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

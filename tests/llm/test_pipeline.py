@@ -55,3 +55,11 @@ def test_sql_twins(spark, sf, tmp_path, name):
     columns = ", ".join(sorted(df.columns))
     ours, theirs = f"SELECT {columns} FROM '{tmp_path}/out/*.parquet'", f"SELECT {columns} FROM ({ORACLE_SQL[name]})"
     assert c.sql(f"({ours}) EXCEPT ALL ({theirs})").fetchall() == [] and c.sql(f"({theirs}) EXCEPT ALL ({ours})").fetchall() == []
+
+
+def test_texts_that_share_an_id_are_decided_by_row(spark):
+    long = " ".join(f"word{i}" for i in range(200))
+    other, c, d = (" ".join(f"{x}{i}" for i in range(50)) for x in ("other", "left", "right"))
+    docs = [(3, long), (5, long + " more"), (5, other), (5, other), (7, c), (7, d), (None, long)]
+    got = corpus_pipeline.near_duplicates(spark, spark.createDataFrame(docs, "doc_id long, text string"), "")
+    assert sorted(map(tuple, got.collect()), key=str) == sorted([(3, long), (5, other), (7, c), (7, d), (None, long)], key=str)
