@@ -8,7 +8,7 @@ import math
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.expressions import AXES, in_box, meets
+from ..functions.expressions import AXES, cell_index, in_box, meets
 from ..functions.model import Box, Domain, LodSpec, level_bounds, split_domain
 from . import lod
 
@@ -51,15 +51,35 @@ def boxes_table(spark: SparkSession, boxes: list[Box]) -> DataFrame:
 
 
 def files_for_boxes(index: DataFrame, boxes: DataFrame) -> DataFrame:
-    """(reader_id, agg_id, the reader's box): boxes are a stated query set, broadcast against the index."""
+    """(reader_id, agg_id, the reader's box): boxes and files meet by x slabs, in the slab where their overlap begins."""
+    lo, hi, n = index.agg(F.min("lo_x"), F.max("hi_x"), F.count("*")).first()
+    slabs = max(1, math.isqrt(n))
+    at = lambda c: cell_index(F.col(c), lo or 0.0, hi or 0.0, slabs)
+    files = index.withColumn("slab", F.explode(F.sequence(at("lo_x"), at("hi_x"))))
+    boxes = boxes.where("qlo_x <= qhi_x").withColumn("slab", F.explode(F.sequence(at("qlo_x"), at("qhi_x"))))
     test = " and ".join(f"lo_{a} <= qhi_{a} and hi_{a} >= qlo_{a}" for a in AXES)
-    return index.join(F.broadcast(boxes), F.expr(test)).select("reader_id", "agg_id", *(f"{e}_{a}" for a in AXES for e in ("qlo", "qhi")))
+    met = files.join(boxes, "slab").where(test).where(F.col("slab") == F.greatest(at("lo_x"), at("qlo_x")))
+    return met.select("reader_id", "agg_id", *(f"{e}_{a}" for a in AXES for e in ("qlo", "qhi")))
 
 
-def read_boxes(layout: Layout, boxes: DataFrame) -> DataFrame:
-    """Each reader's particles: files by their boxes, an equi join on the partition, then the exact test."""
+def read_boxes(layout: Layout, boxes: DataFrame, named: int = NAMED) -> DataFrame:
+    """Each reader's particles, from the files that meet a box: particles aren't exchanged.
+
+    Up to `named` pairs of file and reader go to the planner as a partition filter and to all tasks
+    as a table (under 100 bytes a pair); beyond, the index is joined with dynamic pruning.
+    """
     exact = " and ".join(f"{a} between qlo_{a} and qhi_{a}" for a in AXES)
-    return layout.data.join(files_for_boxes(layout.index, boxes), "agg_id").where(exact)
+    pairs = files_for_boxes(layout.index, boxes)
+    few = pairs.limit(named + 1).collect()
+    if len(few) > named:
+        return layout.data.join(pairs, "agg_id").where(exact)
+    spark = layout.data.sparkSession
+    files = sorted({r.agg_id for r in few})
+    data = layout.data.where(F.col("agg_id").isin(files) if files else F.lit(False))
+    for a in AXES:  # the box around all boxes, for the statistics of row groups
+        if few:
+            data = data.where(F.col(a).between(min(r[f"qlo_{a}"] for r in few), max(r[f"qhi_{a}"] for r in few)))
+    return data.join(F.broadcast(spark.createDataFrame(few, pairs.schema)), "agg_id").where(exact)
 
 
 def read_halo(layout: Layout, spark: SparkSession, boxes: list[Box], h: tuple[float, float, float]) -> DataFrame:

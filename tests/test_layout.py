@@ -1,3 +1,5 @@
+import re
+
 import pytest
 from pyspark.sql import functions as F
 from spatial_layout.functions.model import Box, Decomposition, LodSpec, PartitionFactor
@@ -41,6 +43,23 @@ def test_joined_index_reads_the_same(laid):
     assert named.count() == joined.count()
 
 
+def test_batch_of_boxes_opens_only_files_that_meet_one(spark, laid):
+    boxes = reader.boxes_table(spark, [held.BOX, held.BOX2])
+    df = reader.read_boxes(laid, boxes)
+    want = {r[0] for b in (held.BOX, held.BOX2) for r in reader.files_for_box(laid.index, b).collect()}
+    text = plan(df)
+    listed = text.split("PartitionFilters")[1].split("\n")[0]
+    assert {int(x) for x in re.findall(r"\b\d+\b", re.sub(r"#\d+", "", listed.split("IN", 1)[1]))} == want and len(want) < 64, listed
+    assert text.count("Exchange") == text.count("BroadcastExchange")  # particles stay where they are
+    joined = reader.read_boxes(laid, boxes, named=1)
+    assert df.select("reader_id", "particle_key").exceptAll(joined.select("reader_id", "particle_key")).count() == 0 and df.count() == joined.count()
+
+
+def test_batch_of_boxes_without_rows(spark, laid):
+    away = Box((-9.0, -9.0, -9.0), (-8.0, -8.0, -8.0))
+    assert reader.read_boxes(laid, reader.boxes_table(spark, [away])).count() == 0
+
+
 def test_prefix_bound_is_pushed(laid):
     text = plan(laid.data.where("lod_pos < 10"))
     assert "LessThan(lod_pos,10)" in text
