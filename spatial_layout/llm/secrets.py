@@ -1,15 +1,19 @@
 """Secret scan by grammar inference: probabilistic automata over credential formats.
 
 Base: patterns of three kinds. The method learns, from at most SAMPLE credentials that the base
-labels (in hash order, distinct), a prefix tree of character classes for each kind, and merges
+labels (in hash order, distinct, of SYMBOLS symbols at most), a prefix tree for each kind and merges
 states whose next-symbol and ending frequencies agree within a Hoeffding bound, recursively, into a
-deterministic probabilistic automaton. All other long tokens of every whole text are scored by the
-log-likelihood per symbol under the best automaton less that under the automaton of ordinary
-tokens; those above the cut that keeps nearly all credentials and hardly any ordinary token are
-added as spans of the best kind.
+deterministic probabilistic automaton. Symbols are the classes of runs of letters and digits, the
+separators themselves, and the characters of prefixes that many credentials of a kind share.
+
+All other tokens of LEAST characters or more, and what base spans leave of a token, are scored: a
+token is added as a span of the kind whose format it has, that is, whose automaton finds it as
+likely for each symbol as all but a twentieth of the labelled credentials set aside from the fit,
+if that automaton finds it ODDS times as likely as the automaton of ordinary tokens does.
 
 Defined cases: null text is empty and has no spans; without labelled credentials no spans are added;
-a null doc_id is kept; repeated rows return as often as they come; other columns are ignored.
+a null doc_id is kept; repeated rows return as often as they come; texts and tokens of any length
+are scored whole; of kinds that fit a token equally the first in name stands; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -33,7 +37,17 @@ ASSIGN = re.compile(r"""(?:password|passwd|secret|token|api_?key)["']?\x20*[:=]\
 WORDS = ("password", "passwd", "secret", "token", "api")
 ACCESS = re.compile(r"AKIA[A-Z0-9]{14,}")
 HEX = re.compile(r"[0-9a-f]{16,}")
-TOKEN = re.compile(r"[A-Za-z0-9+/_.=-]{16,}")
+#: Characters of a candidate, at least: the least that a base credential has.
+LEAST = 12
+TOKEN = re.compile(r"[A-Za-z0-9+/_.-]{12,}={0,2}")
+RUN = re.compile(r"[A-Za-z0-9]+|[^A-Za-z0-9]")
+#: Symbols of a run that stand for one character each; further ones stand for doublings of its length.
+PLAIN = 64
+#: Symbols of a learnt string, at most; longer ones aren't part of the sample.
+SYMBOLS = 1024
+#: Share of a kind's credentials that must begin alike for the characters of the prefix to be symbols.
+SHARED = 0.2
+ODDS = math.log(20)
 
 
 def base_matches(text: str) -> list[tuple[Span, tuple[int, int]]]:
@@ -47,15 +61,52 @@ def base_matches(text: str) -> list[tuple[Span, tuple[int, int]]]:
     return out + [(("hex", *m.span()), m.span()) for m in HEX.finditer(text)]
 
 
-def symbols(s: str) -> str:
-    """Character classes: d digit, h a-f, l other lower case, U upper case, others themselves."""
-    return "".join("d" if "0" <= c <= "9" else "h" if "a" <= c <= "f" else "l" if "a" <= c <= "z" else "U" if "A" <= c <= "Z" else c for c in s)
+def run_class(run: str) -> str:
+    """d digits, a lower-case, A upper-case, w mixed letters; with digits h lower-case hexadecimal, l, U, m."""
+    lower, upper, digit = (any(t(c) for c in run) for t in (str.islower, str.isupper, str.isdigit))
+    if not digit:
+        return "w" if lower and upper else "a" if lower else "A"
+    if lower and upper:
+        return "m"
+    if upper:
+        return "U"
+    return "d" if not lower else "h" if not set(run) - set("0123456789abcdef") else "l"
+
+
+def symbols(s: str, prefixes: tuple[str, ...] = ()) -> str:
+    """A token as symbols: a known prefix as it is, then run classes and separators."""
+    lead = next((p for p in prefixes if s.startswith(p)), "")
+    out = ["".join("^" + c for c in lead)]
+    for m in RUN.finditer(s, len(lead)):
+        if m[0].isalnum():
+            n = len(m[0])
+            out.append(run_class(m[0]) * (n if n <= PLAIN else PLAIN + (n // PLAIN).bit_length()))
+        else:
+            out.append(m[0])
+    return "".join(out)
+
+
+def shared_prefixes(strings: list[str]) -> tuple[str, ...]:
+    """Longest prefixes of two characters or more that a share of the strings begins with."""
+    many, out = max(5, SHARED * len(strings)), []
+    todo = [""]
+    while todo:
+        p = todo.pop()
+        after: dict[str, int] = {}
+        for s in strings:
+            if s.startswith(p) and len(s) > len(p):
+                after[s[len(p)]] = after.get(s[len(p)], 0) + 1
+        longer = [p + c for c, n in after.items() if n >= many]
+        todo += longer
+        if not longer and len(p) >= 2:
+            out.append(p)
+    return tuple(sorted(out, key=lambda p: (-len(p), p)))
 
 
 class Automaton:
     """Deterministic probabilistic automaton from sample strings by state merging."""
 
-    def __init__(self, strings: list[str], alpha: float = 0.05, least: int = 8):
+    def __init__(self, strings: list[str], alpha: float = 0.05):
         self.next: list[dict[str, int]] = [{}]
         self.seen: list[dict[str, int]] = [{}]  # how often each symbol left a state
         self.ends = [0]
@@ -71,7 +122,7 @@ class Automaton:
                 q = self.next[q][c]
             self.ends[q] += 1
         self.bound = math.sqrt(0.5 * math.log(2 / alpha))
-        self.merge(least)
+        self.merge()
         self.alphabet = len({c for s in strings for c in s}) + 1
 
     def total(self, q: int) -> int:
@@ -99,9 +150,9 @@ class Automaton:
                     todo.append((self.next[a][c], self.next[b][c]))
         return True
 
-    def fold(self, red: int, blue: int) -> None:
-        """Add the tree below blue to red."""
-        todo = [(red, blue)]
+    def fold(self, red: int, blue: int) -> list[int]:
+        """Add the tree below blue to red; returns the states that got a new transition."""
+        todo, grown = [(red, blue)], []
         while todo:
             a, b = todo.pop()
             self.ends[a] += self.ends[b]
@@ -111,83 +162,108 @@ class Automaton:
                     todo.append((self.next[a][c], self.next[b][c]))
                 else:
                     self.next[a][c] = self.next[b][c]
-
-    def merge(self, least: int) -> None:
-        red = [0]
-        blue = deque((0, c) for c in sorted(self.next[0]))
-        while blue:
-            p, c = blue.popleft()
-            q = self.next[p].get(c)
-            if q is None or q in red:
+                    grown.append(a)
+        return grown
+
+    def merge(self) -> None:
+        """Settle the transitions of settled (red) states in turn: a target joins the first red state it agrees with, or is red itself."""
+        red, place = [0], {0: 0}
+        open_ = deque((0, c) for c in sorted(self.next[0]))
+        while open_:
+            p, c = open_.popleft()
+            q = self.next[p][c]
+            if q in place:
                 continue
-            # states seen too rarely to tell go to the first that agrees, as the bound is wide there
             into = next((r for r in red if self.alike(r, q)), None)
-            if into is None and self.total(q) < least:
-                into = red[-1]
             if into is None:
+                place[q] = len(red)
                 red.append(q)
-                blue.extend((q, s) for s in sorted(self.next[q]))
+                open_.extend((q, s) for s in sorted(self.next[q]))
             else:
                 self.next[p][c] = into
-                self.fold(into, q)
-                blue.extend((into, s) for s in sorted(self.next[into]) if self.next[into][s] not in red)
-        keep = {q: i for i, q in enumerate(red)}
-        self.next = [{c: keep.get(t, 0) for c, t in self.next[q].items()} for q in red]
+                # a red state that took over a branch has a transition to settle
+                for r in dict.fromkeys(self.fold(into, q)):
+                    if r in place:
+                        open_.extend((r, s) for s in sorted(self.next[r]) if self.next[r][s] not in place)
+        self.next = [{c: place[t] for c, t in self.next[q].items()} for q in red]
         self.seen, self.ends = [self.seen[q] for q in red], [self.ends[q] for q in red]
 
     def likelihood(self, s: str) -> float:
-        """Natural log-likelihood of s for each of its symbols, ending included, smoothed."""
+        """Natural log-likelihood of s, ending included, smoothed."""
         q, out, k = 0, 0.0, self.alphabet + 8
         for c in s:
             n = self.ends[q] + sum(self.seen[q].values())
             out += math.log((self.seen[q].get(c, 0) + 0.1) / (n + 0.1 * k))
             q = self.next[q].get(c, 0)
         n = self.ends[q] + sum(self.seen[q].values())
-        return (out + math.log((self.ends[q] + 0.1) / (n + 0.1 * k))) / (len(s) + 1)
+        return out + math.log((self.ends[q] + 0.1) / (n + 0.1 * k))
 
 
 class Grammar:
-    """Automata of the credential kinds and of ordinary tokens, and the cut of their score."""
+    """Automata of the credential kinds and of ordinary tokens, and what a kind's credentials reach at least."""
 
     def __init__(self, labelled: dict[str, list[str]], ordinary: list[str]):
-        plain = [symbols(s) for s in ordinary]
-        self.kinds = {k: Automaton([symbols(s) for s in v]) for k, v in labelled.items() if len(v) >= 5}
-        self.plain = Automaton(plain) if plain else None
-        self.cut = math.inf
-        if self.kinds:
-            good = sorted(self.score(s)[0] for v in labelled.values() for s in v)
-            bad = sorted(self.score(s)[0] for s in ordinary)
-            low = good[len(good) // 20]
-            self.cut = max(low, bad[-1 - len(bad) // 1000] + 1e-9 if bad else low, 0.0)
-
-    def score(self, token: str) -> tuple[float, str]:
-        s = symbols(token)
-        of = max((a.likelihood(s), k) for k, a in self.kinds.items())
-        return of[0] - (self.plain.likelihood(s) if self.plain else -3.0), of[1]
+        labelled = {k: v for k, v in sorted(labelled.items()) if len(v) >= 5}
+        self.prefixes = {k: shared_prefixes(v) for k, v in labelled.items()}
+        self.kinds, self.least = {}, {}
+        for k, v in labelled.items():
+            read = [symbols(s, self.prefixes[k]) for s in v]
+            aside = read[4::5]
+            a = self.kinds[k] = Automaton([s for i, s in enumerate(read) if i % 5 != 4])
+            each = sorted(a.likelihood(s) / (len(s) + 1) for s in aside)
+            self.least[k] = each[len(each) // 20]
+        self.plain = Automaton([symbols(s) for s in ordinary])
+        self.known: dict[str, str] = {}
+
+    def kind(self, token: str) -> str:
+        """The kind whose format a token has, or an empty string."""
+        if token in self.known:
+            return self.known[token]
+        usual, best = self.plain.likelihood(symbols(token)), (ODDS, "")
+        for k, a in self.kinds.items():
+            s = symbols(token, self.prefixes[k])
+            value = a.likelihood(s)
+            if value / (len(s) + 1) >= self.least[k] and value - usual > best[0]:
+                best = value - usual, k
+        if len(token) <= 64:
+            if len(self.known) > 200_000:
+                self.known.clear()
+            self.known[token] = best[1]
+        return best[1]
 
     def added(self, text: str, base: list[Span]) -> list[Span]:
         if not self.kinds:
             return []
-        taken, out, i = sorted((a, b) for _, a, b in base), [], 0
-        for m in TOKEN.finditer(text):
-            a, b = m.span()
-            while i < len(taken) and taken[i][1] <= a:
-                i += 1
-            if i < len(taken) and taken[i][0] < b or not likely(m[0]):
-                continue
-            value, kind = self.score(m[0])
-            if value >= self.cut:
-                out.append((kind, a, b))
-        return out
-
-
-def likely(token: str) -> bool:
-    """Whether a token has both digits and letters: others are never credentials of these formats."""
-    return any("0" <= c <= "9" for c in token) and any(c.isalpha() for c in token)
+        return [(k, a, b) for a, b in candidates(text, base) if (k := self.kind(text[a:b]))]
+
+
+def candidates(text: str, base: list[Span]) -> list[tuple[int, int]]:
+    """Tokens of LEAST characters or more outside base spans; full stops at their ends don't belong to them."""
+    taken, out, i = sorted((a, b) for _, a, b in base), [], 0
+    for m in TOKEN.finditer(text):
+        at, end = m.span()
+        while i < len(taken) and taken[i][1] <= at:
+            i += 1
+        parts, j = [], i
+        while j < len(taken) and taken[j][0] < end:
+            parts.append((at, taken[j][0]))
+            at, j = max(at, taken[j][1]), j + 1
+        for a, b in [*parts, (at, end)]:
+            while a < b and text[b - 1] == ".":
+                b -= 1
+            while a < b and text[a] == ".":
+                a += 1
+            if b - a >= LEAST:
+                out.append((a, b))
+    return out
 
 
 def fit(docs: DataFrame) -> Grammar:
-    """A grammar from labelled credentials and ordinary tokens of the corpus, a bounded sample of each kind."""
+    """A grammar from labelled credentials and ordinary tokens of the corpus, a bounded sample of each kind.
+
+    The sample is bounded in number (SAMPLE a kind, ORDINARY) and in symbols (SYMBOLS a string); strings
+    beyond are left out of the fit, not cut, and are scored like all others.
+    """
     text = docs.select(F.col("text").cast("string").alias("text"))
 
     def labelled(batches):
@@ -195,12 +271,11 @@ def fit(docs: DataFrame) -> Grammar:
             out = set()
             for text in batch.column(0).to_pylist():
                 base = base_matches(text or "")
-                out |= {(s[0], text[a:b][:400]) for s, (a, b) in base}
-                taken = sorted(s[1:] for s, _ in base)
+                found = [(s[0], text[a:b]) for s, (a, b) in base]
                 # an ordinary token in 64 by hash, the same ones at every place
-                for m in TOKEN.finditer(text or ""):
-                    if not any(a < m.end() and m.start() < b for a, b in taken) and xxhash.xxh3_64_intdigest(m[0]) % 64 == 0:
-                        out.add(("", m[0][:400]))
+                tokens = (text[a:b] for a, b in candidates(text or "", [s for s, _ in base]))
+                found += [("", t) for t in tokens if xxhash.xxh3_64_intdigest(t) % 64 == 0]
+                out |= {(k, t) for k, t in found if len(t) <= SYMBOLS or len(symbols(t)) <= SYMBOLS}
             kind, token = zip(*sorted(out), strict=True) if out else ((), ())
             yield pa.RecordBatch.from_arrays([pa.array(kind, pa.string()), pa.array(token, pa.string())], ["kind", "token"])
 
