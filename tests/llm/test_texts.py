@@ -33,8 +33,8 @@ def test_pii_base_equals_plain_patterns():
 
 
 def test_pii_long_runs_take_linear_time():
-    for t in ("a" * 300_000, "1" * 4000, "1." * 20_000, "+1" * 100_000, "a@" * 100_000):
-        pii.base_spans(t)
+    for t in ("a" * 300_000, "1" * 4000, "1." * 20_000, "+1" * 100_000, "a@" * 100_000, " at dot " + "a" * 300_000, "1 " * 20_000, "(" * 50_000 + "1 at 2 dot"):
+        pii.candidates(t, pii.base_spans(t))
 
 
 def test_luhn():
@@ -49,6 +49,78 @@ def test_skip_chain_adds_repeats_only(documents):
     assert found == {"+1 (212) 555-0007", "ann.7@mail.example.com", "1 (212) 555-0007", "ann.7"}
 
 
+def test_beliefs_equal_enumeration():
+    """Marginals over all labellings of small fields: equal on trees, near them on loops."""
+    from itertools import product
+
+    r = np.random.default_rng(7)
+    n = pii.LABELS
+    field = pii.Field(np.zeros((0, pii.WIDTH + 2 * n)), np.zeros(0, int), np.zeros(0))
+    for nodes, skips, chain, slack in ((1, [], [], 1e-9), (4, [(0, 2)], [(0, 1), (2, 3)], 1e-5), (5, [(0, 4), (1, 4), (2, 4)], [(2, 3)], 1e-5), (4, [(0, 2), (1, 3)], [(0, 1), (1, 2), (2, 3)], 0.05)):
+        for name in ("skip", "chain"):
+            half = r.normal(0, 0.5, (n, n))
+            setattr(field, name, np.exp((half + half.T) / 2 + 0.5 * np.eye(n)))
+        local = np.exp(r.normal(0, 1, (nodes, n)))
+        want = np.zeros((nodes, n))
+        for y in product(range(n), repeat=nodes):
+            weight = np.prod([local[i, y[i]] for i in range(nodes)]) * np.prod([field.skip[y[i], y[j]] for i, j in skips]) * np.prod([field.chain[y[i], y[j]] for i, j in chain])
+            want[range(nodes), y] += weight
+        want /= want.sum(1, keepdims=True)
+        assert abs(field.beliefs(local, skips, chain) - want).max() < slack
+
+
+def test_pseudo_likelihood_finds_couplings():
+    """Labels that follow their neighbour get a coupling that says so; independent ones don't."""
+    r = np.random.default_rng(8)
+    rows_, y = [], []
+    for _ in range(4000):
+        near, far = r.integers(0, 3), r.integers(0, 3)
+        x = np.zeros(pii.WIDTH + 2 * pii.LABELS)
+        x[0] = x[pii.WIDTH + far] = x[pii.WIDTH + pii.LABELS + near] = 1
+        rows_.append(x)
+        y.append(near if r.random() < 0.9 else r.integers(0, 3))
+    field = pii.Field(np.array(rows_), np.array(y), np.ones(4000))
+    skip, chain = np.log(field.skip), np.log(field.chain)
+    assert all(skip[i, i] > skip[i, j] + 2 for i in range(3) for j in range(3) if i != j)
+    assert np.ptp(chain[:3, :3]) < 0.4  # alike for all labels that occur
+
+
+def test_field_finds_mentions_beyond_the_patterns(documents):
+    """Precision and recall of added spans on planted mentions, in documents with and without base spans."""
+    r = random.Random(9)
+    number = lambda n: "".join(r.choice("0123456789") for _ in range(n))
+
+    def card():
+        s = "4" + number(14)
+        return next(s + c for c in "0123456789" if pii.luhn(s + c))
+
+    words = lambda n: " ".join(r.choice(["at", "the", "river", "total", "of", "dot", "sum"]) for _ in range(n))
+    base = [lambda: f"+1 ({number(3)}) {number(3)}-{number(4)}", card, lambda: f"u{number(4)}@mail.example.com", lambda: ".".join(str(r.randrange(256)) for _ in range(4))]
+    ordinary = [lambda: number(8), lambda: f"{number(4)}-{number(2)}-{number(2)}", lambda: next(s for s in iter(lambda: number(16), 0) if not pii.luhn(s))]
+    other = [lambda: f"({number(3)}) {number(3)}-{number(4)}", lambda: (lambda s: f"{s[:4]}.{s[4:8]}.{s[8:12]}.{s[12:]}")(card()), lambda: f"u{number(4)} (at) mail.example.com", lambda: f"u{number(4)} at mail dot example dot com"]
+    pairs, hidden = [], {}
+    for i in range(400):
+        parts = [words(20), r.choice(ordinary)(), words(12), r.choice(ordinary)(), words(12)]
+        if i % 2:
+            parts += [r.choice(base)(), words(20)]
+        if i % 5 == 0:
+            hidden[i] = r.choice(other)()
+            parts += [hidden[i], words(5)]
+        pairs.append((i, " ".join(parts)))
+    added = {}
+    for doc, *_, spans in rows(pii.personal_data(documents(pairs))):
+        text = pairs[doc][1]
+        was = {f"{k}:{a}:{b}" for k, a, b in pii.base_spans(text)}
+        added[doc] = [text[int(a) : int(b)] for k, a, b in (s.split(":") for s in spans.split(",") if s and s not in was)]
+    right = sum(hidden[i] in added[i] for i in hidden)
+    assert right >= 0.9 * len(hidden) and right >= 0.95 * sum(map(len, added.values()))
+
+
+def test_numbers_side_by_side_are_candidates():
+    text = "see 2353820953013749 4550997810720808 there"
+    assert pii.base_spans(text) == [] and [text[a:b] for a, b in pii.candidates(text, [])] == ["2353820953013749", "4550997810720808"]
+
+
 def test_pii_awkward(documents, awkward):
     got = rows(pii.personal_data(documents(awkward)))
     assert len(got) == len(awkward) and all(r[1:5] == (0, 0, 0, 0) and r[6] == "" and r[5] == hashlib.sha256(b"").hexdigest() for r in got)
