@@ -9,6 +9,7 @@ from collections.abc import Callable
 from contextlib import contextmanager
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
@@ -52,7 +53,58 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     with small_batches(df.sparkSession):
         df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.stage_path = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete stage tables from cut() that nothing reads any more."""
+    for t in tables:
+        path = t.sparkSession._jvm.org.apache.hadoop.fs.Path(t.stage_path)
+        path.getFileSystem(t.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
+
+
+#: Bits of a membership filter for each key, and at most; a full filter lets all keys pass.
+FILTER_BITS, FILTER_MOST = 16, 1 << 28
+#: Bits of a filter that one task makes.
+FILTER_PART = 1 << 20
+
+
+def membership(keys: DataFrame) -> Callable:
+    """A filter of the distinct longs of a one-column table: tasks call the result to get f(array) -> mask.
+
+    No key of the table is missed, few others pass. The filter's size follows the number of keys up to
+    FILTER_MOST bits (32 MB), so what is broadcast is bounded; its parts are made in tasks.
+    """
+    spark, name = keys.sparkSession, keys.columns[0]
+    bits = FILTER_PART
+    while bits < min(FILTER_MOST, FILTER_BITS * keys.count()):
+        bits *= 2
+
+    def parts(part: pa.Table) -> pa.Table:
+        at = part.column("at").to_numpy() % FILTER_PART
+        mask = np.zeros(FILTER_PART, bool)
+        mask[at] = True
+        return pa.table({"part": pa.array([int(part.column("at")[0].as_py()) // FILTER_PART], pa.int64()), "mask": pa.array([np.packbits(mask).tobytes()], pa.binary())})
+
+    at = F.pmod(F.col(name), F.lit(bits))
+    got = keys.select(at.alias("at")).distinct().groupBy(F.floor(F.col("at") / FILTER_PART)).applyInArrow(parts, "part long, mask binary").collect()
+    table = np.zeros(bits // 8, np.uint8)
+    for r in got:
+        table[r.part * FILTER_PART // 8 : (r.part + 1) * FILTER_PART // 8] = np.frombuffer(r.mask, np.uint8)
+    held = handed_out(spark, table)
+
+    def passing():
+        bytes_ = held()
+
+        def test(key: np.ndarray) -> np.ndarray:
+            at = key & (bits - 1)
+            return (bytes_[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1 > 0
+
+        return test
+
+    return passing
 
 
 def handed_out(spark: SparkSession, value) -> Callable:
@@ -76,7 +128,8 @@ def connected_components(edges: DataFrame) -> DataFrame:
         up = both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         low = up.groupBy("u").agg(F.min("v").alias("m"))
         down = up.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        link = cut(low.select("u", F.col("m").alias("v")).union(down).distinct(), "links")
+        before, link = link, cut(low.select("u", F.col("m").alias("v")).union(down).distinct(), "links")
+        discard(before)
         now = link.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == seen:
             break

@@ -28,10 +28,10 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import connected_components, cut, mixed, shingle_sets, sliced
+from .common import connected_components, cut, discard, membership, mixed, shingle_sets, sliced
 
 #: Shares of all documents from which on a token is of class 2, 3, ...
 FREQUENT = (1 / 1000,)
@@ -181,6 +181,7 @@ def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> Dat
     """doc_id, n_shingles, component_id: documents linked by Jaccard similarity of k-word shingles of percent / 100 or more."""
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    keyed = docs.select("text", F.xxhash64("text").alias("key")).where("text is not null")
     first = cut(sets_and_counts(docs, k), "sets")
     rows = first.where("n is not null").select("doc_id", "n", "sid")
     count = rows.count()
@@ -190,40 +191,31 @@ def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> Dat
         seen, (token, level) = set(), frequent.value
         for batch in sliced(batches):
             out = []
-            for s in shingle_sets(batch.column(0).to_pylist(), k):
+            for s, key in zip(shingle_sets(batch.column(0).to_pylist(), k), batch.column(1).to_pylist(), strict=True):
                 if len(s) and (sid := set_id(s)) not in seen:
                     if len(seen) > 200_000:
                         seen.clear()
                     seen.add(sid)
-                    out.append((sid, len(s), bitmap(s), signatures(s, token, level, percent).view(np.int64)))
-            sid, n, bits, sigs = zip(*out, strict=True) if out else ((), (), (), ())
-            yield pa.RecordBatch.from_arrays([pa.array(sid, pa.int64()), pa.array(n, pa.int64()), pa.array(bits, pa.binary()), pa.array(list(sigs), pa.list_(pa.int64()))], ["sid", "n", "bits", "sigs"])
-
-    sets = docs.select("text").mapInArrow(indexed, "sid long, n long, bits binary, sigs array<long>")
-    sets = cut(sets.groupBy("sid").agg(*(F.first(c).alias(c) for c in ("n", "bits", "sigs"))), "indexed")
-    entry = sets.select("sid", F.explode("sigs").alias("sig"))
-    bucket = entry.groupBy("sig").agg(F.min("sid").alias("low"), F.max("sid").alias("high")).where("low < high")
-    entry = cut(entry.join(bucket, "sig"), "buckets")
-    size = sets.select("sid", "n", "bits")
+                    out.append((sid, len(s), bitmap(s), key, signatures(s, token, level, percent).view(np.int64)))
+            sid, n, bits, key, sigs = zip(*out, strict=True) if out else ((), (), (), (), ())
+            yield pa.RecordBatch.from_arrays([pa.array(sid, pa.int64()), pa.array(n, pa.int64()), pa.array(bits, pa.binary()), pa.array(key, pa.int64()), pa.array(list(sigs), pa.list_(pa.int64()))], ["sid", "n", "bits", "key", "sigs"])
+
+    # equal sets of one task are one row here; those of several tasks meet in sets and in their buckets
+    made = cut(keyed.mapInArrow(indexed, "sid long, n long, bits binary, key long, sigs array<long>"), "indexed")
+    sets = cut(made.select("sid", "n", "bits", "key").dropDuplicates(["sid"]), "distinct")
+    # one exchange: a bucket's smallest and largest member are found where its members meet
+    own = Window.partitionBy("sig")
+    entry = made.select("sid", "n", F.explode("sigs").alias("sig"))
+    entry = entry.withColumns({"low": F.min(F.struct("sid", "n")).over(own), "high": F.max(F.struct("sid", "n")).over(own)}).where("low.sid < high.sid")
+    entry = cut(entry.dropDuplicates(["sig", "sid"]), "buckets")
+    discard(made)
+    size = sets.select("sid", "n", "bits", "key")
 
     def bounded(batches):
         for batch in sliced(batches):
-            c = {name: batch.column(name).to_pylist() for name in ("a", "b", "n", "bits", "m", "bits_b")}
+            c = {name: batch.column(name).to_pylist() for name in ("n", "bits", "m", "bits_b")}
             keep = [may_link(*x, percent) for x in zip(c["n"], c["bits"], c["m"], c["bits_b"], strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
-
-    def compressed(batches):
-        seen = set()
-        for batch in sliced(batches):
-            out, texts = [], batch.column(0).to_pylist()
-            for text, s in zip(texts, shingle_sets(texts, k), strict=True):
-                if len(s) and (sid := set_id(s)) not in seen:
-                    if len(seen) > 200_000:
-                        seen.clear()
-                    seen.add(sid)
-                    out.append((sid, zlib.compress(text.encode("utf-8", "surrogatepass"), 3)))
-            sid, body = zip(*out, strict=True) if out else ((), ())
-            yield pa.RecordBatch.from_arrays([pa.array(sid, pa.int64()), pa.array(body, pa.binary())], ["sid", "body"])
+            yield batch.select(["a", "b", "key_a", "key_b"]).filter(pa.array(keep, pa.bool_()))
 
     def verified(batches):
         read = lambda bodies: shingle_sets([zlib.decompress(z).decode("utf-8", "surrogatepass") for z in bodies], k)
@@ -236,31 +228,53 @@ def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> Dat
 
     def links(pairs: DataFrame) -> DataFrame:
         """Those of the pairs (a, b) that link."""
-        left = size.select(F.col("sid").alias("a"), "n", "bits")
-        right = size.select(F.col("sid").alias("b"), F.col("n").alias("m"), F.col("bits").alias("bits_b"))
-        near = pairs.join(left, "a").join(right, "b").where(100 * F.least("n", "m") >= percent * F.greatest("n", "m"))
-        near = cut(near.select("a", "b", "n", "bits", "m", "bits_b").mapInArrow(bounded, "a long, b long"), "near")
-        some = near.select(F.col("a").alias("sid")).union(near.select(F.col("b").alias("sid"))).distinct()
-        body = docs.select("text").mapInArrow(compressed, "sid long, body binary").join(some, "sid", "left_semi")
-        body = cut(body.dropDuplicates(["sid"]), "bodies")
-        wide = near.join(body.select(F.col("sid").alias("a"), F.col("body").alias("body_a")), "a")
-        wide = wide.hint("merge").join(body.select(F.col("sid").alias("b"), F.col("body").alias("body_b")).hint("merge"), "b")
-        return wide.select("a", "b", "body_a", "body_b").mapInArrow(verified, "a long, b long")
-
-    pairs = entry.where("sid <> low").select(F.col("sid").alias("a"), F.col("low").alias("b")).union(
-        entry.where("sid <> low and sid <> high").select(F.col("sid").alias("a"), F.col("high").alias("b"))
+        left = size.select(F.col("sid").alias("a"), "n", "bits", F.col("key").alias("key_a"))
+        right = size.select(F.col("sid").alias("b"), F.col("n").alias("m"), F.col("bits").alias("bits_b"), F.col("key").alias("key_b"))
+        near = pairs.join(left, "a").join(right, "b").select("a", "b", "n", "bits", "m", "bits_b", "key_a", "key_b")
+        near = cut(near.mapInArrow(bounded, "a long, b long, key_a long, key_b long"), "near")
+        some = near.select(F.col("key_a").alias("key")).union(near.select(F.col("key_b").alias("key"))).distinct()
+        passing = membership(some)
+
+        def compressed(batches):
+            wanted, seen = passing(), set()
+            for batch in sliced(batches):
+                batch = batch.filter(pa.array(wanted(batch.column(1).to_numpy())))
+                out = []
+                for text, key in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                    if key not in seen:
+                        if len(seen) > 200_000:
+                            seen.clear()
+                        seen.add(key)
+                        out.append((key, zlib.compress(text.encode("utf-8", "surrogatepass"), 3)))
+                key, body = zip(*out, strict=True) if out else ((), ())
+                yield pa.RecordBatch.from_arrays([pa.array(key, pa.int64()), pa.array(body, pa.binary())], ["key", "body"])
+
+        # only texts that the filter lets pass move; the join takes out what passed by chance
+        body = keyed.mapInArrow(compressed, "key long, body binary").join(some, "key", "left_semi")
+        body = cut(body.dropDuplicates(["key"]), "bodies")
+        wide = near.join(body.select(F.col("key").alias("key_a"), F.col("body").alias("body_a")), "key_a")
+        wide = wide.hint("merge").join(body.select(F.col("key").alias("key_b"), F.col("body").alias("body_b")).hint("merge"), "key_b")
+        out = cut(wide.select("a", "b", "body_a", "body_b").mapInArrow(verified, "a long, b long"), "links")
+        discard(near, body)
+        return out
+
+    fits = lambda n, m: f"100 * {n} >= {percent} * {m} and 100 * {m} >= {percent} * {n}"
+    pairs = entry.where("sid <> low.sid").where(fits("n", "low.n")).select(F.col("sid").alias("a"), F.col("low.sid").alias("b")).union(
+        entry.where("sid <> low.sid and sid <> high.sid").where(fits("n", "high.n")).select(F.col("sid").alias("a"), F.col("high.sid").alias("b"))
     )
-    found = cut(links(pairs.distinct()), "links")
+    found = links(pairs.distinct())
     part = cut(connected_components(found), "parts")
     # members of one bucket that are still in different components; pairs with low and high are done
-    of = entry.join(part.withColumnRenamed("node", "sid"), "sid", "left").select("sig", "sid", F.coalesce("component", "sid").alias("part"), "low", "high")
+    of = entry.select("sig", "sid", "n", F.col("low.sid").alias("low"), F.col("high.sid").alias("high"))
+    of = of.join(part.withColumnRenamed("node", "sid"), "sid", "left").withColumn("part", F.coalesce("component", "sid")).drop("component")
     mixed_up = of.groupBy("sig").agg(F.min("part").alias("p"), F.max("part").alias("q")).where("p < q").select("sig")
-    of = of.join(mixed_up, "sig", "left_semi").where("sid <> low and sid <> high").join(sets.select("sid", "n"), "sid")
+    of = of.join(mixed_up, "sig", "left_semi").where("sid <> low and sid <> high")
     of = cut(of.select("sig", "low", "sid", "part", "n"), "open")
+    discard(entry)
     many = of.groupBy("sig").agg(F.count("*").alias("members"))
     few = of.join(many.where(F.col("members") <= FEW), "sig")
     x, y = few.alias("x"), few.alias("y")
-    rest = x.join(y, F.expr(f"x.sig = y.sig and x.sid < y.sid and x.part <> y.part and 100 * x.n >= {percent} * y.n and 100 * y.n >= {percent} * x.n"))
+    rest = x.join(y, F.expr("x.sig = y.sig and x.sid < y.sid and x.part <> y.part and " + fits("x.n", "y.n")))
     rest = rest.select(F.col("x.sid").alias("a"), F.col("y.sid").alias("b"))
     # large buckets with one smallest member hold mostly the same sets: they are compared together, once
     big = of.join(many.where(F.col("members") > FEW), "sig").select("low", "sid", "part", "n").distinct()
@@ -277,9 +291,11 @@ def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> Dat
 
     rest = rest.union(big.groupBy("low", "i", "j").applyInArrow(blocked, "a long, b long"))
     rest = cut(rest.distinct(), "rest")
+    discard(of)
     if rest.limit(1).count():
         done = part.select(F.col("node").alias("a"), F.col("component").alias("b"))
         part = cut(connected_components(done.union(links(rest))), "parts")
+    discard(sets, rest, found)
     node = rows.groupBy("sid").agg(F.min("doc_id").alias("first_id")).where("sid is not null")
     node = node.join(part.withColumnRenamed("node", "sid"), "sid", "left").withColumn("part", F.coalesce("component", "sid"))
     lowest = node.groupBy("part").agg(F.min("first_id").alias("component_id"))
