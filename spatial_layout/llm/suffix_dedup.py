@@ -7,9 +7,9 @@ stands in a smaller document; runs whose minimizer occurs with differing content
 of the minimizer as text. A shard puts aside texts none of whose windows has the hash of a window
 of another document, builds its suffix array (suffixes are classed as larger or smaller than their
 successor, the leftmost smaller substrings are sorted and, where names repeat, the string of names
-recursively; all others are induced in linear time, a bucket at a time), then the permuted common
+recursively, whatever its alphabet; all others are induced in linear time), then the permuted common
 prefixes, and groups the windows by common prefixes of W or more. Windows of a group are repeats in
-all but its smallest document.
+all but its smallest document. Names and prefixes are compared by value, not by hash.
 
 Texts and runs travel in packed, compressed arrays. Runs of one task with equal content are
 resolved there, so that a hot passage sends one entry a task. Minimizers with more than HOT
@@ -116,18 +116,51 @@ def induced(t: np.ndarray, small: np.ndarray, leftmost: np.ndarray, size: int) -
     return sa
 
 
+def induced_singly(t: np.ndarray, small: np.ndarray, leftmost: np.ndarray, size: int) -> np.ndarray:
+    """The same order, a suffix at a time: for strings of names, whose buckets hold few suffixes each."""
+    n, value, is_small = len(t), t.tolist(), small.tolist()
+    end = np.cumsum(np.bincount(t, minlength=size))
+    head, foot = [0, *end[:-1].tolist()], end.tolist()
+    sa = [-1] * n
+    at = foot.copy()
+    for i in reversed(leftmost.tolist()):
+        c = value[i]
+        at[c] -= 1
+        sa[at[c]] = i
+    if n and not is_small[n - 1]:
+        c = value[n - 1]
+        sa[head[c]] = n - 1
+        head[c] += 1
+    for k in range(n):
+        i = sa[k] - 1
+        if i >= 0 and not is_small[i]:
+            c = value[i]
+            sa[head[c]] = i
+            head[c] += 1
+    for k in range(n - 1, -1, -1):
+        i = sa[k] - 1
+        if i >= 0 and is_small[i]:
+            c = value[i]
+            foot[c] -= 1
+            sa[foot[c]] = i
+    return np.array(sa, np.int64)
+
+
+#: Suffixes a bucket, on average, from which on they are induced a bucket at a time instead of one by one; the order is the same.
+MANY = 128
+
+
 def suffix_array(t: np.ndarray, size: int) -> np.ndarray:
-    """Suffix array of t (integers below size) by induced sorting."""
+    """Suffix array of t (integers below size) by induced sorting, recursive at any size of the alphabet."""
     n = len(t)
     if n < 2:
         return np.arange(n)
+    order_from = induced if n >= MANY * size else induced_singly
     small = classes(t)
     left = np.flatnonzero(small[1:] & ~small[:-1]) + 1
     if len(left) == 0:
-        return induced(t, small, left, size)
-    if size > 4096:  # names: buckets are about as many as suffixes, so ranks are doubled instead
-        return doubled(t)
-    rough = induced(t, small, left[np.argsort(t[left], kind="stable")], size)
+        return order_from(t, small, left, size)
+    rough = order_from(t, small, left[np.argsort(t[left], kind="stable")], size)
     mark = np.zeros(n, bool)
     mark[left] = True
     order = rough[mark[rough]]
@@ -136,59 +169,43 @@ def suffix_array(t: np.ndarray, size: int) -> np.ndarray:
     length[left] = stop - left
     a, b = order[:-1], order[1:]
     same = length[a] == length[b]
-    up, _ = Powers.upto(n + 1)
-    total, down = np.zeros(n + 1, np.uint64), Powers.upto(n + 1)[1]
-    np.cumsum((t + 1).astype(np.uint64) * up[:n], out=total[1:])
-    value = (total[np.minimum(order + length[order], n)] - total[order]) * down[order]
-    same &= value[:-1] == value[1:]
     same[(a + length[a] >= n) | (b + length[b] >= n)] = False
+    pick = np.flatnonzero(same)
+    if len(pick):  # neighbours of one length are compared symbol by symbol
+        many = length[a[pick]]
+        first = np.cumsum(many) - many
+        step = np.arange(int(many.sum())) - np.repeat(first, many)
+        equal = t[np.repeat(a[pick], many) + step] == t[np.repeat(b[pick], many) + step]
+        same[pick] = np.logical_and.reduceat(equal, first)
     name = np.concatenate(([0], np.cumsum(~same)))
     if name[-1] + 1 == len(left):
-        return induced(t, small, order, size)
+        return order_from(t, small, order, size)
     names = np.zeros(n, np.int64)
     names[order] = name
     inner = suffix_array(names[left], int(name[-1]) + 1)
-    return induced(t, small, left[inner], size)
-
-
-def doubled(t: np.ndarray) -> np.ndarray:
-    """Suffix array by doubling of ranks, for strings over many names."""
-    n, k = len(t), 1
-    _, rank = np.unique(t, return_inverse=True)
-    while True:
-        after = np.zeros(n, np.int64)
-        after[: n - k] = rank[k:] + 1 if k < n else 0
-        key = rank.astype(np.int64) * (n + 2) + after
-        order = np.argsort(key, kind="stable")
-        new = np.empty(n, np.int64)
-        new[order] = np.concatenate(([0], np.cumsum(key[order][1:] != key[order][:-1])))
-        if new[order[-1]] == n - 1 or k >= n:
-            return order
-        rank, k = new, 2 * k
+    return order_from(t, small, left[inner], size)
 
 
 def permuted_common_prefixes(t: np.ndarray, sa: np.ndarray, most: int) -> np.ndarray:
     """For each suffix its common prefix with the suffix before it in order, at most `most`.
 
-    Computed for all positions at once: prefixes double while they agree (a hash decides).
+    Symbols (below 65 536) are compared four at a time for all positions at once, as far as they agree.
     """
     n = len(t)
-    before = np.full(n, n, np.int64)
+    before = np.full(n, -1, np.int64)
     before[sa[1:]] = sa[:-1]
-    up, down = Powers.upto(n + 1)
-    total = np.zeros(n + 1, np.uint64)
-    np.cumsum((t + 1).astype(np.uint64) * up[:n], out=total[1:])
-    i, out, step = np.arange(n), np.zeros(n, np.int64), 1
-    while 2 * step <= most:
-        step *= 2
-    while step:
-        a, b = i + out, before + out
-        ok = (a + step <= n) & (b + step <= n) & (before < n) & (out + step <= most)
-        x, y = a[ok], b[ok]
-        same = (total[x + step] - total[x]) * down[x] == (total[y + step] - total[y]) * down[y]
-        out[np.flatnonzero(ok)[same]] += step
-        step //= 2
-    return out
+    four = np.zeros(n + most + 4, np.uint64)
+    for k in range(4):
+        four[: max(n - k, 0)] |= t[k:].astype(np.uint64) << np.uint64(16 * k)
+    out = np.zeros(n, np.int64)
+    at = np.flatnonzero(before >= 0)
+    for done in range(0, most, 4):
+        apart = four[at + done] ^ four[before[at] + done]
+        out[at] = done + np.where(apart > 0, np.bitwise_count((apart & (~apart + np.uint64(1))) - np.uint64(1)) // 16, 4)
+        at = at[apart == 0]
+        at = at[np.maximum(at, before[at]) + done + 4 < n]
+    room = n - np.maximum(np.arange(n), before)
+    return np.minimum(np.minimum(out, most), room)
 
 
 def minimizer_runs(raw: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -407,7 +424,8 @@ def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
             for lo in range(0, batch.num_rows, 1024):
                 part = batch.slice(lo, 1024)
                 ids, texts = part.column(0).to_pylist(), part.column(1).cast(pa.binary()).to_pylist()
-                key = np.array([of(d) for d in ids])
+                # rows without an id look nothing up: they are spread by their text
+                key = np.array([of(d) if d is not None else checksum(t) % groups for d, t in zip(ids, texts, strict=True)])
                 out = []
                 for g in np.unique(key):
                     p = np.flatnonzero(key == g)

@@ -86,13 +86,24 @@ def test_repeats_equal_plain_search(documents, monkeypatch, hot):
 
 
 def test_repeats_awkward(documents):
-    pairs = [(1, None), (2, ""), (None, "z" * 60), (None, "z" * 60), (3, "z" * 60), (3, "q" * 70), (4, "q" * 70), (3, "q" * 70), (5, "日本語" * 30), (6, "語日本" * 30)]
+    pairs = [(1, None), (2, ""), (None, "z" * 60), (None, "z" * 60), (None, None), (None, "n" * 40 + "z" * 70), (3, "z" * 60), (3, "q" * 70), (4, "q" * 70), (3, "q" * 70), (5, "日本語" * 30), (6, "語日本" * 30)]
     assert rows(suffix_dedup.remove_repeats(documents(pairs)).drop("kept")) == plain_repeats(pairs, 50)
     assert suffix_dedup.remove_repeats(documents([])).count() == 0
 
 
-def test_suffix_arrays_and_common_prefixes():
+@pytest.mark.parametrize("many", [0, 128, 1 << 40])
+def test_suffix_arrays_and_common_prefixes(monkeypatch, many):
+    """Both ways of inducing, at all levels of the recursion."""
+    monkeypatch.setattr(suffix_dedup, "MANY", many)
+    depth, whole = [], suffix_dedup.suffix_array
+    monkeypatch.setattr(suffix_dedup, "suffix_array", lambda t, size: depth.append(size) or whole(t, size))
     r = np.random.default_rng(7)
+    for n, s in ((0, 2), (5000, 2), (30_000, 200)):
+        t = np.concatenate([r.integers(0, s, n), np.tile(r.integers(0, s, 60), n // 200)]).astype(np.int64)
+        t = np.concatenate([t, t[n // 2 :]])
+        sa, x = suffix_dedup.suffix_array(t, s), t.astype(np.uint8).tobytes()
+        assert sa.tolist() == sorted(range(len(x)), key=lambda i: x[i : i + 40_000])
+    assert max(depth) > 4096  # a string of names over more than that
     for n, s in ((1, 2), (2, 2), (40, 2), (300, 3), (900, 4), (1200, 250), (1000, 6000)):
         t = r.integers(0, s, n)
         t = np.concatenate([t, t[: n // 2], t[n // 3 :]])
