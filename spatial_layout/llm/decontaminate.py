@@ -1,18 +1,21 @@
 """Benchmark decontamination: size-partitioned MinHash containment search, verified by exact shingles.
 
-Items are parted by the size of their shingle set (powers of two). Containment of percent / 100 in
-a document means that at most n - ceil(percent n / 100) of an item's n shingles are missing, so of
-its floor((100 - percent) n / 100) + 1 least hashes at least one is in the document: a partition's
-sketch length follows from its largest size, and the search of long documents for short items has
-no misses, which banded signatures of whole long documents would have. A document's shingles meet
-the sketches of a block of items; the items that they name are verified on whole sets.
+Items are parted by the size of their shingle set (powers of two). An item's signature is its least
+hashes: as containment of percent / 100 leaves out at most n - ceil(percent n / 100) of its n
+shingles, of its floor((100 - percent) n / 100) + 1 least hashes at least one is in a document that
+holds it. A document has a signature for each partition: its hashes up to the partition's bound, the
+largest hash in the signature of any item there, so that what the two share is all that could
+be shared, and search of long documents for short items has no misses, which banded signatures of
+a fixed length would have (their Jaccard similarity tends to 0). Shared hashes name items, and
+those are verified on whole sets.
 
 Items are a stated query set: they are taken in blocks of BLOCK items, each with a pass over
 all documents, so that what is broadcast is bounded.
 
 Defined cases: items or documents without words match nothing; an item with fewer words than a
 shingle matches a document with the same whole sequence; items with a null id or text are ignored;
-a null doc_id is kept in pairs; repeated rows give repeated pairs; other columns are ignored.
+a null doc_id is kept in pairs; repeated rows and items that share an id give repeated pairs;
+documents of any length are searched whole; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -27,8 +30,32 @@ from .common import handed_out, shingle_sets, sliced
 BLOCK = 20_000
 
 
+def signature(hashes: np.ndarray, bound: np.uint64) -> np.ndarray:
+    """MinHash signature of a document (sorted hashes) for a partition: its hashes up to the bound."""
+    return hashes[: np.searchsorted(hashes, bound, side="right")]
+
+
+class Partition:
+    """Signatures of the items of one size class, sorted together."""
+
+    def __init__(self, sets: list[np.ndarray], items: np.ndarray, percent: int):
+        least = [s[: (100 - percent) * len(s) // 100 + 1] for s in sets]
+        token, owner = np.concatenate(least), np.repeat(items, [len(x) for x in least])
+        order = np.argsort(token, kind="stable")
+        self.token, self.owner, self.bound = token[order], owner[order], token.max()
+        self.bits = np.zeros(1 << 16, bool)
+        self.bits[(self.token >> np.uint64(48)).astype(np.int64)] = True
+
+    def named(self, hashes: np.ndarray) -> set[int]:
+        """Items with a hash in common with a document's signature."""
+        own = signature(hashes, self.bound)
+        own = own[self.bits[(own >> np.uint64(48)).astype(np.int64)]]
+        lo, hi = np.searchsorted(self.token, own), np.searchsorted(self.token, own, side="right")
+        return {int(o) for a in np.flatnonzero(hi > lo) for o in self.owner[lo[a] : hi[a]]}
+
+
 class Sketches:
-    """Sketches of a block of items: least hashes, and whole sets to verify."""
+    """A block of items: signatures by size partition, and whole sets to verify."""
 
     def __init__(self, ids: list[int], texts: list[str], k: int, percent: int):
         sets = shingle_sets(texts, k)
@@ -36,22 +63,13 @@ class Sketches:
         self.ids, self.sets = [ids[i] for i in keep], [sets[i] for i in keep]
         size = np.array([len(s) for s in self.sets], np.int64)
         self.need = -(-percent * size // 100)
-        upper = 1 << np.ceil(np.log2(np.maximum(size, 1))).astype(np.int64)  # a partition's largest size
-        length = np.minimum(size, (100 - percent) * upper // 100 + 1)
-        token = np.concatenate([s[:n] for s, n in zip(self.sets, length, strict=True)] or [np.zeros(0, np.uint64)])
-        owner = np.repeat(np.arange(len(size)), length)
-        order = np.argsort(token, kind="stable")
-        self.token, self.owner = token[order], owner[order]
-        self.bits = np.zeros(1 << 16, bool)
-        self.bits[(self.token >> np.uint64(48)).astype(np.int64)] = True
+        part = np.ceil(np.log2(np.maximum(size, 1))).astype(np.int64)
+        self.parts = [Partition([self.sets[i] for i in at], at, percent) for at in (np.flatnonzero(part == p) for p in np.unique(part))]
 
     def contained(self, s: np.ndarray) -> list[tuple[int, int, int]]:
         """(item, its shingles, shared shingles) for items that a document's sorted shingles contain."""
-        s_some = s[self.bits[(s >> np.uint64(48)).astype(np.int64)]]
-        lo, hi = np.searchsorted(self.token, s_some), np.searchsorted(self.token, s_some, side="right")
-        at = np.flatnonzero(hi > lo)
         out = []
-        for i in sorted({int(o) for a in at for o in self.owner[lo[a] : hi[a]]}):
+        for i in sorted(set().union(*(p.named(s) for p in self.parts))):
             item = self.sets[i]
             p = np.minimum(np.searchsorted(s, item), len(s) - 1)
             shared = int((s[p] == item).sum())

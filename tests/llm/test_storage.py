@@ -118,6 +118,20 @@ def test_suffix_arrays_and_common_prefixes(monkeypatch, many):
             assert p[j] == k
 
 
+def test_signatures_meet_in_every_partition():
+    """A document that keeps as few of an item's shingles as it may shares a hash of both signatures, whatever is left out."""
+    r = np.random.default_rng(3)
+    for n in (1, 2, 4, 5, 9, 64, 200):
+        items = [np.unique(r.integers(0, 2**63, n).astype(np.uint64)) for _ in range(8)]
+        part = decontaminate.Partition(items, np.arange(8), 80)
+        for i, item in enumerate(items):
+            kept = -(-80 * len(item) // 100)
+            for some in (item[-kept:], r.choice(item, kept, replace=False)):
+                document = np.unique(np.concatenate([some, r.integers(0, 2**63, 5000).astype(np.uint64)]))
+                own = decontaminate.signature(document, part.bound)
+                assert i in part.named(document) and len(own) <= len(document) and (own <= part.bound).all()
+
+
 def plain_contained(docs, items, k, percent):
     def sets(t):
         w = (t or "").encode().lower().split()
