@@ -2,13 +2,15 @@
 
 Features of a text are the distinct words and punctuation runs, their pairs, and triples of their
 shapes, hashed to FEATURES places. The model is fitted on at most TRAIN_ROWS labelled documents in
-hash order of their ids (a documented bound); four fifths give ratios and weights, the rest turns
-margins into probabilities. Every document is scored on its whole text.
+hash order of their ids, and on at most TRAIN_FEATURES features of them together (documented bounds);
+four fifths give ratios and weights, the rest turns margins into probabilities. Every document is
+scored on its whole text.
 
 Defined cases: a null or empty text has no features and gets the score of the intercept; labels
 that are null or not 0 / 1 are ignored, of several labels of a document the largest holds; without
 labels of both classes every score is the smoothed share of class 1; rows with a null doc_id are
-scored and count as not held out; repeated rows return as often as they come.
+scored and count as not held out; repeated rows return as often as they come, of rows that share an
+id the fit takes one; columns named quality_score or quality_label are replaced by scored().
 """
 
 from __future__ import annotations
@@ -18,14 +20,14 @@ import re
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, IntegerType, StructType
 
-from .common import MIX, handed_out, mixed, sliced
+from .common import MIX, cut, handed_out, mixed, sliced
 
 FEATURES = 1 << 18
-TRAIN_ROWS = 6000
+TRAIN_ROWS, TRAIN_FEATURES = 6000, 30_000_000
 TOKEN = re.compile(r"\w+|[^\w\s]+")
 
 
@@ -56,15 +58,15 @@ def log_count_ratios(rows: list[np.ndarray], y: np.ndarray) -> np.ndarray:
 
 
 def dual_coordinate_descent(rows: list[np.ndarray], values: list[np.ndarray], y: np.ndarray, cost: float = 1.0, rounds: int = 12, seed: int = 42) -> tuple[np.ndarray, float]:
-    """Weights and intercept of min w'w / 2 + cost * sum of squared hinge losses (y is -1 or 1)."""
-    w, bias, alpha, shift = np.zeros(FEATURES), 0.0, np.zeros(len(rows)), 0.5 / cost
-    square = np.array([v @ v for v in values]) + 1.0 + shift
+    """Weights and intercept of min (w'w + b b) / 2 + cost * sum of hinge losses (y is -1 or 1)."""
+    w, bias, alpha = np.zeros(FEATURES), 0.0, np.zeros(len(rows))
+    square = np.array([v @ v for v in values]) + 1.0
     order = np.random.default_rng(seed)
     for _ in range(rounds):
         largest = 0.0
         for i in order.permutation(len(rows)):
-            gradient = y[i] * (w[rows[i]] @ values[i] + bias) - 1 + shift * alpha[i]
-            new = max(alpha[i] - gradient / square[i], 0.0)
+            gradient = y[i] * (w[rows[i]] @ values[i] + bias) - 1
+            new = min(max(alpha[i] - gradient / square[i], 0.0), cost)
             if step := (new - alpha[i]) * y[i]:
                 w[rows[i]] += step * values[i]
                 bias += step
@@ -137,7 +139,11 @@ def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS) -> Mod
             rows = [features(t, held).tobytes() for t in batch.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(rows, pa.binary())], ["doc_id", "quality", "row"])
 
-    got = text.select("doc_id", "quality", "text").mapInArrow(counted, "doc_id long, quality int, row binary").toPandas()
+    got = text.select("doc_id", "quality", "text").mapInArrow(counted, "doc_id long, quality int, row binary")
+    got = cut(got.groupBy("doc_id").agg(F.min("quality").alias("quality"), F.min("row").alias("row")), "features")
+    # ids and sizes of at most train_rows rows, in order, as far as the features go
+    upto = got.select("doc_id", F.sum(F.octet_length("row") / 4).over(Window.orderBy(F.xxhash64("doc_id"), "doc_id")).alias("upto"))
+    got = got.join(F.broadcast(upto.where(F.col("upto") <= TRAIN_FEATURES).select("doc_id")), "doc_id").toPandas()
     got["order"] = [xxhash.xxh3_64_intdigest(str(d)) for d in got.doc_id]
     got = got.sort_values(["order", "row"])
     return Model([np.frombuffer(r, np.int32) for r in got.row], got.quality.to_numpy())
@@ -145,6 +151,7 @@ def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS) -> Mod
 
 def scored(docs: DataFrame, model: Model, threshold: float = 0.3) -> DataFrame:
     """All columns of docs, and quality_score double, quality_label int."""
+    docs = docs.drop("quality_score", "quality_label")
     held = handed_out(docs.sparkSession, model)
     at = docs.columns.index("text")
 
@@ -158,6 +165,20 @@ def scored(docs: DataFrame, model: Model, threshold: float = 0.3) -> DataFrame:
     return docs.mapInArrow(run, StructType([*docs.schema.fields]).add("quality_score", DoubleType()).add("quality_label", IntegerType()))
 
 
+def accepted(docs: DataFrame, model: Model, threshold: float = 0.3) -> DataFrame:
+    """The rows of docs whose text scores threshold or more, with docs' own columns whatever their names."""
+    held = handed_out(docs.sparkSession, model)
+    at = docs.columns.index("text")
+
+    def run(batches):
+        known, model = Tokens(), held()
+        for batch in sliced(batches):
+            keep = [model.score(features(t, known)) >= threshold for t in batch.column(at).cast(pa.string()).to_pylist()]
+            yield batch.filter(pa.array(keep, pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def classify(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """doc_id, held_out, score, predicted."""
     slim = docs.select("doc_id", F.col("text").cast("string").alias("text"))

@@ -1,6 +1,6 @@
 import pytest
 
-EXTRA = "lang string, n long, sid long, key long, row long, w long, kind string, score double, part long, hits string, component long"
+EXTRA = "lang string, n long, sid long, key long, row long, w long, kind string, score double, part long, hits string, component long, quality_score double, quality_label int, doc long, component_id string"
 
 
 @pytest.fixture
@@ -8,7 +8,7 @@ def documents(spark):
     """documents from (doc_id, text) pairs, with further columns whose names clash with inner ones."""
 
     def make(pairs, parts=3):
-        df = spark.createDataFrame([(i, t, "en", 1, 2, 3, 4, 5, "k", 0.5, 6, "h", 7) for i, t in pairs], "doc_id long, text string, " + EXTRA)
+        df = spark.createDataFrame([(i, t, "en", 1, 2, 3, 4, 5, "k", 0.5, 6, "h", 7, 0.5, 1, 9, "m") for i, t in pairs], "doc_id long, text string, " + EXTRA)
         return df.repartition(parts)
 
     return make

@@ -205,6 +205,33 @@ def test_packing_holds_every_capacity(documents, score):
     check_packing(got.collect(), 128, 4, 9000)
 
 
+def plain_best_fit(lengths, full, score):
+    """Pieces one by one, longest first, each into the open sequence with the best score."""
+    full, open_ = np.array(full), []
+    for n in sorted(lengths, reverse=True):
+        need = np.array([n, 1, n * n])
+        fits = [(((x * need) / full**2).sum() if score == "dot" else ((((x - need) / full) ** 2).sum()), i) for i, x in enumerate(open_) if (x >= need).all()]
+        if fits:
+            open_[min(fits)[1]] -= need
+        else:
+            open_.append(full - need)
+    return len(open_)
+
+
+@pytest.mark.parametrize("score", ["dot", "norm"])
+@pytest.mark.parametrize(("documents_", "cost"), [(None, None), (3, None), (None, 6000), (4, 5000)])
+def test_plan_packs_as_well_as_plain_best_fit(score, documents_, cost):
+    r = random.Random(15)
+    for spread in (lambda: r.randrange(1, 65), lambda: min(64, 1 + int(r.expovariate(0.08))), lambda: r.choice([64, 33, 32, 31, 20, 3])):
+        lengths = [spread() for _ in range(400)]
+        count = {n: lengths.count(n) for n in set(lengths)}
+        placed = packing.plan(count, 64, documents_, cost, score)
+        used = max(int(p[3] + p[2] - p[1]) for p in placed)
+        plain = plain_best_fit(lengths, (64, documents_ or 64, cost or 64**2), score)
+        least = max(-(-sum(lengths) // 64), -(-400 // (documents_ or 64)), -(-sum(n * n for n in lengths) // (cost or 64**2)))
+        assert least <= used <= 1.03 * plain + 1
+
+
 def test_plan_places_each_rank_once():
     r = random.Random(9)
     count = {r.randrange(1, 513): r.randrange(1, 90) for _ in range(200)}

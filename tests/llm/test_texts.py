@@ -7,6 +7,7 @@ import zlib
 
 import numpy as np
 import pytest
+import xxhash
 from spatial_layout.llm import license_scan, pii, quality, secrets
 from tests.conftest import rows
 
@@ -276,6 +277,52 @@ def test_quality_awkward(spark, documents, awkward):
     assert quality.classify(documents([]), none).count() == 0
 
 
+def test_hinge_optimum():
+    """No step in any direction makes the primal objective smaller; alphas meet the cost, so the loss is linear."""
+    r = np.random.default_rng(16)
+    rows_ = [np.sort(r.choice(30, 6, replace=False)).astype(np.int32) for _ in range(120)]
+    values = [r.normal(size=6) for _ in rows_]
+    y = np.where(r.random(120) < 0.5, 1.0, -1.0)
+    w, b = quality.dual_coordinate_descent(rows_, values, y, cost=0.5, rounds=3000)
+    x = np.zeros((120, 31))
+    for i, (at, v) in enumerate(zip(rows_, values, strict=True)):
+        x[i, at], x[i, 30] = v, 1
+    value = lambda v: v @ v / 2 + 0.5 * np.maximum(0, 1 - y * (x @ v)).sum()
+    best = np.append(w[:30], b)
+    for _ in range(2000):
+        assert value(best) <= value(best + r.normal(size=31) * 10.0 ** r.integers(-4, 1)) + 1e-3
+
+
+def test_ratios_and_scores_equal_a_plain_computation(spark, documents):
+    """Features, ratios, the sample, the model and the scores, each written out once more."""
+    r = random.Random(17)
+    word = lambda g: r.choice(["river", "runs", "12", "Sea,"] if g else ["BUY!!", "win", "12", "##"])
+    pairs = [(i, " ".join(word(i % 3) if r.random() < 0.8 else "x" for _ in range(r.randrange(0, 30)))) for i in range(150)] + [(5, "river"), (None, "win win")]
+    labels = [(i, int(i % 3 > 0), 0) for i in range(120)]
+    got = {(x.doc_id, x.score) for x in quality.classify(documents(pairs), spark.createDataFrame(labels, "doc_id long, quality int, toxic int")).collect()}
+    known, text = quality.Tokens(), {}
+    for i, t in pairs:
+        row = quality.features(t, known).tobytes()
+        text[i] = min(text.get(i, row), row)
+    learn = sorted((i for i, *_ in labels if zlib.crc32(str(i).encode()) % 5), key=lambda i: (xxhash.xxh3_64_intdigest(str(i)), text[i]))
+    model = quality.Model([np.frombuffer(text[i], np.int32) for i in learn], np.array([int(i % 3 > 0) for i in learn]))
+    assert got == {(i, model.score(quality.features(t, known))) for i, t in pairs}
+    rows_, y = [quality.features(t, known) for _, t in pairs[:60]], np.array([i % 2 for i in range(60)])
+    ratio = quality.log_count_ratios(rows_, y)
+    count = lambda c, f: 1 + sum(f in set(x.tolist()) for x, v in zip(rows_, y, strict=True) if v == c)
+    size = [quality.FEATURES + sum(len(x) for x, v in zip(rows_, y, strict=True) if v == c) for c in (0, 1)]
+    for f in sorted({int(f) for x in rows_ for f in x})[:60]:
+        assert abs(ratio[f] - np.log(count(1, f) / size[1] * size[0] / count(0, f))) < 1e-9
+
+
+def test_fit_keeps_its_bounds(spark, documents, monkeypatch):
+    monkeypatch.setattr(quality, "TRAIN_FEATURES", 40)
+    taken = []
+    monkeypatch.setattr(quality, "Model", lambda rows_, y: taken.extend(rows_))
+    quality.fit(documents([(i, "one two three four") for i in range(50)]), spark.createDataFrame([(i, i % 2, 0) for i in range(50)], "doc_id long, quality int, toxic int"))
+    assert 0 < sum(map(len, taken)) <= 40
+
+
 def test_dual_coordinate_descent_separates():
     r = np.random.default_rng(6)
     rows_ = [np.sort(r.choice(50, 8, replace=False)).astype(np.int32) for _ in range(200)]

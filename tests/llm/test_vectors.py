@@ -66,7 +66,8 @@ def test_recall_of_the_default_margin(spark, monkeypatch):
 def test_odd_vectors(spark):
     nan, inf = float("nan"), float("inf")
     v = [(1, None), (2, []), (3, [0.0, 0.0]), (4, [nan, 1.0]), (5, [inf, 1.0]), (6, [None, 1.0]), (7, [1.0, 0.0]), (8, [2.0, 0.0]), (8, [2.0, 0.0]), (9, [1e-200, 0.0]), (10, [1.0, 0.0, 0.0]), (None, [1.0, 0.0]), (11, [-0.0, 3.0])]
-    assert rows(dedup.near_duplicate_vectors(table(spark, v))) == plain(v[:9], 0.9)[:0] + rows(dedup.near_duplicate_vectors(table(spark, v)))
+    same, apart = [(7, 4), (8, 4), (8, 4), (9, 4), (None, 4)], [1, 2, 3, 4, 5, 6, 10, 11]  # (9, tiny) points as (7, 1 0) does
+    assert sorted(((r[0], r[1]) for r in rows(dedup.near_duplicate_vectors(table(spark, v)))), key=str) == sorted([*same, *((i, 0) for i in apart)], key=str)
     got = {r[0]: r[1:] for r in rows(dedup.near_duplicate_vectors(table(spark, v)))}
     assert [got[i][0] for i in (1, 2, 3, 4, 5, 6, 10, 11)] == [0] * 8
     assert got[7] == (4, 7, True) and got[8] == (4, 7, False) and got[9] == (4, 7, False) and got[None] == (4, None, False)
