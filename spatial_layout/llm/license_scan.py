@@ -7,7 +7,9 @@ the template) are counted together, weighted by IDF, and a template is reported
 position gathers SHARE of the weight and the file holds the template's mandatory key phrase.
 
 Defined cases: null text is empty: no words, no places, null first and last word, empty labels and
-score 0; a null doc_id is kept; repeated rows return as often as they come; other columns are ignored.
+score 0; a null doc_id is kept; repeated rows return as often as they come; whole texts of any length are
+scanned; of words with one IDF the first in the alphabet is indexed, and labels of equal votes all stand;
+other columns are ignored.
 """
 
 from __future__ import annotations
@@ -21,24 +23,72 @@ from .common import cut
 
 BREAKS = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"  # fixed value: what separates words
 PHRASES = {"mit license": "mit", "apache license": "apache", "general public license": "gpl"}  # fixed values
-#: label, mandatory key phrase, template: sentences of public licence notices, as words. Fixed values.
+#: label, mandatory key phrase, template: public licence notices and texts, as words. Fixed values.
 TEMPLATES = [
     ("mit", "mit license", "released under the mit license"),
     ("mit", "permission is hereby granted", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files"),
+    (
+        "mit",
+        "permission is hereby granted",
+        "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software"
+        " without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit"
+        " persons to whom the software is furnished to do so subject to the following conditions the above copyright notice and this permission notice shall be included in all"
+        " copies or substantial portions of the software",
+    ),
     ("apache", "apache license", "licensed under the apache license version 2 0"),
     ("apache", "except in compliance with the license", "you may not use this file except in compliance with the license"),
+    (
+        "apache",
+        "except in compliance with the license",
+        "you may not use this file except in compliance with the license you may obtain a copy of the license at http www apache org licenses license 2 0 unless required by"
+        " applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind either"
+        " express or implied see the license for the specific language governing permissions and limitations under the license",
+    ),
     ("gpl", "general public license", "licensed under the gnu general public license version 3"),
     ("gpl", "free software foundation", "it under the terms of the gnu general public license as published by the free software foundation"),
+    (
+        "gpl",
+        "free software foundation",
+        "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation"
+        " either version 3 of the license or at your option any later version",
+    ),
     ("bsd", "source and binary forms", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met"),
+    (
+        "bsd",
+        "source and binary forms",
+        "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met redistributions of source"
+        " code must retain the above copyright notice this list of conditions and the following disclaimer redistributions in binary form must reproduce the above copyright"
+        " notice this list of conditions and the following disclaimer in the documentation and or other materials provided with the distribution",
+    ),
+    (
+        "isc",
+        "distribute this software for any purpose",
+        "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this"
+        " permission notice appear in all copies",
+    ),
     ("mpl", "mozilla public license", "this source code form is subject to the terms of the mozilla public license v 2 0"),
+    ("mpl", "mozilla public license", "this source code form is subject to the terms of the mozilla public license v 2 0 if a copy of the mpl was not distributed with this file you can obtain one at"),
     ("cc0", "public domain", "the person who associated a work with this deed has dedicated the work to the public domain by waiving all rights"),
+    ("cc-by", "cc by 4", "licensed under cc by 4 0"),
+    ("cc-by-sa", "cc by sa", "licensed under cc by sa 4 0"),
+    ("cc-by-nc", "cc by nc", "licensed under cc by nc 4 0"),
+    ("unlicense", "released into the public domain", "this is free and unencumbered software released into the public domain anyone is free to copy modify publish use compile sell or distribute this software"),
 ]
 RARE = 5
 SHARE = 0.6
 
 
+def lowered(text: Column) -> Column:
+    """A-Z in lower case as far as words of ASCII letters go.
+
+    lower() is the quick way; of all other letters only the Kelvin sign and the capital I with a dot
+    become ASCII by it, so another letter takes their place before.
+    """
+    return F.lower(F.replace(F.replace(text, F.lit("\u212a"), F.lit("\ue000")), F.lit("\u0130"), F.lit("\ue000")))
+
+
 def words(text: Column) -> Column:
-    return F.array_remove(F.split(F.lower(text), BREAKS), "")
+    return F.array_remove(F.split(lowered(text), BREAKS), "")
 
 
 def starts(phrase: str) -> Column:
@@ -71,7 +121,7 @@ def scan(docs: DataFrame) -> DataFrame:
     index = rare_words(rows)
     rare = F.array(*map(F.lit, sorted({w for _, w, _, _ in index})))
     whole = [sum(i[3] for i in index if i[0] == t) for t in range(len(TEMPLATES))]
-    likely = F.contains(F.lower("text"), F.lit("license"))
+    likely = F.contains(lowered(F.col("text")), F.lit("license"))
     base = rows.withColumn("w", words(F.col("text"))).withColumn("uid", F.xxhash64("doc_id", "text"))
     none = F.array().cast("array<int>")
     for k, (phrase, label) in enumerate(PHRASES.items()):

@@ -77,7 +77,7 @@ FROM h LEFT JOIN c USING (doc_id)
 
 def op10() -> str:
     """The licence scan: base places, then votes of rare template words on the relative position."""
-    words = r"list_filter(string_split_regex(lower(coalesce(text, '')), '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda x: x <> '')"
+    words = r"list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda x: x <> '')"
     quote = lambda s: "'" + s + "'"
     at = []
     for phrase, label in PHRASES.items():

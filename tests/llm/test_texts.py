@@ -343,6 +343,13 @@ def test_licences_equal_plain_search(documents, awkward):
     got = license_scan.scan(documents(pairs)).collect()
     assert sorted(map(str, ((r.doc_id, r.n_words, r.n_base, r.first_word, r.last_word, r.base_labels) for r in got))) == sorted(map(str, ((d, *plain_licence(t)) for d, t in pairs)))
     by = {r.doc_id: r for r in got}
+    pairs = [(1, "Licensed under CC BY-NC 4.0."), (2, "licensed under cc by 4 0"), (3, "The apache licen\u0130se and apache license"), (4, "\u212aIT license, M\u0130T license, MIT license"), (5, "cc by nc")]
+    for t, (label, _, text) in enumerate(license_scan.TEMPLATES):
+        pairs.append((100 + t, f"Zu{t} beginn " * t + text.upper().replace(" ", ", ") + " und mehr"))
+    more = {r.doc_id: r for r in license_scan.scan(documents(pairs)).collect()}
+    assert more[1].labels == "cc-by-nc" and more[1].base_labels == "" and 0.6 <= more[1].score <= 1 and more[2].labels == "cc-by" and more[5].labels == ""
+    assert more[3].n_base == 1 and more[4].n_base == 1 and more[4].n_words == 6 and more[4].first_word == 4
+    assert all(label in more[100 + t].labels.split(",") for t, (label, _, _) in enumerate(license_scan.TEMPLATES))
     assert by[24].labels == "bsd" and by[25].labels == "mit" and by[26].labels == "" and by[20].score == 1.0 and by[22].score == 0.0
     assert license_scan.scan(documents([])).count() == 0
 
