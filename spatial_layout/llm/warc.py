@@ -8,13 +8,15 @@ largest page_id carries the payload, the others are revisits of it.
 
 Defined cases: null html is an empty payload; null URLs are written as empty ones; rows with a null
 page_id are responses, refer to nothing unless a row with an id has their payload, and are never
-referred to; rows that repeat the largest page_id are responses each; no rows give no files.
+referred to; rows that repeat the largest page_id are responses each; no rows give no files; payloads of
+any length are one record each; other columns are ignored.
 """
 
 from __future__ import annotations
 
 import base64
 import hashlib
+import math
 import re
 import uuid
 import zlib
@@ -29,6 +31,8 @@ from .common import cut, shared_dir
 SHARED = 1000
 INDEX = "page_id long, url string, file string, offset long, length long, payload_digest string, record_type string, refers_to long"
 GAP, RANGE = 1 << 16, 1 << 23
+#: Bytes of archives that a task reads, about.
+TASK = 1 << 24
 DATE = "2024-01-01T00:00:00Z"  # fixed value: archives of equal rows are equal
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"  # fixed value of the format
 
@@ -75,9 +79,11 @@ def write_archives(pages: DataFrame, folder: str | None = None) -> DataFrame:
     """Write all pages (page_id, url, html); returns the index, itself a stage table."""
     folder = folder or f"{shared_dir(pages.sparkSession)}/warc-{uuid.uuid4().hex}"
     rows = pages.select(F.col("page_id").cast("long").alias("page_id"), F.coalesce(F.col("url").cast("string"), F.lit("")).alias("url"), F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"))
-    rows = rows.withColumn("digest", F.sha1(F.encode("html", "UTF-8")))
-    shared = rows.where(F.octet_length("html") >= SHARED).groupBy("digest").agg(F.max("page_id").alias("keeper"), F.count("*").alias("n")).where("n > 1").drop("n")
-    rows = rows.join(shared, "digest", "left").drop("digest")
+    # payloads that can't be shared go to no join, so that empty pages meet nowhere and stay where they are
+    large = F.octet_length("html") >= SHARED
+    keyed = rows.where(large).withColumn("digest", F.sha1(F.encode("html", "UTF-8")))
+    shared = keyed.groupBy("digest").agg(F.max("page_id").alias("keeper"), F.count("*").alias("n")).where("n > 1").drop("n")
+    rows = keyed.join(shared, "digest", "left").drop("digest").union(rows.where(~large).withColumn("keeper", F.lit(None).cast("long")))
 
     def write(batches):
         from pyspark import TaskContext
@@ -109,7 +115,9 @@ def write_archives(pages: DataFrame, folder: str | None = None) -> DataFrame:
 
 def read_records(index: DataFrame, payloads: bool = True) -> DataFrame:
     """Records that the (selected) index rows name: page_id, url, payload_bytes, payload_digest, record_type, refers_to, payload."""
-    near = index.select("file", "offset", "length").repartitionByRange("file", "offset").sortWithinPartitions("file", "offset")
+    # a task reads archives, not index rows: its share follows the bytes that the rows name
+    total = index.agg(F.sum("length")).first()[0] or 0
+    near = index.select("file", "offset", "length").repartitionByRange(max(1, math.ceil(total / TASK)), "file", "offset").sortWithinPartitions("file", "offset")
     names = ["page_id", "url", "payload_bytes", "payload_digest", "record_type", "refers_to", "payload"]
     kinds = [pa.int64(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.binary()]
 
