@@ -17,7 +17,9 @@ shingle sets.
 
 Defined cases: null or empty texts have no shingles and link with nothing; a null doc_id gets a
 null component and gives its set no representative; repeated rows return as often as they come;
-other columns are ignored, whatever their names.
+texts of any length count whole, a word of any length is one word; a similarity of just the threshold
+links; other columns are ignored, whatever their names. Thresholds under 50 percent are refused, as
+the bound compares bitmaps of neighbouring widths only.
 """
 
 from __future__ import annotations
@@ -179,6 +181,8 @@ def frequent_tokens(counts: DataFrame, documents: int) -> tuple[np.ndarray, np.n
 
 def similarity_components(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id: documents linked by Jaccard similarity of k-word shingles of percent / 100 or more."""
+    if not 50 <= percent <= 100:
+        raise ValueError("percent must be from 50 to 100")
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     keyed = docs.select("text", F.xxhash64("text").alias("key")).where("text is not null")

@@ -13,7 +13,9 @@ Token ids are those of the tokenizers library; texts without a special token's s
 same vocabulary's ranks through tiktoken, which gives equal ids.
 
 Defined cases: a null or empty text is one piece holding only the end id; a null doc_id is packed
-as any other; repeated rows are packed each; other columns are ignored.
+as any other; repeated rows are packed each; a text of any length is encoded whole and cut into as many
+pieces as it needs; of sequences with equal scores the first is taken, and pieces of one length are
+ranked by id, piece and start; other columns are ignored.
 """
 
 from __future__ import annotations

@@ -4,7 +4,7 @@ from collections import Counter, defaultdict
 import numpy as np
 import pytest
 from spatial_layout.llm import ngram_join as join
-from spatial_layout.llm.common import shingle_sets
+from spatial_layout.llm.common import membership, shingle_sets
 
 from tests.conftest import rows
 
@@ -92,3 +92,17 @@ def test_shingles_are_sets_of_words():
     a, b, c = shingle_sets(["A b  c d", "a B c D", "a b c d e"], 4)
     assert np.array_equal(a, b) and len(c) == 2 and len(np.intersect1d(a, c)) == 1
     assert Counter(map(len, shingle_sets([None, "", "x"], 4))) == {0: 2, 1: 1}
+
+
+def test_low_thresholds_are_refused(documents):
+    with pytest.raises(ValueError):
+        join.similarity_components(documents([(1, "a b c")]), percent=49)
+
+
+def test_membership_filter_misses_no_key(spark):
+    r = random.Random(4)
+    keys = sorted({r.randrange(-(2**63), 2**63) for _ in range(200_000)})
+    test = membership(spark.createDataFrame([(k,) for k in keys[::2]], "key long"))()
+    passed = test(np.array(keys, np.int64))
+    assert passed[::2].all() and passed[1::2].mean() < 0.1
+    assert not membership(spark.createDataFrame([], "key long"))()(np.array(keys[:9], np.int64)).any()
