@@ -70,6 +70,19 @@ def regions(summary: DataFrame) -> DataFrame:
             return label
 
 
+def assign_by_region(summary: DataFrame, factor: PartitionFactor) -> DataFrame:
+    """Adds agg_id: a grid of the factor over the box of each connected region, regions in order of their numbers."""
+    df = summary.join(regions(summary), "patch_id")
+    box = df.groupBy("region_id").agg(*(f(f"i{a}").alias(f"{n}_i{a}") for a in AXES for n, f in (("lo", F.min), ("hi", F.max))))
+    for a, p in zip(AXES, factor.p, strict=True):
+        box = box.withColumn(f"n_{a}", F.ceil((F.col(f"hi_i{a}") - F.col(f"lo_i{a}") + 1) / p).cast("int"))
+    # a row for each region
+    base = F.coalesce(F.sum(F.col("n_x") * F.col("n_y") * F.col("n_z")).over(Window.orderBy("region_id").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    df = df.join(box.withColumn("base", base), "region_id")
+    x, y, z = (F.floor((F.col(f"i{a}") - F.col(f"lo_i{a}")) / p) for a, p in zip(AXES, factor.p, strict=True))
+    return df.withColumn("agg_id", (F.col("base") + x + F.col("n_x") * (y + F.col("n_y") * z)).cast("int")).select(*summary.columns, "agg_id")
+
+
 def merge_sparse(counts: DataFrame, least: int, bits: int = 4) -> DataFrame:
     """agg_id, group_id: neighbours along the Morton order share a group until it holds `least` rows (jx, jy, jz, n needed)."""
     code = morton(*(F.col(f"j{a}") for a in AXES), bits)

@@ -7,7 +7,8 @@ from pyspark.sql import functions as F
 
 from ..functions.expressions import AXES, cell_index, flat_index, in_box
 from ..functions.model import Box, Decomposition, Domain, PartitionFactor, file_count
-from . import grid, reader
+from ..sources.stage import cut
+from . import grid, lod, reader
 from .aggregators import uniform_rank
 from .writer import LayoutConfig, write_layout
 
@@ -29,9 +30,28 @@ def raw_shared(df: DataFrame, path: str, most: int | None = None) -> None:
     df.coalesce(1).write.parquet(path)
 
 
+def segments(df: DataFrame, k: int) -> DataFrame:
+    """patch_id, n, first_row, gatherer: where each writer's rows begin in one shared array of all, and which of k gatherers that place is in.
+
+    Writers are in order of their number, gatherers hold equal shares of the array, without regard to space.
+    """
+    counts = df.groupBy("patch_id").agg(F.count("*").alias("n"))
+    # a row for each writer
+    before = F.coalesce(F.sum("n").over(Window.orderBy("patch_id").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    placed = counts.withColumn("first_row", before)
+    return placed.withColumn("gatherer", F.floor(F.col("first_row") * k / F.sum("n").over(Window.partitionBy())).cast("int"))
+
+
 def collective(df: DataFrame, path: str, k: int) -> None:
-    """k gatherers regardless of position, one output folder."""
-    df.repartition(k).write.parquet(path)
+    """A collective write in two phases: writers (patch_id) send to k gatherers, these write their part of one shared array.
+
+    data holds the array as one folder whose files follow each other, segments where each writer's rows
+    begin in it. One file that several tasks write at offsets is nothing that Spark's writers can make.
+    """
+    at = cut(segments(df, k), "segments")
+    moved = df.join(at.select("patch_id", "gatherer"), "patch_id").repartitionById(k, F.col("gatherer"))
+    moved.sortWithinPartitions("patch_id").drop("gatherer").write.parquet(f"{path}/data")
+    at.coalesce(1).write.parquet(f"{path}/segments")
 
 
 def rank_groups(df: DataFrame, ranks: int, k: int, how: str = "contiguous") -> DataFrame:
@@ -73,13 +93,11 @@ def representative_levels(df: DataFrame, domain: Domain, levels: list[int]) -> D
 
 
 def prefix_unshuffled(df: DataFrame, arrival: str) -> DataFrame:
-    """Adds lod_pos by order of arrival. The order is global, so ranks are offsets of ranges, not one sorted task."""
-    span = 1000
-    ranged = df.withColumn("block_", F.floor(F.col(arrival) / span))
-    size = ranged.groupBy("block_").agg(F.count("*").alias("rows_"))
-    base = size.withColumn("base_", F.coalesce(F.sum("rows_").over(Window.orderBy("block_").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("rows_")
-    own = Window.partitionBy("block_").orderBy(arrival)
-    return ranged.withColumn("rank_", F.row_number().over(own) - 1).join(base, "block_").withColumn("lod_pos", F.col("rank_") + F.col("base_")).drop("block_", "rank_", "base_")
+    """Adds lod_pos by order of arrival. The order is global, so ranks are offsets of ranges of arrival, not one sorted task."""
+    lo, hi, n = df.agg(F.min(arrival), F.max(arrival), F.count("*")).first()
+    spans = max(1, -(-n // lod.RANKED))
+    span = F.least(F.floor((F.col(arrival) - F.lit(lo or 0)) * spans / F.lit(max(1, (hi or 0) - (lo or 0)))), F.lit(spans - 1))
+    return lod.ranked_by_ranges(df, span, arrival).withColumnRenamed("rank_", "lod_pos")
 
 
 def brute_box(df: DataFrame, box: Box) -> DataFrame:

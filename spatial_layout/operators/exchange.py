@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.model import Decomposition, PartitionFactor
+from ..sources.stage import cut
 from .grid import aligned_id
 
 
@@ -33,16 +34,34 @@ def merge_aligned(patches: DataFrame, decomp: Decomposition, factor: PartitionFa
 
 
 def split_oversize(df: DataFrame, counts: DataFrame, most: int, key: str = "lod_key") -> DataFrame:
-    """Adds sub: partitions of over `most` rows fall into parts by ranges of the order key, so that parts keep the order."""
+    """Adds parts and sub: partitions of over `most` rows fall into parts by ranges of the order key, so that parts keep the order."""
     size = counts.groupBy("agg_id").agg(F.ceil(F.sum("n") / most).cast("int").alias("parts"))
     at = F.conv(F.substring(key, 1, 8), 16, 10).cast("double") / F.lit(float(1 << 32))
-    return df.join(F.broadcast(size), "agg_id").withColumn("sub", F.floor(at * F.col("parts")).cast("int"))
+    return df.join(size, "agg_id").withColumn("sub", F.floor(at * F.col("parts")).cast("int"))
+
+
+def part_offsets(parts: DataFrame) -> DataFrame:
+    """agg_id, sub, base: rows of a partition in the parts before, from rows (agg_id, sub, rows_)."""
+    before = Window.partitionBy("agg_id").orderBy("sub").rowsBetween(Window.unboundedPreceding, -1)
+    return parts.withColumn("base", F.coalesce(F.sum("rows_").over(before), F.lit(0))).drop("rows_")
 
 
 def position_in_parts(df: DataFrame, key: str = "lod_key") -> DataFrame:
     """lod_pos over all parts of a partition: rank in the part plus the rows of the parts before."""
-    rows = df.groupBy("agg_id", "sub").agg(F.count("*").alias("rows_"))
-    before = Window.partitionBy("agg_id").orderBy("sub").rowsBetween(Window.unboundedPreceding, -1)
-    base = rows.withColumn("base", F.coalesce(F.sum("rows_").over(before), F.lit(0))).drop("rows_")
+    base = part_offsets(df.groupBy("agg_id", "sub").agg(F.count("*").alias("rows_")))
     own = Window.partitionBy("agg_id", "sub").orderBy(key, "particle_key")
     return df.withColumn("rank_", F.row_number().over(own) - 1).join(base, ["agg_id", "sub"]).withColumn("lod_pos", F.col("rank_") + F.col("base")).drop("rank_", "base")
+
+
+def reorder_in_parts(df: DataFrame, counts: DataFrame, most: int, key: str = "lod_key") -> DataFrame:
+    """Rows (agg_id, order key) exchanged by parts, one a task, and in order, with lod_pos over the whole partition.
+
+    The parts and the rows before each are counted first, so particles still move once.
+    """
+    parts = split_oversize(df, counts, most, key)
+    sizes = parts.groupBy("agg_id", "sub").agg(F.count("*").alias("rows_"))
+    base = part_offsets(sizes).withColumn("task", F.row_number().over(Window.orderBy("agg_id", "sub")) - 1)
+    base = cut(base, "parts")  # a row for each part
+    moved = parts.drop("parts").join(base, ["agg_id", "sub"]).repartitionById(base.count(), F.col("task").cast("int"))
+    own = Window.partitionBy("agg_id", "task").orderBy(key, "particle_key")
+    return moved.withColumn("lod_pos", (F.row_number().over(own) - 1 + F.col("base")).cast("long")).drop("sub", "task", "base")

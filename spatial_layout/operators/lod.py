@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -47,6 +49,11 @@ def read_proportional(layout: DataFrame, index: DataFrame, total: int, spec: Lod
     return layout.join(q.join(p, "agg_id"), "agg_id").where("lod_pos < quota and lod_pos >= had").drop("quota", "had")
 
 
+def read_quotas(layout: DataFrame, quotas: DataFrame) -> DataFrame:
+    """Prefix of every file up to the quota of its row (agg_id, quota)."""
+    return layout.join(quotas.select("agg_id", "quota"), "agg_id").where("lod_pos < quota").drop("quota")
+
+
 #: Up to so many rows the least keys are taken by a top-k; beyond by a bound on the key.
 TOP = 100_000
 
@@ -70,13 +77,26 @@ def read_global(layout: DataFrame, total: int, spec: LodSpec, level: int, top: i
     return layout
 
 
-def places(data: DataFrame) -> DataFrame:
-    """Adds place, the rank in the order over all files: ranks within ranges of the key, and their offsets."""
-    df = data.withColumn("span", F.conv(F.substring("lod_key", 1, 3), 16, 10).cast("int"))
+#: Rows that a task ranks, about, where ranks run over all files.
+RANKED = 1_000_000
+
+
+def ranked_by_ranges(df: DataFrame, span: Column, *order: str) -> DataFrame:
+    """Adds rank_ from 0 over all rows by `order`, of which span is an ascending coarse form: ranks within spans, and their offsets."""
+    df = df.withColumn("span", span)
     size = df.groupBy("span").agg(F.count("*").alias("rows_"))
+    # a row for each span: their number follows that of rows / RANKED
     base = size.withColumn("base", F.coalesce(F.sum("rows_").over(Window.orderBy("span").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("rows_")
-    own = Window.partitionBy("span").orderBy("lod_key", "particle_key")
-    return df.withColumn("rank_", F.row_number().over(own) - 1).join(base, "span").withColumn("place", F.col("rank_") + F.col("base")).drop("span", "rank_", "base")
+    own = F.row_number().over(Window.partitionBy("span").orderBy(*order)) - 1
+    return df.withColumn("rank_", own).join(base, "span").withColumn("rank_", F.col("rank_") + F.col("base")).drop("span", "base")
+
+
+def places(data: DataFrame, total: int | None = None) -> DataFrame:
+    """Adds place, the rank in the order over all files; keys are spread evenly, so ranges of their first digits are even too."""
+    total = data.count() if total is None else total
+    digits = max(1, math.ceil(math.log(max(1, total / RANKED), 16)) + 1)
+    span = F.conv(F.substring("lod_key", 1, digits), 16, 10).cast("long")
+    return ranked_by_ranges(data, span, "lod_key", "particle_key").withColumnRenamed("rank_", "place")
 
 
 def read_per_reader(layout: DataFrame, readers: DataFrame, spec: LodSpec, level: int) -> DataFrame:

@@ -13,10 +13,14 @@ def file_name(rank: Column) -> Column:
     return F.concat(F.lit("part-"), F.lpad(rank.cast("string"), 6, "0"), F.lit(".parquet"))
 
 
-def build(layout: DataFrame, ranks: int, partitions: int, attrs: tuple[str, ...] = ()) -> DataFrame:
-    """One row a file: partition, aggregator, file name, tight box, count, ranges of attributes."""
+def build(layout: DataFrame, ranks: int, partitions: int, attrs: tuple[str, ...] = (), by: tuple[str, ...] = ("agg_id",)) -> DataFrame:
+    """One row a partition (and timestep): aggregator, file name, tight box, count, ranges of attributes."""
     more = [f(a).alias(f"{n}_{a}") for a in attrs for n, f in (("lo", F.min), ("hi", F.max))]
-    df = layout.groupBy("agg_id").agg(*bounds(), F.count("*").alias("n"), *more)
+    df = layout.groupBy(*by).agg(*bounds(), F.count("*").alias("n"), *more)
+    # footers write the least zero as -0.0
+    kinds = dict(df.dtypes)
+    zero = {c: F.col(c) + F.lit(0.0) for c in df.columns if c.startswith(("lo_", "hi_")) and kinds[c] in ("double", "float")}
+    df = df.withColumns({c: v.cast(kinds[c]) for c, v in zero.items()})
     df = df.withColumn("aggregator_rank", uniform_rank(F.col("agg_id"), ranks, partitions))
     return df.withColumn("file_name", file_name(F.col("aggregator_rank")))
 

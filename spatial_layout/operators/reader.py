@@ -8,7 +8,7 @@ import math
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.expressions import AXES, cell_index, in_box, meets
+from ..functions.expressions import AXES, cell_index, flat_index, in_box, meets
 from ..functions.model import Box, Domain, LodSpec, level_bounds, split_domain
 from . import lod
 
@@ -180,6 +180,43 @@ def radius(total: int, shown: int, r0: float = 1.0) -> float:
     return r0 * math.pow(total / max(shown, 1), 1 / 3)
 
 
+def domain_of(layout: Layout) -> Domain:
+    """The domain that the marker names, or the box around all files."""
+    if "domain" in layout.marker:
+        return Domain(tuple(layout.marker["domain"]["lo"]), tuple(layout.marker["domain"]["hi"]))
+    r = layout.index.agg(*(f(f"{n}_{a}").alias(f"{n}_{a}") for a in AXES for n, f in (("lo", F.min), ("hi", F.max)))).first()
+    return Domain(tuple(r[f"lo_{a}"] for a in AXES), tuple(r[f"hi_{a}"] for a in AXES))
+
+
+def read_to_error(layout: Layout, spec: LodSpec, eps: float, bins: int = 8) -> DataFrame:
+    """The shortest union of levels whose density over bins^3 cells is within eps of the whole, particles only of those levels.
+
+    Errors of all levels come from one pass that reads coordinates and keys; what is returned is
+    the prefix of the order over all files, which scans take by its bound on the key.
+    """
+    domain, total = domain_of(layout), layout.total()
+    cell = flat_index([cell_index(F.col(a), lo, hi, bins) for a, lo, hi in zip(AXES, domain.lo, domain.hi, strict=True)], (bins, bins, bins))
+    rows = lod.with_level(lod.places(layout.data.select(*AXES, "lod_key", "particle_key"), total), total, spec, "place").withColumn("cell", cell)
+    level = level_for_rmse(rmse_by_level(rows, "cell", total, bins**3), eps)
+    return read_lod(layout, spec, len(level_bounds(total, spec)) - 1 if level is None else level, "global")
+
+
+def read_for_view(layout: Layout, spec: LodSpec, eye: tuple[float, float, float], scale: tuple[float, float, float], pixels: float) -> DataFrame:
+    """Of each file the prefix that its projected area asks for: near files up to the last level, far ones less."""
+    total = layout.total()
+    bounds = level_bounds(total, spec)
+    files = level_for_view(layout.index, eye, scale, pixels, len(bounds))
+    upto = F.element_at(F.array(*map(F.lit, bounds)), F.col("level") + 1)
+    return lod.read_quotas(layout.data, files.withColumn("quota", F.floor(upto * F.col("n") / F.lit(max(total, 1))).cast("long")))
+
+
+def read_step_box(layout: Layout, value, box: Box) -> DataFrame:
+    """Particles of one timestep in a box, from the files of that step that meet it."""
+    step = layout.marker["step"]
+    files = layout.index.where(F.col(step) == F.lit(value)).where(meets(box)).select("agg_id")
+    return only_files(layout.data.where(F.col(step) == F.lit(value)), files).where(in_box(box))
+
+
 def levels_table(spark: SparkSession, totals: list[tuple[int, LodSpec]]) -> DataFrame:
     rows = []
     for total, spec in totals:

@@ -1,15 +1,19 @@
-"""Writing a layout: route, reorder, write, index, publish."""
+"""Writing a layout: route, exchange, reorder, write, index, publish."""
 
 from __future__ import annotations
 
 import json
+from contextlib import contextmanager
 from dataclasses import asdict, dataclass
 
+from pyspark.errors import PySparkException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.model import Decomposition, Domain, PartitionFactor, file_count
-from . import exchange, grid, lod, metadata
+from ..functions.expressions import lod_key
+from ..functions.model import Decomposition, Domain, PartitionFactor, cells_for, file_count
+from ..sources.stage import cut
+from . import adaptive, exchange, grid, lod, metadata
 
 
 @dataclass(frozen=True)
@@ -19,6 +23,8 @@ class LayoutConfig:
     seed: int = 42
     attrs: tuple[str, ...] = ()
     row_group_bytes: int = 8 << 20
+    #: Rows that one task sorts and writes, about; larger partitions become several files of key ranges.
+    split_rows: int = 8_000_000
 
 
 def routed(df: DataFrame, cfg: LayoutConfig, domain: Domain | None = None) -> tuple[DataFrame, Domain]:
@@ -34,29 +40,137 @@ def logical_layout(df: DataFrame, cfg: LayoutConfig, domain: Domain | None = Non
     return lod.reorder(exchange.exchange(df, files), seed=cfg.seed)
 
 
-def write_layout(df: DataFrame, path: str, cfg: LayoutConfig, domain: Domain | None = None, partition_by: tuple[str, ...] = ("agg_id",)) -> None:
-    """Data files by partition, then the index from what was written, then the marker that publishes both.
+def placed(df: DataFrame, files: int, cfg: LayoutConfig, counts: DataFrame | None = None) -> DataFrame:
+    """Rows (agg_id) exchanged and in order, with lod_key and lod_pos.
 
-    The exchange puts each partition in one task, the window sorts it there, and the writer keeps
-    that order, so a file's rows stand by lod_pos and row groups carry its ranges.
+    Each partition goes to one task; those of over cfg.split_rows rows go to several by ranges of the
+    order key. Without counts (agg_id, n), only a table with that many rows is counted by partition.
     """
-    spark = df.sparkSession
+    if counts is not None or df.count() > cfg.split_rows:
+        counts = df.groupBy("agg_id").agg(F.count("*").alias("n")) if counts is None else counts
+        if counts.where(F.col("n") > cfg.split_rows).limit(1).count():
+            return exchange.reorder_in_parts(df.withColumn("lod_key", lod_key(cfg.seed)), counts, cfg.split_rows)
+    return lod.reorder(exchange.exchange(df, files), seed=cfg.seed)
+
+
+ROUTING = ("ix", "iy", "iz", "patch_id")
+
+
+def write_partitions(df: DataFrame, path: str, files: int, cfg: LayoutConfig, more: dict | None = None, counts: DataFrame | None = None) -> None:
+    """Rows that have agg_id (0 to files - 1) as data files by partition, their index, then the marker that publishes both.
+
+    Aggregators are spread over all ranks by the number of files there are, so that partitions
+    that were dropped leave no rank idle. The window sorts a partition in its task and the writer
+    keeps that order, so a file's rows stand by lod_pos and row groups carry its ranges.
+    """
+    done = placed(df, files, cfg, counts).drop(*ROUTING)
+    done.write.partitionBy("agg_id").option("parquet.block.size", cfg.row_group_bytes).parquet(f"{path}/data")
+    write_index(df.sparkSession, path, files, cfg)
+    publish(df.sparkSession, path, {"config": asdict(cfg), "files": files} | (more or {}))
+
+
+def write_layout(df: DataFrame, path: str, cfg: LayoutConfig, domain: Domain | None = None) -> None:
+    """A layout by the aligned static grid."""
     df, domain = routed(df, cfg, domain)
-    files = file_count(cfg.decomp, cfg.factor)
-    done = lod.reorder(exchange.exchange(df, files), seed=cfg.seed).drop("ix", "iy", "iz", "patch_id")
-    done.write.partitionBy(*partition_by).option("parquet.block.size", cfg.row_group_bytes).parquet(f"{path}/data")
-    metadata.build(spark.read.parquet(f"{path}/data"), cfg.decomp.ranks, files, cfg.attrs).coalesce(1).write.parquet(f"{path}/index")
-    marker = json.dumps({"config": asdict(cfg), "domain": asdict(domain), "files": files})
-    spark.createDataFrame([(marker,)], "value string").coalesce(1).write.text(f"{path}/published")
+    write_partitions(df, path, file_count(cfg.decomp, cfg.factor), cfg, {"domain": asdict(domain)})
+
+
+def write_aligned(patches: DataFrame, path: str, cfg: LayoutConfig) -> None:
+    """A layout of input that is stored by patch (patch_id): partitions follow from the patch, so no coordinate is read to route."""
+    write_partitions(exchange.merge_aligned(patches, cfg.decomp, cfg.factor), path, file_count(cfg.decomp, cfg.factor), cfg)
+
+
+def write_by_edges(df: DataFrame, path: str, edges: list[list[float]], cfg: LayoutConfig) -> None:
+    """A layout by a grid of any edges, aligned with patches or not; partitions without rows get no file."""
+    df = grid.assign_by_position(df.drop("agg_id"), edges)
+    counts = df.groupBy("agg_id").agg(F.count("*").alias("n"))
+    write_numbered(df, path, counts, cfg, {"edges": edges})
+
+
+def write_by_patches(df: DataFrame, path: str, plan: DataFrame, cfg: LayoutConfig, more: dict | None = None) -> None:
+    """A layout by a plan (patch_id, agg_id, n) over occupied patches; df has patch_id."""
+    counts = plan.groupBy("agg_id").agg(F.sum("n").alias("n"))
+    write_numbered(df.drop("agg_id").join(plan.select("patch_id", "agg_id"), "patch_id"), path, counts, cfg, more)
+
+
+def write_numbered(df: DataFrame, path: str, counts: DataFrame, cfg: LayoutConfig, more: dict | None = None) -> None:
+    """Partitions with rows get numbers without gaps in order of their own, and only they get files."""
+    kept = cut(adaptive.drop_empty(counts).select("agg_id", "new_id", "n"), "partitions")
+    df = df.join(kept.drop("n"), "agg_id").drop("agg_id").withColumnRenamed("new_id", "agg_id")
+    write_partitions(df, path, kept.count(), cfg, more, kept.select(F.col("new_id").alias("agg_id"), "n"))
+
+
+SCHEMES = ("static", "keep_factor", "keep_count", "regions", "balanced")
+
+
+def write_adaptive(df: DataFrame, path: str, cfg: LayoutConfig, scheme: str = "keep_factor", domain: Domain | None = None) -> None:
+    """A layout whose grid follows the occupied patches.
+
+    static drops empty partitions of the whole grid, keep_factor and keep_count lay partitions of the
+    same size, or as many, over the occupied region, regions lays a grid over each connected group
+    of patches, balanced splits patches by rows into as many partitions as the static grid has.
+    What is exchanged to agree on the grid is a row for each occupied patch.
+    """
+    if scheme not in SCHEMES:
+        raise ValueError(f"unknown scheme {scheme}")
+    domain = domain or grid.domain_of(df)
+    df = grid.assign_patch(df, domain, cfg.decomp)
+    patch = cut(adaptive.patch_summary(df), "patches")
+    if scheme in ("keep_factor", "keep_count"):
+        lo, hi = adaptive.occupied(patch)
+        if scheme == "keep_count":
+            write_by_edges(df, path, adaptive.region_edges(domain, cfg.decomp, lo, hi, cells_for(cfg.decomp, cfg.factor)), cfg)
+            return
+        plan = adaptive.assign_keep_factor(patch, lo, hi, cfg.factor)
+    elif scheme == "static":
+        plan = grid.assign_aligned(patch, cfg.decomp, cfg.factor)
+    elif scheme == "regions":
+        plan = adaptive.assign_by_region(patch, cfg.factor)
+    else:
+        leaves = adaptive.balanced(patch, file_count(cfg.decomp, cfg.factor))
+        plan = leaves.select("patch_id", F.col("leaf").alias("agg_id"), "n")
+    write_by_patches(df, path, plan, cfg, {"domain": asdict(domain), "scheme": scheme})
 
 
 def write_timesteps(df: DataFrame, step: str, path: str, cfg: LayoutConfig) -> None:
-    """One layout for all timesteps: files by (timestep, partition), places within each file."""
+    """One layout for all timesteps: files by (timestep, partition), places within each file, an index of both, a marker."""
     df, domain = routed(df, cfg)
     key = F.concat_ws("/", F.col(step).cast("string"), F.col("agg_id").cast("string"))
     df = df.withColumn("file_key", key)
-    done = lod.reorder(df.repartition("file_key"), by="file_key", seed=cfg.seed).drop("ix", "iy", "iz", "patch_id", "file_key")
+    done = lod.reorder(df.repartition("file_key"), by="file_key", seed=cfg.seed).drop(*ROUTING, "file_key")
     done.write.partitionBy(step, "agg_id").parquet(f"{path}/data")
+    files = file_count(cfg.decomp, cfg.factor)
+    write_index(df.sparkSession, path, files, cfg, (step, "agg_id"))
+    publish(df.sparkSession, path, {"config": asdict(cfg), "domain": asdict(domain), "files": files, "step": step})
+
+
+@contextmanager
+def footers_answer(spark: SparkSession):
+    """While it lasts, least and largest values and counts by partition columns come from the footers of Parquet files."""
+    names = {"spark.sql.sources.useV1SourceList": "", "spark.sql.parquet.aggregatePushdown": "true"}
+    before = {k: spark.conf.get(k) for k in names}
+    for k, v in names.items():
+        spark.conf.set(k, v)
+    try:
+        yield
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+
+
+def write_index(spark: SparkSession, path: str, files: int, cfg: LayoutConfig, by: tuple[str, ...] = ("agg_id",)) -> None:
+    """The index of the files that were written, from their footers; from their rows where a column has no statistics (NaN)."""
+    build = lambda: metadata.build(spark.read.parquet(f"{path}/data"), cfg.decomp.ranks, files, cfg.attrs, by)
+    out = f"{path}/index"
+    try:
+        with footers_answer(spark):
+            build().coalesce(1).write.parquet(out)
+    except PySparkException:
+        build().coalesce(1).write.mode("overwrite").parquet(out)
+
+
+def publish(spark: SparkSession, path: str, marker: dict) -> None:
+    spark.createDataFrame([(json.dumps(marker),)], "value string").coalesce(1).write.text(f"{path}/published")
 
 
 def published(spark: SparkSession, path: str) -> dict:

@@ -12,6 +12,7 @@ from ..sources.stage import fresh_path
 
 D8, F2 = Decomposition(8, 8, 8), PartitionFactor(2, 2, 2)
 CFG = writer.LayoutConfig(D8, F2, attrs=("discount", "tax"))
+FACTOR2 = writer.LayoutConfig(D8, F2)
 FPP = writer.LayoutConfig(D8, PartitionFactor.per_patch())
 BOX = Box((5.0, 20000.0, 100.0), (15.0, 40000.0, 500.0))
 BOX2 = Box((10.0, 30000.0, 300.0), (25.0, 60000.0, 900.0))

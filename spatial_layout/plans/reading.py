@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.expressions import in_box
-from ..functions.model import Decomposition, LodSpec, PartitionFactor, level_bounds, level_for_budget, split_domain
+from ..functions.model import Box, Decomposition, LodSpec, PartitionFactor, level_bounds, level_for_budget, split_domain
 from ..operators import baselines, cost, grid, lod, reader
 from ..sources import particles
 from ..sources.stage import fresh_path
@@ -200,12 +200,33 @@ def _view_sql() -> str:
     side = {a: f"((hi_{a} - lo_{a}) / CAST({s!r} AS DOUBLE))" for a, s in zip("xyz", SCALE, strict=True)}
     dist = " + ".join(f"({c[a]} - CAST({e / s!r} AS DOUBLE)) ** 2" for a, e, s in zip("xyz", EYE, SCALE, strict=True))
     face = f"greatest({side['x']} * {side['y']}, {side['y']} * {side['z']}, {side['x']} * {side['z']})"
-    return f"WITH {G} SELECT agg_id, CAST(greatest(least(floor(log2(greatest(CAST(1.0 AS DOUBLE) * {face} / greatest({dist}, 1e-9), 1e-9))) + 8, 8), 0) AS INTEGER) AS level FROM i"
+    last = f"(SELECT max(level) FROM {LEVELS})"
+    return f"SELECT agg_id, n, CAST(greatest(least(floor(log2(greatest(CAST(1.0 AS DOUBLE) * {face} / greatest({dist}, 1e-9), 1e-9))) + {last}, {last}), 0) AS INTEGER) AS level FROM i"
 
 
-@query(_view_sql())
+@query(f"WITH {G} SELECT agg_id, level FROM ({_view_sql()})")
 def q_lod_view_level(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return reader.level_for_view(held.layout(spark, sf_dir).index, EYE, SCALE, 1.0, 9).select("agg_id", "level")
+    """The level of each file, of as many as the table has."""
+    layout = held.layout(spark, sf_dir)
+    return reader.level_for_view(layout.index, EYE, SCALE, 1.0, max(1, len(level_bounds(layout.total(), SPEC)))).select("agg_id", "level")
+
+
+@query(f"WITH {G}, w AS ({_view_sql()}) SELECT particle_key, agg_id, lod_pos FROM l JOIN w USING (agg_id) JOIN {LEVELS} v USING (level) WHERE lod_pos < cumulative * n // {TOTAL}")
+def q_read_for_view(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A read that stops in each file where its projected area says."""
+    return reader.read_for_view(held.layout(spark, sf_dir), SPEC, EYE, SCALE, 1.0).select("particle_key", "agg_id", "lod_pos")
+
+
+ERROR = 0.0012
+
+
+@query(
+    f"""WITH {G}, {event_levels(HASHED)}, q AS (WITH {QUALITY.format(name="'hash'")}), stop AS (SELECT min(level) AS level FROM q WHERE rmse <= {ERROR})
+SELECT particle_key, agg_id, lod_pos FROM (SELECT *, {HASHED} AS place FROM l) WHERE place < (SELECT cumulative FROM {LEVELS} v JOIN stop USING (level))"""
+)
+def q_read_to_error(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A read that stops at the first level whose density is near enough to the whole."""
+    return reader.read_to_error(held.layout(spark, sf_dir), SPEC, ERROR).select("particle_key", "agg_id", "lod_pos")
 
 
 @query(f"WITH {G} SELECT particle_key, agg_id, lod_pos FROM l JOIN i USING (agg_id) WHERE lod_pos < {upto(5)} * n // {TOTAL} AND lod_pos >= {upto(4)} * n // {TOTAL}")
@@ -243,7 +264,8 @@ def q_lod_radius(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(f"WITH {STEP} SELECT timestep, particle_key FROM u WHERE timestep = 1 AND x BETWEEN 12 AND 16 AND z BETWEEN 10 AND 200")
 def q_timestep_box(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return timesteps(spark, sf_dir).where("timestep = 1 and x between 12 and 16 and z between 10 and 200").select("timestep", "particle_key")
+    every = float("inf")
+    return reader.read_step_box(timesteps(spark, sf_dir), 1, Box((12.0, -every, 10.0), (16.0, every, 200.0))).select("timestep", "particle_key")
 
 
 @query(f"WITH {G}, {render_sql()}, q2 AS (SELECT reader_id, " + ", ".join(f"qlo_{a} - {h} AS glo_{a}, qhi_{a} + {h} AS ghi_{a}, qlo_{a}, qhi_{a}" for a, h in zip("xyz", (1.0, 500.0, 10.0), strict=True)) + f" FROM q) SELECT reader_id, particle_key, NOT ({QIN}) AS is_ghost FROM g, q2 WHERE " + " AND ".join(f"{a} BETWEEN glo_{a} AND ghi_{a}" for a in "xyz"))

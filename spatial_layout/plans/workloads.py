@@ -7,10 +7,10 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.model import UNIT, Decomposition, LodSpec, PartitionFactor, file_count
+from ..functions.model import UNIT, Decomposition, LodSpec, PartitionFactor, cells_for, file_count
 from ..operators import adaptive, aggregators, analysis, baselines, cost, exchange, grid, lod, reader, writer
 from ..sources import particles
-from ..sources.stage import fresh_path
+from ..sources.stage import cut, fresh_path
 from . import held, twins, writing
 from .held import D8, F2, SPEC
 from .registry import query
@@ -36,7 +36,8 @@ def e1_weak_scaling(spark: SparkSession, sf_dir: str, decomp: Decomposition = D8
             out.append(cost.timed(spark, "layout", f"{p} load {load}", rows, lambda df=df, cfg=cfg, domain=domain: writer.write_layout(df, fresh_path(spark, "e1"), cfg, domain)))
         out.append(cost.timed(spark, "file_per_writer", f"load {load}", rows, lambda df=df: baselines.raw_per_writer(df, fresh_path(spark, "e1"), decomp.ranks)))
         out.append(cost.timed(spark, "shared_file", f"load {load}", rows, lambda df=df: baselines.raw_shared(df, fresh_path(spark, "e1"))))
-        out.append(cost.timed(spark, "collective", f"load {load}", rows, lambda df=df: baselines.collective(df, fresh_path(spark, "e1"), 8)))
+        patched = grid.assign_patch(df, domain, decomp).drop("ix", "iy", "iz")
+        out.append(cost.timed(spark, "collective", f"load {load}", rows, lambda df=patched: baselines.collective(df, fresh_path(spark, "e1"), 8)))
     return together(out)
 
 
@@ -117,35 +118,79 @@ def q_e6_pictures(spark: SparkSession, sf_dir: str) -> DataFrame:
     return together(out)
 
 
-def e7_occupancy(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Timed exchanges, static and adaptive, as the occupied share falls."""
-    out = []
+def _weak_sql() -> str:
+    parts = []
+    for d in SERIES:
+        for p in FACTORS:
+            n = cells_for(d, PartitionFactor(*p))
+            agg, law = f"(ix // {p[0]} + {n[0]} * (iy // {p[1]}) + {n[0] * n[1]} * (iz // {p[2]}))", n[0] * n[1] * n[2]
+            for load in (1, 2):
+                parts.append(
+                    f"SELECT {d.ranks} AS ranks, {p[0]} AS px, {p[1]} AS py, {p[2]} AS pz, {load} AS load, {law} AS files_law, count(DISTINCT agg) AS files, CAST(sum(n) AS BIGINT) * {load} AS rows, CAST(max(m) AS BIGINT) * {load} AS rows_most,"
+                    f" CAST(sum(CASE WHEN patch_id = agg * {d.ranks} // {law} THEN 0 ELSE n END) AS BIGINT) * {load} AS rows_moved, count(*) AS messages FROM (SELECT *, sum(n) OVER (PARTITION BY agg) AS m FROM (SELECT patch_id, {agg} AS agg, count(*) AS n FROM c{d.nx} GROUP BY ALL))"
+                )
+    ctes = [f"p AS ({twins.P1}), d AS ({twins.DOMAIN})"]
+    for d in SERIES:
+        n = d.nx
+        ctes.append(f"c{n} AS (SELECT ix, iy, iz, CAST(ix + {n} * iy + {n * n} * iz AS INTEGER) AS patch_id FROM (SELECT {', '.join(f'{twins.cell(a, n)} AS i{a}' for a in 'xyz')} FROM p, d))")
+    return f"WITH {', '.join(ctes)} " + " UNION ALL ".join(parts)
+
+
+@query(_weak_sql())
+def q_weak_scaling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What a write takes by number of writers, factor and load: files, rows of the largest, rows and messages that move."""
+    df, out = particles.particles_lineitem(spark, sf_dir), []
+    domain = grid.domain_of(df)
+    for d in SERIES:
+        patch = cut(grid.assign_patch(df, domain, d).groupBy("patch_id", "ix", "iy", "iz").agg(F.count("*").alias("n")), "patches")
+        for p in FACTORS:
+            f = PartitionFactor(*p)
+            counts = grid.assign_aligned(patch, d, f).withColumnRenamed("patch_id", "rank")
+            moved = cost.comm_volume(counts, d, f).select("messages", "rows_moved")
+            size = counts.groupBy("agg_id").agg(F.sum("n").alias("m")).agg(F.count("*").alias("files"), F.sum("m").alias("rows"), F.max("m").alias("rows_most"))
+            for load in (1, 2):  # the second copy of each particle lies where the first does
+                out.append(
+                    size.join(moved).select(
+                        F.lit(d.ranks).alias("ranks"), *(F.lit(v).alias(k) for k, v in zip(("px", "py", "pz"), p, strict=True)), F.lit(load).alias("load"), F.lit(file_count(d, f)).alias("files_law"), "files",
+                        *((F.col(c) * load).alias(c) for c in ("rows", "rows_most", "rows_moved")), "messages",
+                    )
+                )
+    return together(out)
+
+
+def e7_occupancy(spark: SparkSession, sf_dir: str, decomp: Decomposition = LAW, factor: PartitionFactor = F2) -> DataFrame:
+    """Timed writes over 4096 regions by the static grid and by both adaptive ones, as the occupied share falls."""
+    out, cfg = [], writer.LayoutConfig(decomp, factor)
     for h in range(4):
-        df = writing.squeezed_routed(spark, sf_dir, h)
-        rows = df.count()
-        lo, hi = adaptive.occupied(adaptive.patch_summary(df))
-        static = grid.assign_aligned(df, D8, F2)
-        same = grid.assign_by_position(df, adaptive.region_edges(UNIT, D8, lo, hi, (4, 4, 4)))
-        for name, part in (("static", static), ("adaptive", same)):
-            out.append(cost.timed(spark, name, str(1 / 2**h), rows, lambda part=part: cost.to_nowhere(lod.reorder(exchange.exchange(part, 64)))))
+        df = writing.squeezed(spark, sf_dir, h)
+        rows, share = df.count(), str(1 / 2**h)
+        out.append(cost.timed(spark, "static", share, rows, lambda df=df: writer.write_layout(df, fresh_path(spark, "e7"), cfg, UNIT)))
+        for scheme in ("keep_factor", "keep_count"):
+            out.append(cost.timed(spark, scheme, share, rows, lambda df=df, scheme=scheme: writer.write_adaptive(df, fresh_path(spark, "e7"), cfg, scheme, UNIT)))
     return together(out)
 
 
 def _shapes_sql() -> str:
     parts = []
     for name, p in (("events", twins.P2), ("embeddings", twins.P3)):
-        parts.append(
-            f"SELECT * FROM (WITH {twins.grid(p)}, t AS (SELECT count(*) AS n FROM g GROUP BY agg_id) SELECT '{name}' AS shape, 64 AS static_partitions, count(*) AS occupied, round(max(n) / (sum(n) / 64), 6) AS static_imbalance, round(max(n) / avg(n), 6) AS occupied_imbalance FROM t)"
-        )
+        base = f"WITH {twins.grid(p)}, {writing.SUMMARY}"
+        kept = f"SELECT {writing.KEEP} AS k, count(*) AS n FROM c, o GROUP BY 1"
+        for scheme, rows, every in (("static", "SELECT agg_id AS k, count(*) AS n FROM g GROUP BY agg_id", "64"), ("keep_factor", kept, "count(*)")):
+            parts.append(f"SELECT * FROM ({base}, t AS ({rows}) SELECT '{name}' AS shape, '{scheme}' AS scheme, CAST({every} AS BIGINT) AS partitions, count(*) AS occupied, round(max(n) / (sum(n) / {every}), 6) AS imbalance FROM t)")
     return " UNION ALL ".join(parts)
 
 
 @query(_shapes_sql())
 def q_e8_natural_shapes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Balance over natural shapes by the static grid and by the one over the occupied region."""
     out = []
     for name, source in (("events", particles.particles_events), ("embeddings", particles.particles_embeddings)):
-        n = held.routed(spark, sf_dir, source=source).groupBy("agg_id").agg(F.count("*").alias("n"))
-        out.append(n.agg(F.lit(name).alias("shape"), F.lit(64).alias("static_partitions"), F.count("*").alias("occupied"), F.round(F.max("n") / (F.sum("n") / 64), 6).alias("static_imbalance"), F.round(F.max("n") / F.avg("n"), 6).alias("occupied_imbalance")))
+        df = held.routed(spark, sf_dir, source=source)
+        patch = cut(adaptive.patch_summary(df), "patches")
+        kept = adaptive.assign_keep_factor(patch, *adaptive.occupied(patch), F2)
+        for scheme, rows, every in (("static", grid.assign_aligned(patch, D8, F2), F.lit(64)), ("keep_factor", kept, F.count("*"))):
+            n = rows.groupBy("agg_id").agg(F.sum("n").alias("n"))
+            out.append(n.agg(F.lit(name).alias("shape"), F.lit(scheme).alias("scheme"), every.cast("long").alias("partitions"), F.count("*").alias("occupied"), F.round(F.max("n") / (F.sum("n") / every), 6).alias("imbalance")))
     return together(out)
 
 
@@ -208,7 +253,8 @@ def q_occupancy_time(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query()
 def q_index_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rows of the index and the time to read it."""
+    """Rows of the index, bytes of its file and the time to read it."""
     layout = held.layout(spark, sf_dir)
     rows = layout.index.count()
-    return cost.timed(spark, "index", "factor_2_2_2", rows, lambda: cost.to_nowhere(layout.index), row_bytes=120)
+    size = layout.index.select("_metadata.file_path", "_metadata.file_size").distinct().agg(F.sum("file_size")).first()[0] or 0
+    return cost.timed(spark, "index", f"{rows} rows", size, lambda: cost.to_nowhere(layout.index), row_bytes=1)

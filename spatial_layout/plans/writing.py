@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.expressions import bounds, lod_key
 from ..functions.model import UNIT, Decomposition, PartitionFactor, cells_for, file_count
-from ..operators import adaptive, aggregators, baselines, cost, exchange, grid, lod, metadata, writer
+from ..operators import adaptive, aggregators, baselines, cost, exchange, grid, lod, metadata, reader, writer
 from ..sources import particles
 from ..sources.particles import SHRINK
 from ..sources.stage import fresh_path
@@ -187,17 +187,22 @@ STEP = f"""{twins.grid(twins.P2)}, t AS (SELECT *, CAST(x AS INTEGER) // 10 AS t
 u AS (SELECT *, row_number() OVER (PARTITION BY timestep, agg_id ORDER BY md5('42|' || particle_key), particle_key) - 1 AS lod_pos FROM t)"""
 
 
-def timesteps(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Events laid out by periods of ten days, read back."""
+def timesteps(spark: SparkSession, sf_dir: str) -> reader.Layout:
+    """Events laid out by periods of ten days."""
     path = fresh_path(spark, "timesteps")
     df = particles.particles_events(spark, sf_dir).withColumn("timestep", F.floor(F.col("x") / 10).cast("int"))
-    writer.write_timesteps(df, "timestep", path, held.CFG)
-    return spark.read.parquet(f"{path}/data")
+    writer.write_timesteps(df, "timestep", path, held.FACTOR2)
+    return reader.Layout(spark, path)
 
 
 @query(f"WITH {STEP} SELECT timestep, agg_id, particle_key, lod_pos FROM u")
 def q_timestep_layout(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return timesteps(spark, sf_dir).select("timestep", "agg_id", "particle_key", "lod_pos")
+    return timesteps(spark, sf_dir).data.select("timestep", "agg_id", "particle_key", "lod_pos")
+
+
+@query(f"WITH {STEP} SELECT timestep, agg_id, {twins.BOUNDS}, count(*) AS n, CAST(agg_id * 512 // 64 AS INTEGER) AS aggregator_rank FROM u GROUP BY timestep, agg_id")
+def q_timestep_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return timesteps(spark, sf_dir).index.select("timestep", "agg_id", *COLS.split(", "), "n", "aggregator_rank")
 
 
 # ---- adaptive grids
@@ -215,18 +220,22 @@ def q_patch_summary(spark: SparkSession, sf_dir: str) -> DataFrame:
     return adaptive.patch_summary(events_routed(spark, sf_dir)).drop("ix", "iy", "iz")
 
 
-def squeezed_routed(spark: SparkSession, sf_dir: str, halvings: int) -> DataFrame:
+def squeezed(spark: SparkSession, sf_dir: str, halvings: int) -> DataFrame:
     df = particles.particles_lineitem(spark, sf_dir)
-    return grid.assign_patch(particles.squeezed(df, grid.domain_of(df), halvings), UNIT, D8)
+    return particles.squeezed(df, grid.domain_of(df), halvings)
+
+
+def squeezed_routed(spark: SparkSession, sf_dir: str, halvings: int, decomp: Decomposition = D8) -> DataFrame:
+    return grid.assign_patch(squeezed(spark, sf_dir, halvings), UNIT, decomp)
 
 
-def squeezed_sql(halvings: int) -> str:
-    """CTEs p, d, u, c, g of lineitem squeezed into 1 / 2^halvings of the unit box."""
+def squeezed_sql(halvings: int, n: int = 8) -> str:
+    """CTEs p, d, u, c, g of lineitem squeezed into 1 / 2^halvings of the unit box, over n patches an axis, two to a partition."""
     unit = ", ".join(f"({a} - dl{a}) / (dh{a} - dl{a}) * CAST({SHRINK ** ((halvings + 2 - i) // 3)!r} AS DOUBLE) AS {a}" for i, a in enumerate("xyz"))
-    cell = ", ".join(f"CAST(least(floor({a} * 8), 7) AS INTEGER) AS i{a}" for a in "xyz")
+    cell = ", ".join(f"CAST(least(floor({a} * {n}), {n - 1}) AS INTEGER) AS i{a}" for a in "xyz")
     return f"""p AS ({twins.P1}), d AS ({twins.DOMAIN}), u AS (SELECT particle_key, {unit} FROM p, d),
-c AS (SELECT *, CAST(ix + 8 * iy + 64 * iz AS INTEGER) AS patch_id FROM (SELECT *, {cell} FROM u)),
-g AS (SELECT *, CAST(ix // 2 + 4 * (iy // 2) + 16 * (iz // 2) AS INTEGER) AS agg_id FROM c), {SUMMARY}"""
+c AS (SELECT *, CAST(ix + {n} * iy + {n * n} * iz AS INTEGER) AS patch_id FROM (SELECT *, {cell} FROM u)),
+g AS (SELECT *, CAST(ix // 2 + {n // 2} * (iy // 2) + {n * n // 4} * (iz // 2) AS INTEGER) AS agg_id FROM c), {SUMMARY}"""
 
 
 @query(f"WITH {squeezed_sql(2)} SELECT * FROM o")
@@ -244,10 +253,9 @@ def q_adaptive_factor(spark: SparkSession, sf_dir: str) -> DataFrame:
     return adaptive.assign_keep_factor(df, lo, hi, F2).groupBy("agg_id").agg(F.count("*").alias("n"))
 
 
-def _resized(a: str) -> str:
-    """Cell of 4 over the occupied patches of an axis of the unit box."""
-    start, width = f"(0.0 + 1.0 / 8 * lo_i{a})", f"(1.0 / 8 * (hi_i{a} + 1) - 1.0 / 8 * lo_i{a})"
-    return "(" + " + ".join(f"CASE WHEN {a} >= CAST(0.125 * lo_i{a} + (0.125 * (hi_i{a} + 1) - 0.125 * lo_i{a}) * {i} / 4 AS DOUBLE) THEN 1 ELSE 0 END" for i in (1, 2, 3)) + ")"
+def _resized(a: str, n: int = 8) -> str:
+    """Cell of n / 2 over the occupied ones of n patches of an axis of the unit box."""
+    return "(" + " + ".join(f"CASE WHEN {a} >= CAST({1 / n} * lo_i{a} + ({1 / n} * (hi_i{a} + 1) - {1 / n} * lo_i{a}) * {i} / {n // 2} AS DOUBLE) THEN 1 ELSE 0 END" for i in range(1, n // 2)) + ")"
 
 
 @query(f"WITH {squeezed_sql(2)} SELECT CAST({_resized('x')} + 4 * {_resized('y')} + 16 * {_resized('z')} AS INTEGER) AS agg_id, count(*) AS n FROM c, o GROUP BY 1")
@@ -258,7 +266,11 @@ def q_adaptive_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     return grid.assign_by_position(df, edges).groupBy("agg_id").agg(F.count("*").alias("n"))
 
 
-STATIC = "SELECT CAST(range AS INTEGER) AS agg_id, coalesce(n, 0) AS n, CAST(range * 512 // 64 AS INTEGER) AS aggregator_rank FROM range(64) LEFT JOIN (SELECT agg_id, count(*) AS n FROM g GROUP BY agg_id) t ON t.agg_id = range"
+def static_sql(n: int = 8) -> str:
+    return f"SELECT CAST(range AS INTEGER) AS agg_id, coalesce(n, 0) AS n, CAST(range * {n**3} // {n**3 // 8} AS INTEGER) AS aggregator_rank FROM range({n**3 // 8}) LEFT JOIN (SELECT agg_id, count(*) AS n FROM g GROUP BY agg_id) t ON t.agg_id = range"
+
+
+STATIC = static_sql()
 
 
 def static(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -306,9 +318,25 @@ def q_adaptive_merge_sparse(spark: SparkSession, sf_dir: str) -> DataFrame:
     return adaptive.merge_sparse(t, 500, bits=2)
 
 
-@query()
+def _balanced_sql(leaves: int) -> str:
+    """Rounds of weighted median splits across the longest axis of each leaf, written out."""
+    out = [f"WITH {E}, {SUMMARY}, b0 AS (SELECT patch_id, ix, iy, iz, n, 0 AS leaf FROM s)"]
+    rounds = (leaves - 1).bit_length()
+    span = lambda a: f"max(i{a}) OVER (PARTITION BY leaf) - min(i{a}) OVER (PARTITION BY leaf)"
+    for k in range(rounds):
+        out.append(
+            f"""a{k} AS (SELECT *, {span('x')} AS sx, {span('y')} AS sy, {span('z')} AS sz FROM b{k}),
+t{k} AS (SELECT *, CASE WHEN sx >= sy AND sx >= sz THEN ix WHEN sy >= sz THEN iy ELSE iz END AS cutting FROM a{k}),
+h{k} AS (SELECT leaf, cutting, sum(sum(n)) OVER (PARTITION BY leaf ORDER BY cutting) AS upto, sum(sum(n)) OVER (PARTITION BY leaf) AS every, max(cutting) OVER (PARTITION BY leaf) AS last FROM t{k} GROUP BY leaf, cutting),
+m{k} AS (SELECT leaf, min(cutting) FILTER (upto * 2 >= every) AS mid, any_value(last) AS last FROM h{k} GROUP BY leaf),
+b{k + 1} AS (SELECT patch_id, ix, iy, iz, n, leaf * 2 + CASE WHEN cutting > CASE WHEN mid = last THEN mid - 1 ELSE mid END THEN 1 ELSE 0 END AS leaf FROM t{k} JOIN m{k} USING (leaf))"""
+        )
+    return ", ".join(out) + f" SELECT leaf, count(*) AS patches, CAST(sum(n) AS BIGINT) AS n FROM b{rounds} GROUP BY leaf"
+
+
+@query(_balanced_sql(16))
 def q_adaptive_balanced(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """leaf, patches, n of a grid of 16 leaves that follows the rows; checked by invariants."""
+    """leaf, patches, n of a grid of 16 leaves that follows the rows."""
     leaves = adaptive.balanced(adaptive.patch_summary(events_routed(spark, sf_dir)), 16)
     return leaves.groupBy("leaf").agg(F.count("*").alias("patches"), F.sum("n").alias("n"))
 
@@ -359,7 +387,7 @@ def occupancy(spark: SparkSession, sf_dir: str, decomp: Decomposition = D8, fact
     """share, scheme and balance of static and both adaptive grids as the occupied share falls."""
     out = None
     for h in range(4):
-        df = squeezed_routed(spark, sf_dir, h)
+        df = squeezed_routed(spark, sf_dir, h, decomp)
         patch = adaptive.patch_summary(df)
         lo, hi = adaptive.occupied(patch)
         fixed = baselines.static_grid(spark, exchange.count_messages(grid.assign_aligned(df, decomp, factor)), decomp, factor)
@@ -372,13 +400,13 @@ def occupancy(spark: SparkSession, sf_dir: str, decomp: Decomposition = D8, fact
     return out
 
 
-def _occupancy_sql() -> str:
+def _occupancy_sql(n: int = 8) -> str:
     balance = "count(*) AS aggregators, CAST(sum(CASE WHEN n = 0 THEN 1 ELSE 0 END) AS BIGINT) AS empty, CAST(max(n) AS BIGINT) AS rows_max, round(max(n) / avg(n), 6) AS imbalance"
     parts = []
     for h in range(4):
-        w = squeezed_sql(h)
-        count = f"CAST({_resized('x')} + 4 * {_resized('y')} + 16 * {_resized('z')} AS INTEGER)"
-        for name, rows in (("static", STATIC), ("keep_factor", f"SELECT {KEEP} AS agg_id, count(*) AS n FROM c, o GROUP BY 1"), ("keep_count", f"SELECT {count} AS agg_id, count(*) AS n FROM c, o GROUP BY 1")):
+        w = squeezed_sql(h, n)
+        count = f"CAST({_resized('x', n)} + {n // 2} * {_resized('y', n)} + {n * n // 4} * {_resized('z', n)} AS INTEGER)"
+        for name, rows in (("static", static_sql(n)), ("keep_factor", f"SELECT {KEEP} AS agg_id, count(*) AS n FROM c, o GROUP BY 1"), ("keep_count", f"SELECT {count} AS agg_id, count(*) AS n FROM c, o GROUP BY 1")):
             parts.append(f"SELECT * FROM (WITH {w} SELECT CAST({1 / 2**h!r} AS DOUBLE) AS share, '{name}' AS scheme, {balance} FROM ({rows}) t0)")
     return " UNION ALL ".join(parts)
 
@@ -388,6 +416,110 @@ def q_balance_by_occupancy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return occupancy(spark, sf_dir)
 
 
+D16 = Decomposition(16, 16, 16)
+
+
+@query(_occupancy_sql(16))
+def q_balance_by_occupancy_4096(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same over 4096 regions."""
+    return occupancy(spark, sf_dir, D16)
+
+
+# ---- layouts on disk by grids that aren't the static aligned one
+
+
+def written(spark: SparkSession, write) -> reader.Layout:
+    path = fresh_path(spark, "layout")
+    write(path)
+    return reader.Layout(spark, path)
+
+
+def numbered_sql(rows: str) -> str:
+    """CTEs k (rows with old), m (old, agg_id without gaps), a (rows with places), j (index of the files)."""
+    return f"""k AS ({rows}), m AS (SELECT old, CAST(row_number() OVER (ORDER BY old) - 1 AS INTEGER) AS agg_id, count(*) OVER () AS files FROM (SELECT DISTINCT old FROM k)),
+a AS (SELECT k.*, m.agg_id, m.files, row_number() OVER (PARTITION BY m.agg_id ORDER BY md5('42|' || particle_key), particle_key) - 1 AS lod_pos FROM k JOIN m USING (old)),
+j AS (SELECT agg_id, {twins.BOUNDS}, count(*) AS n, CAST(agg_id * {{ranks}} // any_value(files) AS INTEGER) AS aggregator_rank FROM a GROUP BY agg_id)"""
+
+
+KEPT = f"SELECT c.particle_key, x, y, z, CAST({KEEP} AS INTEGER) AS old FROM c, o"
+
+
+@query(f"WITH {squeezed_sql(2)}, {numbered_sql(KEPT).format(ranks=512)} SELECT particle_key, x, y, z, agg_id, lod_pos FROM a")
+def q_adaptive_layout(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Written over the occupied region with partitions of the same size, read back."""
+    df = squeezed(spark, sf_dir, 2)
+    return written(spark, lambda path: writer.write_adaptive(df, path, held.FACTOR2, "keep_factor", UNIT)).data.select("particle_key", "x", "y", "z", "agg_id", "lod_pos")
+
+
+def _index_by_scheme_sql() -> str:
+    count = f"CAST({_resized('x')} + 4 * {_resized('y')} + 16 * {_resized('z')} AS INTEGER)"
+    rows = {"static": "SELECT particle_key, x, y, z, agg_id AS old FROM g", "keep_factor": KEPT, "keep_count": f"SELECT c.particle_key, x, y, z, {count} AS old FROM c, o"}
+    return " UNION ALL ".join(f"SELECT * FROM (WITH {squeezed_sql(3)}, {numbered_sql(r).format(ranks=512)} SELECT '{k}' AS scheme, agg_id, aggregator_rank, {COLS}, n FROM j)" for k, r in rows.items())
+
+
+@query(_index_by_scheme_sql())
+def q_adaptive_layout_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Index of the files by scheme where an eighth of the domain is occupied: no empty file, aggregators over all ranks."""
+    df, out = squeezed(spark, sf_dir, 3), None
+    for scheme in ("static", "keep_factor", "keep_count"):
+        index = written(spark, lambda path, s=scheme: writer.write_adaptive(df, path, held.FACTOR2, s, UNIT)).index
+        part = index.select(F.lit(scheme).alias("scheme"), "agg_id", "aggregator_rank", *COLS.split(", "), "n")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query(
+    f"""WITH RECURSIVE {twins.grid(twins.P3)}, {SUMMARY},
+e AS (SELECT a.patch_id AS a, b.patch_id AS b FROM s a JOIN s b ON abs(a.ix - b.ix) + abs(a.iy - b.iy) + abs(a.iz - b.iz) = 1),
+r(a, b) AS (SELECT patch_id, patch_id FROM s UNION SELECT r.a, e.b FROM r JOIN e ON r.b = e.a),
+h AS (SELECT a AS patch_id, min(b) AS region_id FROM r GROUP BY a),
+x0 AS (SELECT region_id, {', '.join(f'min(i{a}) AS l{a}, (max(i{a}) - min(i{a}) + 2) // 2 AS n{a}' for a in 'xyz')} FROM s JOIN h USING (patch_id) GROUP BY region_id),
+x1 AS (SELECT *, coalesce(sum(nx * ny * nz) OVER (ORDER BY region_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS base FROM x0),
+{numbered_sql("SELECT c.particle_key, x, y, z, CAST(base + (ix - lx) // 2 + nx * ((iy - ly) // 2 + ny * ((iz - lz) // 2)) AS INTEGER) AS old FROM c JOIN h USING (patch_id) JOIN x1 USING (region_id)").format(ranks=512)}
+SELECT particle_key, agg_id, lod_pos, aggregator_rank FROM a JOIN j USING (agg_id)"""
+)
+def q_region_layout(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A grid over each connected region of a blob with empty surroundings, written and read back with its index."""
+    df = particles.particles_embeddings(spark, sf_dir)
+    layout = written(spark, lambda path: writer.write_adaptive(df, path, held.FACTOR2, "regions"))
+    return layout.data.join(layout.index, "agg_id").select("particle_key", "agg_id", "lod_pos", "aggregator_rank")
+
+
+OFF_GRID = numbered_sql("SELECT particle_key, x, y, z, agg_id AS old FROM f").format(ranks=512)
+
+
+@query(f"WITH {G}, {FREE}, {OFF_GRID} SELECT particle_key, x, y, z, agg_id, lod_pos FROM a")
+def q_nonaligned_layout(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Written by a grid whose edges cut patches, read back."""
+    return free_layout(spark, sf_dir).data.select("particle_key", "x", "y", "z", "agg_id", "lod_pos")
+
+
+@query(f"WITH {G}, {FREE}, {OFF_GRID} SELECT agg_id, aggregator_rank, {COLS}, n FROM j")
+def q_nonaligned_layout_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return free_layout(spark, sf_dir).index.select("agg_id", "aggregator_rank", *COLS.split(", "), "n")
+
+
+def free_layout(spark: SparkSession, sf_dir: str) -> reader.Layout:
+    df = particles.particles_lineitem(spark, sf_dir)
+    return written(spark, lambda path: writer.write_by_edges(df, path, free_edges(spark, sf_dir), held.FACTOR2))
+
+
+@query(f"WITH {G} SELECT particle_key, agg_id, lod_pos FROM l")
+def q_layout_split(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A layout whose partitions of over 300 rows were sorted and written by several tasks."""
+    df, cfg = particles.particles_lineitem(spark, sf_dir), writer.LayoutConfig(D8, F2, split_rows=300)
+    return written(spark, lambda path: writer.write_layout(df, path, cfg)).data.select("particle_key", "agg_id", "lod_pos")
+
+
+@query(f"WITH {G} SELECT particle_key, agg_id, lod_pos FROM l")
+def q_layout_aligned_input(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A layout of input that is stored by patch, routed without reading a coordinate."""
+    stored = fresh_path(spark, "patches")
+    df = grid.assign_patch(particles.particles_lineitem(spark, sf_dir), held.domain(spark, sf_dir), D8).drop("ix", "iy", "iz")
+    df.repartition("patch_id").write.partitionBy("patch_id").parquet(stored)
+    return written(spark, lambda path: writer.write_aligned(spark.read.parquet(stored), path, held.FACTOR2)).data.select("particle_key", "agg_id", "lod_pos")
+
+
 # ---- baselines of writing
 
 
@@ -418,7 +550,8 @@ def _written(kind: str):
         elif kind == "shared":
             baselines.raw_shared(df, path)
         elif kind == "collective":
-            baselines.collective(df, path, 8)
+            baselines.collective(grid.assign_patch(df, grid.domain_of(df), D8).drop("ix", "iy", "iz"), path, 8)
+            path = f"{path}/data"
         else:
             baselines.dump_then_convert(df, path, held.CFG)
             path = f"{path}/layout/data"
@@ -445,6 +578,17 @@ def q_base_collective(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _written("collective")(spark, sf_dir)
 
 
+@query(
+    f"""WITH {G}, w AS (SELECT patch_id, count(*) AS n FROM c GROUP BY patch_id), v AS (SELECT *, coalesce(sum(n) OVER (ORDER BY patch_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS first_row, sum(n) OVER () AS every FROM w)
+SELECT patch_id, n, CAST(first_row AS BIGINT) AS first_row, CAST(first_row * 8 // every AS INTEGER) AS gatherer FROM v"""
+)
+def q_base_collective_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Where a collective write puts each writer's rows in the shared array, as it was written."""
+    path = fresh_path(spark, "collective")
+    baselines.collective(held.routed(spark, sf_dir).drop("ix", "iy", "iz", "agg_id"), path, 8)
+    return spark.read.parquet(f"{path}/segments")
+
+
 @query(ALL)
 def q_base_dump_then_convert(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _written("convert")(spark, sf_dir)
