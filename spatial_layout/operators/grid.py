@@ -11,7 +11,7 @@ from ..functions.model import Decomposition, Domain, PartitionFactor, cells_for
 
 def domain_of(df: DataFrame) -> Domain:
     """Global bounds: one scan of three columns, six numbers to the driver."""
-    r = df.agg(*bounds()).first()
+    r = df.select(*(F.col(a).cast("double").alias(a) for a in AXES)).agg(*bounds()).first()
     return Domain(tuple(r[f"lo_{a}"] for a in AXES), tuple(r[f"hi_{a}"] for a in AXES))
 
 

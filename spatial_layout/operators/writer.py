@@ -6,6 +6,7 @@ import json
 from contextlib import contextmanager
 from dataclasses import asdict, dataclass
 
+from py4j.protocol import Py4JJavaError
 from pyspark.errors import PySparkException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -165,7 +166,7 @@ def write_index(spark: SparkSession, path: str, files: int, cfg: LayoutConfig, b
     try:
         with footers_answer(spark):
             build().coalesce(1).write.parquet(out)
-    except PySparkException:
+    except (PySparkException, Py4JJavaError):  # no statistics; whatever else fails, fails again
         build().coalesce(1).write.mode("overwrite").parquet(out)
 
 

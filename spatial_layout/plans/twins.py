@@ -20,10 +20,6 @@ def cell(axis: str, n: int) -> str:
     return f"CASE WHEN dh{axis} <= dl{axis} THEN 0 ELSE CAST(least(floor(({axis} - dl{axis}) / (dh{axis} - dl{axis}) * {n}), {n - 1}) AS INTEGER) END"
 
 
-def cells(n: tuple[int, int, int]) -> tuple[int, int, int]:
-    return n
-
-
 def grid(p: str = P1, n: tuple[int, int, int] = (8, 8, 8), factor: tuple[int, int, int] = (2, 2, 2)) -> str:
     """CTEs p, d, c (ix, iy, iz, patch_id), g (agg_id), l (lod_key, lod_pos), i (index of files)."""
     f = tuple(-(-a // b) for a, b in zip(n, factor, strict=True))

@@ -156,6 +156,100 @@ def test_connector_reads_only_what_it_must(spark, sf, tmp_path):
     assert 400 < level.count() <= 480
 
 
+def test_connector_publishes_what_the_writer_does(spark, sf, laid, tmp_path):
+    register(spark)
+    path, whole = str(tmp_path / "layout"), particles.particles_lineitem(spark, sf)
+    rows = writer.logical_layout(whole, held.CFG).drop(*writer.ROUTING)
+    rows.write.format("spatial_layout").option("path", path).option("ranks", 512).option("files", 64).option("attrs", "discount,tax").mode("append").save()
+    got = reader.Layout(spark, path)
+    for a, b in ((got.index, laid.index.select(got.index.columns)), (got.data, laid.data.select(got.data.columns))):
+        assert a.exceptAll(b).count() == 0 and a.count() == b.count()
+    assert not list((tmp_path / "layout").glob("_aside*"))
+    seen = got.data.where("agg_id = 5").select("lod_pos").collect()
+    assert [r[0] for r in seen] == list(range(len(seen)))
+    with pytest.raises(Exception, match="isn't overwritten"):
+        rows.write.format("spatial_layout").option("path", path).option("ranks", 512).option("files", 64).mode("overwrite").save()
+
+
+def test_failed_connector_write_publishes_nothing(spark, tmp_path):
+    register(spark)
+    path = str(tmp_path / "layout")
+    rows = spark.range(100, numPartitions=4).selectExpr("cast(id % 4 as int) as agg_id", "id + 0.5 as x", "1.0 as y", "if(id = 77, raise_error('lost'), 2.0) as z")
+    with pytest.raises(Exception, match="lost"):
+        rows.write.format("spatial_layout").option("path", path).option("ranks", 4).option("files", 4).mode("append").save()
+    assert not (tmp_path / "layout" / "published").exists() and not (tmp_path / "layout" / "data").exists()
+
+
+@pytest.mark.parametrize("scheme", writer.SCHEMES)
+def test_adaptive_layouts_hold_everything_once(spark, sf, tmp_path, scheme):
+    whole, path = particles.particles_embeddings(spark, sf), str(tmp_path / "layout")
+    writer.write_adaptive(whole, path, held.FACTOR2, scheme)
+    layout = reader.Layout(spark, path)
+    index = layout.index.orderBy("agg_id").collect()
+    assert [r.agg_id for r in index] == list(range(len(index))) and min(r.n for r in index) > 0 and layout.marker["files"] == len(index)
+    assert index[0].aggregator_rank == 0 and len({r.aggregator_rank for r in index}) == len(index) and index[-1].aggregator_rank >= 512 - -(-512 // len(index))
+    assert layout.data.select("particle_key", "x").exceptAll(whole.select("particle_key", "x")).count() == 0 and layout.total() == whole.count()
+    box = Box((-0.1, -0.1, -0.1), (0.1, 0.1, 0.1))
+    assert reader.read_box(layout, box).count() == baselines.brute_box(whole, box).count()
+    levels = reader.read_lod(layout, LodSpec(2), 2).count()
+    assert 0 < levels <= 2 * 32 * 7
+
+
+def test_unknown_scheme_is_refused(spark, sf, tmp_path):
+    with pytest.raises(ValueError):
+        writer.write_adaptive(particles.particles_embeddings(spark, sf), str(tmp_path / "x"), held.FACTOR2, "other")
+
+
+def test_oversize_partition_is_written_by_several_tasks(spark, tmp_path):
+    """Nine tenths of all rows in one cell: its files are ranges of one order, each sorted."""
+    path = str(tmp_path / "layout")
+    df = spark.range(4000, numPartitions=4).selectExpr("cast(id as string) as particle_key", "if(id % 10 < 9, 0.01, id / 4000.0) as x", "if(id % 10 < 9, 0.01, 0.9) as y", "rand(1) * 0.1 as z")
+    cfg = writer.LayoutConfig(Decomposition(4, 4, 4), PartitionFactor(2, 2, 2), split_rows=500)
+    writer.write_layout(df, path, cfg)
+    layout = reader.Layout(spark, path)
+    big = layout.index.orderBy(F.desc("n")).first()
+    files = layout.data.where(F.col("agg_id") == big.agg_id).groupBy(F.col("_metadata.file_path").alias("f")).agg(F.count("*").alias("n"), F.min("lod_pos").alias("lo"), F.max("lod_pos").alias("hi")).orderBy("lo").collect()
+    assert len(files) >= 6 and max(r.n for r in files) < 1000 and all(r.hi - r.lo + 1 == r.n for r in files)
+    assert [r.lo for r in files] == [0, *(r.hi + 1 for r in files[:-1])] and files[-1].hi + 1 == big.n
+    assert layout.total() == 4000
+
+
+def test_index_takes_no_row(spark, laid, tmp_path):
+    """The index is answered by footers; a column with NaN has no statistics and is read."""
+    with writer.footers_answer(spark):
+        text = plan(metadata.build(spark.read.parquet(laid.data.inputFiles()[0].rsplit("/agg_id", 1)[0]), 512, 64, ("discount",)))
+    assert "PushedAggregation: [MIN(" in text
+    path = str(tmp_path / "layout")
+    df = spark.createDataFrame([(str(i), i / 10, 0.5, 0.5, float("nan") if i % 3 else 1.0) for i in range(50)], "particle_key string, x double, y double, z double, w double")
+    writer.write_layout(df, path, writer.LayoutConfig(Decomposition(2, 2, 2), PartitionFactor(1, 1, 1), attrs=("w",)))
+    assert reader.Layout(spark, path).total() == 50
+
+
+def test_reads_stop_where_they_should(spark, laid):
+    spec = held.SPEC
+    counts = [reader.read_to_error(laid, spec, eps).count() for eps in (1.0, 0.002, 0.0005, 0.0)]
+    assert counts[0] == 128 and counts == sorted(counts) and counts[-1] == laid.total()
+    near, far = (reader.read_for_view(laid, spec, (25.0, 50000.0, z), (50.0, 105000.0, 2600.0), 1.0).count() for z in (1200.0, 90000.0))
+    assert far < near < laid.total()
+
+
+def test_timestep_box_opens_only_its_files(spark, sf):
+    layout = writing.timesteps(spark, sf)
+    box = Box((12.0, -1e9, 10.0), (16.0, 1e9, 200.0))
+    text = plan(reader.read_step_box(layout, 1, box))
+    listed = text.split("PartitionFilters")[1].split("\n")[0]
+    assert "timestep" in listed and "agg_id" in listed
+    assert reader.read_step_box(layout, 99, box).count() == 0
+
+
+def test_boxes_of_the_grid_hold_their_files(spark, sf, laid):
+    """Generated boxes of the aligned grid against the tight boxes of what was written."""
+    boxes = grid.agg_grid(spark, held.domain(spark, sf), held.D8, held.F2).select("agg_id", *(F.col(f"{e}_{a}").alias(f"g{e}_{a}") for a in "xyz" for e in ("lo", "hi")))
+    outside = " or ".join(f"lo_{a} < glo_{a} - 1e-9 * abs(glo_{a}) or hi_{a} > ghi_{a} + 1e-9 * abs(ghi_{a})" for a in "xyz")
+    met = laid.index.join(boxes, "agg_id")
+    assert met.count() == 64 and met.where(outside).count() == 0
+
+
 def test_results_in_other_formats(spark, laid, tmp_path):
     from spatial_layout.sources import sinks
 

@@ -60,3 +60,23 @@ def test_levels_as_a_stream_add_up(spark, sf, tmp_path):
     live = timesteps.levels_as_stream(spark, path, spark.read.parquet(path).schema)
     got = drained(live.select("particle_key"), spark, "levels", "append")
     assert got.count() == got.distinct().count() == reader.read_lod(layout, held.SPEC, 5).count()
+
+
+def test_late_rows_are_left_out_of_closed_windows(spark, sf, tmp_path):
+    """Rows behind the watermark change no window that is closed; those within it still count."""
+    from datetime import datetime, timedelta
+
+    from spatial_layout.functions.model import Domain
+    from spatial_layout.operators.writer import LayoutConfig
+
+    src, day = tmp_path / "in", datetime(2024, 1, 1)
+    rows = lambda *at: spark.createDataFrame([(str(t), 0.5, 0.5, 0.5, day + timedelta(days=t)) for t in at], "particle_key string, x double, y double, z double, ts timestamp_ntz")
+    domain = Domain((0.0, 0.0, 0.0), (1.0, 1.0, 1.0))
+    out, check = str(tmp_path / "out"), str(tmp_path / "check")
+    for batch in ((1.0, 1.5, 2.0), (10.0,), (1.2, 9.5, 10.5), (30.0,), (31.0,)):  # 1.2 comes when its window is closed, 9.5 within a day
+        rows(*batch).coalesce(1).write.mode("append").parquet(str(src))
+        live = spark.readStream.schema(rows(1.0).schema).parquet(str(src))
+        counted = timesteps.counts(timesteps.with_time(live, late="1 day"), domain, LayoutConfig()).select(F.col("w.start").alias("start"), "n")
+        counted.writeStream.outputMode("append").option("checkpointLocation", check).format("parquet").option("path", out).trigger(availableNow=True).start().awaitTermination()
+    got = {r.start.day: r.n for r in spark.read.parquet(out).collect()}
+    assert got == {2: 2, 3: 1, 10: 1, 11: 2}
