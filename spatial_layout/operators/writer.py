@@ -171,7 +171,7 @@ def write_index(spark: SparkSession, path: str, files: int, cfg: LayoutConfig, b
 
 
 def publish(spark: SparkSession, path: str, marker: dict) -> None:
-    spark.createDataFrame([(json.dumps(marker),)], "value string").coalesce(1).write.text(f"{path}/published")
+    spark.range(1, numPartitions=1).select(F.lit(json.dumps(marker)).alias("value")).write.text(f"{path}/published")
 
 
 def published(spark: SparkSession, path: str) -> dict:

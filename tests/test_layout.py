@@ -203,7 +203,7 @@ def test_unknown_scheme_is_refused(spark, sf, tmp_path):
 def test_oversize_partition_is_written_by_several_tasks(spark, tmp_path):
     """Nine tenths of all rows in one cell: its files are ranges of one order, each sorted."""
     path = str(tmp_path / "layout")
-    df = spark.range(4000, numPartitions=4).selectExpr("cast(id as string) as particle_key", "if(id % 10 < 9, 0.01, id / 4000.0) as x", "if(id % 10 < 9, 0.01, 0.9) as y", "rand(1) * 0.1 as z")
+    df = spark.range(4000, numPartitions=4).selectExpr("cast(id as string) as particle_key", "cast(if(id % 10 < 9, 0.01, id / 4000.0) as double) as x", "cast(if(id % 10 < 9, 0.01, 0.9) as double) as y", "cast(0.5 as double) as z")
     cfg = writer.LayoutConfig(Decomposition(4, 4, 4), PartitionFactor(2, 2, 2), split_rows=500)
     writer.write_layout(df, path, cfg)
     layout = reader.Layout(spark, path)
