@@ -53,6 +53,14 @@ def position_in_parts(df: DataFrame, key: str = "lod_key") -> DataFrame:
     return df.withColumn("rank_", F.row_number().over(own) - 1).join(base, ["agg_id", "sub"]).withColumn("lod_pos", F.col("rank_") + F.col("base")).drop("rank_", "base")
 
 
+def reorder_in_runs(df: DataFrame, partitions: int, tasks: int, key: str = "lod_key") -> DataFrame:
+    """Rows (agg_id, order key) exchanged so that each task has a run of whole partitions, and in order, with lod_pos."""
+    task = F.floor(F.col("agg_id").cast("long") * tasks / partitions).cast("int")
+    moved = df.withColumn("task", task).repartitionById(tasks, F.col("task"))
+    own = Window.partitionBy("agg_id", "task").orderBy(key, "particle_key")
+    return moved.withColumn("lod_pos", F.row_number().over(own).cast("long") - 1).drop("task")
+
+
 def reorder_in_parts(df: DataFrame, counts: DataFrame, most: int, key: str = "lod_key") -> DataFrame:
     """Rows (agg_id, order key) exchanged by parts, one a task, and in order, with lod_pos over the whole partition.
 

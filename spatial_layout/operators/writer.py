@@ -41,17 +41,24 @@ def logical_layout(df: DataFrame, cfg: LayoutConfig, domain: Domain | None = Non
     return lod.reorder(exchange.exchange(df, files), seed=cfg.seed)
 
 
+#: Rows that are worth a task of their own.
+TASK_ROWS = 100_000
+
+
 def placed(df: DataFrame, files: int, cfg: LayoutConfig, counts: DataFrame | None = None) -> DataFrame:
     """Rows (agg_id) exchanged and in order, with lod_key and lod_pos.
 
-    Each partition goes to one task; those of over cfg.split_rows rows go to several by ranges of the
-    order key. Without counts (agg_id, n), only a table with that many rows is counted by partition.
+    Each partition goes to one task, several small ones together; those of over cfg.split_rows rows go
+    to several by ranges of the order key. Without counts (agg_id, n), only a table with that many
+    rows is counted by partition.
     """
-    if counts is not None or df.count() > cfg.split_rows:
+    rows = df.count() if counts is None else counts.agg(F.sum("n")).first()[0] or 0
+    if rows > cfg.split_rows:
         counts = df.groupBy("agg_id").agg(F.count("*").alias("n")) if counts is None else counts
         if counts.where(F.col("n") > cfg.split_rows).limit(1).count():
             return exchange.reorder_in_parts(df.withColumn("lod_key", lod_key(cfg.seed)), counts, cfg.split_rows)
-    return lod.reorder(exchange.exchange(df, files), seed=cfg.seed)
+    tasks = max(1, min(files, max(2 * df.sparkSession.sparkContext.defaultParallelism, rows // TASK_ROWS)))
+    return exchange.reorder_in_runs(df.withColumn("lod_key", lod_key(cfg.seed)), files, tasks)
 
 
 ROUTING = ("ix", "iy", "iz", "patch_id")
