@@ -2,7 +2,7 @@
 
 import duckdb
 import pytest
-from spatial_layout.plans import ORACLES, QUERIES
+from spatial_layout.plans import ORACLES, QUERIES, workloads
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
@@ -16,7 +16,9 @@ def db(sf):
 
 
 @pytest.mark.parametrize("name", sorted(QUERIES))
-def test_query(spark, sf, db, tmp_path, name):
+def test_query(spark, sf, db, tmp_path, name, monkeypatch):
+    if name == "q_run_metrics":  # here with the smallest decomposition; test_layout holds what the query registers
+        monkeypatch.setattr(workloads, "SERIES", workloads.SERIES[:1])
     df = QUERIES[name](spark, sf)
     if name not in ORACLES:
         assert df.count() > 0
