@@ -82,6 +82,29 @@ def read_boxes(layout: Layout, boxes: DataFrame, named: int = NAMED) -> DataFram
     return data.join(F.broadcast(spark.createDataFrame(few, pairs.schema)), "agg_id").where(exact)
 
 
+def read_apart(layout: Layout, boxes: list[Box], indexed: bool = True) -> DataFrame:
+    """Each reader's particles by a scan of its own, as independent readers do it; boxes are few and stated.
+
+    With the index a reader opens the files that meet its box. Without one it opens all files and
+    reads all rows: the test is written so that no statistics of row groups stand in for an index.
+    """
+    out = None
+    own = {i: [] for i in range(len(boxes))}
+    if indexed:
+        for r in files_for_boxes(layout.index, boxes_table(layout.data.sparkSession, boxes)).collect():
+            own[r.reader_id].append(r.agg_id)
+    for i, box in enumerate(boxes):
+        if indexed:
+            part = layout.data.where(F.col("agg_id").isin(own[i]) if own[i] else F.lit(False)).where(in_box(box))
+        else:
+            part = layout.data
+            for a, lo, hi in zip(AXES, box.lo, box.hi, strict=True):
+                part = part.where((F.col(a) + F.lit(0.0)).between(F.lit(lo), F.lit(hi)))
+        part = part.withColumn("reader_id", F.lit(i))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 def read_halo(layout: Layout, spark: SparkSession, boxes: list[Box], h: tuple[float, float, float]) -> DataFrame:
     """Boxes grown by h; is_ghost marks what lies outside the reader's own box."""
     grown = read_boxes(layout, boxes_table(spark, [b.grown(h) for b in boxes]))

@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.model import UNIT, Decomposition, LodSpec, PartitionFactor, cells_for, file_count
+from ..functions.model import UNIT, Decomposition, LodSpec, PartitionFactor, cells_for, file_count, split_domain
 from ..operators import adaptive, aggregators, analysis, baselines, cost, exchange, grid, lod, reader, writer
 from ..sources import particles
 from ..sources.stage import cut, fresh_path
@@ -67,15 +67,13 @@ def q_e3_burst_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def e4_read_scaling(spark: SparkSession, sf_dir: str, readers=(1, 2, 4, 8, 16, 64)) -> DataFrame:
-    """Timed reads of the whole domain by n boxes: indexed, indexed with a file per patch, without index."""
+    """Timed reads of the whole domain by n independent readers: indexed, indexed with a file per patch, without index."""
     domain, out = held.domain(spark, sf_dir), []
     for n in readers:
-        boxes = reader.render_boxes(spark, domain, n)
-        for name, cfg in (("factor_2_2_2", held.CFG), ("per_process", held.FPP)):
+        boxes = split_domain(domain, n)
+        for name, cfg, indexed in (("factor_2_2_2", held.CFG, True), ("per_process", held.FPP, True), ("no_index", held.CFG, False)):
             layout = held.layout(spark, sf_dir, cfg)
-            out.append(cost.timed(spark, name, str(n), layout.total(), lambda layout=layout, boxes=boxes: cost.to_nowhere(reader.read_boxes(layout, boxes))))
-        layout = held.layout(spark, sf_dir)
-        out.append(cost.timed(spark, "no_index", str(n), layout.total(), lambda layout=layout, boxes=boxes: cost.to_nowhere(baselines.read_no_index(layout, boxes))))
+            out.append(cost.timed(spark, name, str(n), layout.total(), lambda layout=layout, boxes=boxes, indexed=indexed: cost.to_nowhere(reader.read_apart(layout, boxes, indexed))))
     return together(out)
 
 

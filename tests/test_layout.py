@@ -2,7 +2,7 @@ import re
 
 import pytest
 from pyspark.sql import functions as F
-from spatial_layout.functions.model import Box, Decomposition, LodSpec, PartitionFactor
+from spatial_layout.functions.model import Box, Decomposition, LodSpec, PartitionFactor, split_domain
 from spatial_layout.operators import adaptive, baselines, exchange, grid, metadata, reader, writer
 from spatial_layout.plans import QUERIES, held, workloads, writing
 from spatial_layout.sources import particles
@@ -55,6 +55,16 @@ def test_batch_of_boxes_opens_only_files_that_meet_one(spark, laid):
     assert df.select("reader_id", "particle_key").exceptAll(joined.select("reader_id", "particle_key")).count() == 0 and df.count() == joined.count()
 
 
+def test_independent_readers_read_the_same(spark, sf, laid):
+    boxes = split_domain(held.domain(spark, sf), 8)
+    want = reader.read_boxes(laid, reader.boxes_table(spark, boxes)).select("reader_id", "particle_key")
+    for indexed in (True, False):
+        got = reader.read_apart(laid, boxes, indexed).select("reader_id", "particle_key")
+        assert got.exceptAll(want).count() == 0 and got.count() == want.count()
+    text = plan(reader.read_apart(laid, boxes, False))
+    assert text.count("PushedFilters: [IsNotNull") + text.count("PushedFilters: []") == text.count("PushedFilters") and "GreaterThan" not in text
+
+
 def test_batch_of_boxes_without_rows(spark, laid):
     away = Box((-9.0, -9.0, -9.0), (-8.0, -8.0, -8.0))
     assert reader.read_boxes(laid, reader.boxes_table(spark, [away])).count() == 0
