@@ -15,6 +15,8 @@ from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.stage import passing_shuffles, settings
+
 
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: spark.checkpoint.dir, or one of our own if unset."""
@@ -37,23 +39,18 @@ BATCH = 1024
 @contextmanager
 def small_batches(spark: SparkSession):
     """Arrow batches of BATCH rows while an action runs; the session's own setting comes back after it."""
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    before = spark.conf.get(name)
-    spark.conf.set(name, BATCH)
-    try:
+    with settings(spark, {"spark.sql.execution.arrow.maxRecordsPerBatch": BATCH}):
         yield
-    finally:
-        spark.conf.set(name, before)
 
 
 def cut(df: DataFrame, name: str) -> DataFrame:
     """Write df as a stage table in the shared folder and read it back, so that lineage ends there.
 
     A lost executor costs only tasks of the current stage. The table stays until the folder is
-    cleaned, as checkpoints do.
+    cleaned, as checkpoints do; what was shuffled for it is deleted once it is written.
     """
     path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
-    with small_batches(df.sparkSession):
+    with small_batches(df.sparkSession), passing_shuffles(df.sparkSession):
         df.write.parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out.stage_path = path
