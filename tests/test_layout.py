@@ -224,6 +224,19 @@ def test_oversize_partition_is_written_by_several_tasks(spark, tmp_path):
     assert layout.total() == 4000
 
 
+def test_very_many_parts_share_tasks(spark, sf, tmp_path, monkeypatch):
+    """Thousands of parts are as many ranges of one order, but not as many tasks and files."""
+    monkeypatch.setattr(exchange, "PARTS", 100)
+    path, df = str(tmp_path / "layout"), particles.particles_lineitem(spark, sf)
+    writer.write_layout(df, path, writer.LayoutConfig(split_rows=5))
+    layout = reader.Layout(spark, path)
+    files = layout.data.groupBy("agg_id", F.col("_metadata.file_path").alias("f")).agg(F.count("*").alias("n"), F.min("lod_pos").alias("lo"), F.max("lod_pos").alias("hi"))
+    got = files.agg(F.count("*"), F.countDistinct("agg_id"), F.max("n"), F.sum((F.col("hi") - F.col("lo") + 1 - F.col("n")))).first()
+    assert 100 <= got[0] < 200 and got[1] == 64 and got[2] < 150 and got[3] == 0
+    want = writer.logical_layout(df, held.CFG).select("particle_key", "agg_id", "lod_pos")
+    assert layout.data.select("particle_key", "agg_id", "lod_pos").exceptAll(want).count() == 0 and layout.total() == want.count()
+
+
 def test_index_takes_no_row(spark, laid, tmp_path):
     """The index is answered by footers; a column with NaN has no statistics and is read."""
     with writer.footers_answer(spark):
