@@ -237,6 +237,23 @@ def test_very_many_parts_share_tasks(spark, sf, tmp_path, monkeypatch):
     assert layout.data.select("particle_key", "agg_id", "lod_pos").exceptAll(want).count() == 0 and layout.total() == want.count()
 
 
+def test_timed_writes_leave_nothing_behind(spark, sf, monkeypatch, tmp_path):
+    """What a timed workload writes is deleted before the next write, its shuffles with it."""
+    monkeypatch.setattr(workloads, "fresh_path", lambda spark, name: f"{tmp_path}/{name}-{len(seen)}")
+    held_, seen = spark.sparkContext._jsc.sc().env().blockManager().diskBlockManager(), []
+    shuffles = lambda: set(re.findall(r"shuffle_(\d+)_", held_.getAllFiles().mkString("\n")))
+    df = particles.particles_lineitem(spark, sf)
+    domain, before = held.domain(spark, sf), shuffles()
+
+    def write(path):
+        writer.write_layout(df, path, held.FACTOR2, domain)
+        seen.append(reader.Layout(spark, path).data.count())
+
+    got = workloads.timed_write(spark, "layout", "x", 6000, write).collect()
+    assert seen == [df.count()] and got[0].secs > 0 and list(tmp_path.iterdir()) == []
+    assert len(shuffles() - before) <= 4  # of counts, not of particles
+
+
 def test_index_takes_no_row(spark, laid, tmp_path):
     """The index is answered by footers; a column with NaN has no statistics and is read."""
     with writer.footers_answer(spark):
