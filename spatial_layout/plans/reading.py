@@ -207,8 +207,9 @@ def _view_sql() -> str:
 @query(f"WITH {G} SELECT agg_id, level FROM ({_view_sql()})")
 def q_lod_view_level(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The level of each file, of as many as the table has."""
-    layout = held.layout(spark, sf_dir)
-    return reader.level_for_view(layout.index, EYE, SCALE, 1.0, max(1, len(level_bounds(layout.total(), SPEC)))).select("agg_id", "level")
+    index = held.index(spark, sf_dir)
+    total = index.agg(F.sum("n")).first()[0] or 0
+    return reader.level_for_view(index, EYE, SCALE, 1.0, max(1, len(level_bounds(total, SPEC)))).select("agg_id", "level")
 
 
 @query(f"WITH {G}, w AS ({_view_sql()}) SELECT particle_key, agg_id, lod_pos FROM l JOIN w USING (agg_id) JOIN {LEVELS} v USING (level) WHERE lod_pos < cumulative * n // {TOTAL}")
