@@ -70,7 +70,7 @@ ASSIGN = "a AS (SELECT *, row_number() OVER (ORDER BY agg_id) - 1 AS place, coun
     " UNION ALL SELECT 'in_turn', CAST(place % 16 AS INTEGER), count(*), CAST(sum(n) AS BIGINT) FROM a GROUP BY place % 16"
 )
 def q_reader_assignment(spark: SparkSession, sf_dir: str) -> DataFrame:
-    index, out = held.layout(spark, sf_dir).index, None
+    index, out = held.index(spark, sf_dir), None
     for how in ("contiguous", "in_turn"):
         part = reader.assign_files(index, 16, how).groupBy("reader_id").agg(F.count("*").alias("files"), F.sum("n").alias("rows")).select(F.lit(how).alias("how"), "*")
         out = part if out is None else out.unionByName(part)
