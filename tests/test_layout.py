@@ -316,3 +316,37 @@ def test_timed_workloads_leave_nothing_out(spark, sf, monkeypatch):
     assert {c for w, c in map(tuple, QUERIES["q_run_metrics"](spark, sf).collect()) if w == "layout"} == {f"{p} load {k} ranks {n}" for p in workloads.FACTORS for k in (1, 2) for n in (64, 512, 4096)}
     assert {r.config for r in QUERIES["q_breakdown_time"](spark, sf).collect()} == {str(p) for p in workloads.FACTORS}
     assert {r.config for r in QUERIES["q_read_scaling_time"](spark, sf).collect()} == {"1", "2", "4", "8", "16", "64"}
+
+
+def test_many_files_take_few_tasks(spark, sf, tmp_path):
+    """Files of many writers and the index of many files: every file and row is there, and tasks follow the cores."""
+    from tests.test_twins import stages
+
+    store, most = spark.sparkContext._jsc.sc().statusStore(), 4 * spark.sparkContext.defaultParallelism
+    df = particles.particles_lineitem(spark, sf)
+
+    def tasks(work):
+        first = max((s.stageId() for s in stages(spark, store)), default=-1)
+        work()
+        return max(s.numTasks() for s in stages(spark, store) if s.stageId() > first)
+
+    raw, laid = str(tmp_path / "raw"), str(tmp_path / "laid")
+    assert tasks(lambda: workloads.baselines.raw_per_writer(df, raw, 100)) <= most
+    assert len(list((tmp_path / "raw").rglob("*.parquet"))) == 100
+    back = spark.read.parquet(raw).select(df.columns)
+    assert back.count() == df.count() and back.exceptAll(df).count() == 0
+    cfg = writer.LayoutConfig(Decomposition(5, 5, 5), PartitionFactor(1, 1, 1))
+    assert tasks(lambda: writer.write_layout(df, laid, cfg)) <= most
+    assert len(list((tmp_path / "laid" / "data").rglob("*.parquet"))) == reader.Layout(spark, laid).index.count() > 100
+    assert reader.Layout(spark, laid).total() == df.count()
+
+
+def test_timed_writes_start_from_even_parts(spark, sf, tmp_path, monkeypatch):
+    """The rows that the timed writes read are the table's, in parts for all cores, and gone afterwards."""
+    monkeypatch.setattr(workloads, "fresh_path", lambda spark, name: f"file://{tmp_path}/{name}")
+    df = particles.particles_lineitem(spark, sf)
+    with workloads.spread(df) as even:
+        parts = [r["count"] for r in even.groupBy("_metadata.file_path").count().collect()]
+        assert len(parts) >= spark.sparkContext.defaultParallelism and max(parts) < 2 * min(parts)
+        assert even.exceptAll(df).count() == 0 and even.count() == df.count() and even.dtypes == df.dtypes
+    assert list(tmp_path.iterdir()) == []
