@@ -341,6 +341,31 @@ def test_many_files_take_few_tasks(spark, sf, tmp_path):
     assert reader.Layout(spark, laid).total() == df.count()
 
 
+def test_few_large_files_are_sorted_by_number_first(spark, sf, monkeypatch):
+    """The order stays that of the keys as text, ties of the number and partitions beyond its bits too; small tasks sort once."""
+    df = particles.particles_lineitem(spark, sf)
+    domain = grid.domain_of(df)
+    for factor in (PartitionFactor(8, 8, 8), PartitionFactor(4, 8, 8)):
+        cfg = writer.LayoutConfig(factor=factor)
+        r, _ = writer.routed(df, cfg, domain)
+        r = r.withColumn("particle_key", F.concat(F.substring("particle_key", 1, 2), F.lit("|"), "particle_key"))
+        files = 512 // (factor.px * factor.py * factor.pz)
+        plain = writer.placed(r, files, cfg)
+        monkeypatch.setattr(exchange, "PRESORTED", 100)
+        got = writer.placed(r, files, cfg)
+        monkeypatch.undo()
+        assert plan(plain, "simple").count("Sort [") == 1 and plan(got, "simple").count("Sort [") == 2
+        same = ("agg_id", "particle_key", "lod_key", "lod_pos")
+        assert got.select(*same).collect() == plain.select(*same).collect()
+    tied = spark.range(1000).select(F.pmod("id", F.lit(3)).cast("int").alias("agg_id"), F.md5(F.col("id").cast("string")).alias("particle_key"))
+    tied = tied.withColumn("agg_id", F.col("agg_id") + (1 << 30))
+    key = F.concat(F.lit("00000000000"), F.substring("particle_key", 1, 1))
+    monkeypatch.setattr(exchange, "PRESORTED", 0)
+    got = exchange.reorder_in_runs(tied, (1 << 30) + 3, 1, key, 1000).select("agg_id", "particle_key", "lod_pos").collect()
+    monkeypatch.undo()
+    assert got == exchange.reorder_in_runs(tied, (1 << 30) + 3, 1, key).select("agg_id", "particle_key", "lod_pos").collect()
+
+
 def test_timed_writes_start_from_even_parts(spark, sf, tmp_path, monkeypatch):
     """The rows that the timed writes read are the table's, in parts for all cores, and gone afterwards."""
     monkeypatch.setattr(workloads, "fresh_path", lambda spark, name: f"file://{tmp_path}/{name}")
